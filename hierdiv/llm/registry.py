@@ -2,16 +2,18 @@
 
 from __future__ import annotations
 
-from . import langid, media, mixing, secrets, warc
+from . import jaccard, langid, media, mixing, secrets, superkmer, warc
 
 
 def queries() -> dict:
     return {
         "op3_warc_round_trip": warc.op3_warc_round_trip,
+        "op4_parity_sketch_join": jaccard.op4_parity_sketch_join,
         "op5_fair_mix": mixing.op5_fair_mix,
         "op6_interleaved_media": media.op6_interleaved_media,
         "op7_structural_secrets": secrets.op7_structural_secrets,
         "op9_byte_ppm": langid.op9_byte_ppm,
+        "op10_super_kmer_dedup": superkmer.op10_super_kmer_dedup,
     }
 
 
