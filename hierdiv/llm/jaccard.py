@@ -190,17 +190,29 @@ def _across(key, frame):
     """Pairs of one block (or of two) whose components differ and whose sketches allow a link."""
     import pandas as pd
 
-    left, right = frame[frame["i"] == frame["own"]], frame[frame["j"] == frame["own"]]
-    same = key[1] == key[2]
-    out = []
-    bits = {d: np.frombuffer(b, np.uint8) for d, b in zip(frame["x"], frame["bits"], strict=True)}
-    rx, rn, rc = right["x"].to_numpy(), right["n"].to_numpy(), right["component"].to_numpy()
-    for x, n, c in zip(left["x"], left["n"], left["component"], strict=True):
-        fits = (rc != c) & (4 * np.minimum(rn, n) >= 3 * np.maximum(rn, n)) & ((rx > x) if same else True)
-        for y, m in zip(rx[fits], rn[fits], strict=True):
-            if 7 * hamming(bits[x], bits[y]) <= n + m:
-                out.append((min(x, y), max(x, y)))
-    return pd.DataFrame(out, columns=["p", "x"])
+    words = [np.frombuffer(b, np.uint64) for b in frame["bits"]]
+    x, n, c = (frame[k].to_numpy() for k in ("x", "n", "component"))
+    left, right = np.flatnonzero(frame["i"] == frame["own"]), np.flatnonzero(frame["j"] == frame["own"])
+    same, p_out, x_out = key[1] == key[2], [], []
+    widths = np.array([len(w) for w in words])
+    by_width = {w: (at := right[widths[right] == w], np.stack([words[k] for k in at])) for w in np.unique(widths[right])}
+    for i in left:
+        for w, (at, matrix) in by_width.items():
+            if not widths[i] <= 2 * w <= 4 * widths[i]:
+                continue  # sizes that may link have sketches of equal or neighbouring widths
+            fits = np.flatnonzero((c[at] != c[i]) & (4 * np.minimum(n[at], n[i]) >= 3 * np.maximum(n[at], n[i])) & ((x[at] > x[i]) if same else True))
+            if not len(fits):
+                continue
+            own, other = words[i], matrix[fits]
+            if w > widths[i]:
+                other = other[:, : w // 2] ^ other[:, w // 2 :]
+            elif w < widths[i]:
+                own = own[:w] ^ own[w:]
+            near = at[fits[7 * np.bitwise_count(other ^ own).sum(axis=1, dtype=np.int64) <= n[i] + n[at[fits]]]]
+            p_out.append(np.minimum(x[near], x[i]))
+            x_out.append(np.maximum(x[near], x[i]))
+    none = [np.zeros(0, np.int64)]
+    return pd.DataFrame({"p": np.concatenate(p_out or none), "x": np.concatenate(x_out or none)})
 
 
 class SimilarityJoin:
@@ -277,7 +289,11 @@ class SimilarityJoin:
         rows = named.join(open_lanes, "lane", "left_semi").select("lane", F.col("doc").alias("x")).distinct()
         of = self.component.select(F.col("node").alias("x"), "component")
         rows = rows.join(of, "x", "left").withColumn("component", F.coalesce("component", "x"))
-        wide = rows.groupBy("lane").agg(F.min("component").alias("a"), F.max("component").alias("b"), F.count("*").alias("members")).where("a <> b")
+        # Lanes of one set of documents (a shared passage fills many) are compared once.
+        wide = rows.groupBy("lane").agg(
+            F.min("component").alias("a"), F.max("component").alias("b"), F.count("*").alias("members"), F.bit_xor(F.xxhash64("x")).alias("s1"), F.bit_xor(F.xxhash64(F.lit(7), "x")).alias("s2")
+        )
+        wide = wide.where("a <> b").groupBy("members", "s1", "s2").agg(F.min("lane").alias("lane"))
         rows = stored(rows.join(wide.select("lane", "members"), "lane"), "residual")
         if rows.isEmpty():
             return None
