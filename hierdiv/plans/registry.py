@@ -2,12 +2,12 @@
 
 from __future__ import annotations
 
-from . import queries_core
+from . import queries_core, queries_more
 
 
 def queries() -> dict:
-    return dict(queries_core.Q)
+    return queries_core.Q | queries_more.Q
 
 
 def oracle_sql() -> dict[str, str]:
-    return dict(queries_core.O)
+    return queries_core.O | queries_more.O
