@@ -94,10 +94,9 @@ def evaluate(patterns: DataFrame, catalog: Catalog, scale: float = 1.0) -> DataF
 
 
 def reported(patterns: DataFrame, places: int = 6) -> DataFrame:
-    """The columns that results are compared by."""
-    return patterns.select(
-        "pattern", "length", "cnt", "n_def", F.round("support", places).alias("support"), F.round("value", places).alias("value"), F.round("divergence", places).alias("divergence"), F.round("t", 4).alias("t")
-    )
+    """The columns that results are compared by. Rounding of exact halves differs by engine, so values are shifted off them."""
+    near = lambda c: F.round(F.col(c) + F.lit(1e-10), places).alias(c)
+    return patterns.select("pattern", "length", "cnt", "n_def", near("support"), near("value"), near("divergence"), F.round("t", 4).alias("t"))
 
 
 def extremes(patterns: DataFrame) -> DataFrame:

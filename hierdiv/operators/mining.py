@@ -43,6 +43,7 @@ def cube(cells: DataFrame, paths: dict[int, list[int]], by_attr: list[set[int]],
             out = out.where(sum((F.col(x).isNotNull().cast("int") for x in done), F.lit(0)) <= max_len)
         out = out.groupBy(*(f"c{i}" for i in range(n))).agg(*merge())
         if 0 < j < n - 1 and n > 4:
+            out = cut(out)  # read twice below
             kept = out.groupBy(*done).agg(F.sum("cnt").alias("_n")).where(F.col("_n") >= least).select(*(F.col(x).alias(f"_{x}") for x in done))
             match = [F.col(x).eqNullSafe(F.col(f"_{x}")) for x in done]
             out = out.join(kept, match, "left_semi")
@@ -145,13 +146,14 @@ def growth(cells: DataFrame, paths: dict[int, list[int]], by_attr: list[set[int]
 
 
 def choose(paths: dict[int, list[int]], by_attr: list[set[int]], max_len: int | None) -> str:
-    """``cube`` while a cell's generalisations are few, else ``levelwise`` (bounded lengths) or ``growth``."""
+    """``levelwise`` for bounded lengths over many attributes, else ``cube`` while a cell's generalisations are few, else ``growth``."""
+    n = len(by_attr)
+    if max_len is not None and max_len < n and n > 4:
+        return "levelwise"
     spread = 1
     for own in by_attr:
         spread *= 1 + max((len(paths[i]) for i in own if i in paths), default=0)
-    if spread <= 4096 and (max_len is None or max_len >= len(by_attr)):
-        return "cube"
-    return "levelwise" if max_len is not None and max_len <= 3 and spread > 1 << 20 else ("growth" if spread > 4096 and max_len is None else "cube" if spread <= 1 << 16 else "growth")
+    return "cube" if spread <= 4096 and n <= 6 else "growth"
 
 
 STRATEGIES = {"cube": cube, "levelwise": levelwise, "growth": growth}

@@ -120,8 +120,8 @@ def measures(scale: float = 1.0) -> str:
     whole = "(SELECT (CAST(q AS DOUBLE) - CAST(s AS DOUBLE) * CAST(s AS DOUBLE) / d) / (d - 1) / d FROM t)"
     f = "(SELECT CAST(s AS DOUBLE) / d FROM t)"
     return (
-        f"CAST({n} AS BIGINT) AS cnt, CAST({d} AS BIGINT) AS n_def, round({n} / CAST((SELECT n FROM t) AS DOUBLE), 6) AS support, round({s} / nullif({d}, 0) / {scale}, 6) AS value, "
-        f"round(({s} / nullif({d}, 0) - {f}) / {scale}, 6) AS divergence, round(abs({s} / nullif({d}, 0) - {f}) / nullif(sqrt({own} + {whole}), 0), 4) AS t"
+        f"CAST({n} AS BIGINT) AS cnt, CAST({d} AS BIGINT) AS n_def, round({n} / CAST((SELECT n FROM t) AS DOUBLE) + 1e-10, 6) AS support, round({s} / nullif({d}, 0) / {scale} + 1e-10, 6) AS value, "
+        f"round(({s} / nullif({d}, 0) - {f}) / {scale} + 1e-10, 6) AS divergence, round(abs({s} / nullif({d}, 0) - {f}) / nullif(sqrt({own} + {whole}), 0), 4) AS t"
     )
 
 

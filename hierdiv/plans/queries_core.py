@@ -733,11 +733,11 @@ def lat_path(spark, d):
     return lattice.path(p, catalog(spark, d, PEAK), measures.best(p).first()["pattern"])
 
 
-@query("lat_marginals", sql.explored(PEAK, 0.1, 0.05) + "SELECT c.pattern, x.item, round(c.divergence - q.divergence, 4) AS contribution FROM p AS c, (SELECT pattern AS pp, unnest(string_split(pattern, ' & ')) AS item FROM p) AS x JOIN p AS q ON TRUE "
+@query("lat_marginals", sql.explored(PEAK, 0.1, 0.05) + "SELECT c.pattern, x.item, CAST(round(c.divergence * 1000000) AS BIGINT) - CAST(round(q.divergence * 1000000) AS BIGINT) AS contribution_micro FROM p AS c, (SELECT pattern AS pp, unnest(string_split(pattern, ' & ')) AS item FROM p) AS x JOIN p AS q ON TRUE "
        "WHERE x.pp = c.pattern AND q.length = c.length - 1 AND array_to_string(list_filter(string_split(c.pattern, ' & '), lambda y: y <> x.item), ' & ') = q.pattern")
 def lat_marginals(spark, d):
     p = measures.reported(patterns(spark, d, PEAK, 0.05)).select("pattern", "divergence").join(patterns(spark, d, PEAK, 0.05).select("pattern", "items"), "pattern")
-    return lattice.marginals(p, catalog(spark, d, PEAK)).withColumn("contribution", F.round("contribution", 4))
+    return lattice.marginals(p, catalog(spark, d, PEAK)).select("pattern", "item", F.round(F.col("contribution") * 1000000).cast("long").alias("contribution_micro"))
 
 
 @query("lat_nonredundant", sql.zero("lat_nonredundant"))

@@ -65,8 +65,9 @@ def drift(events: DataFrame) -> DataFrame:
     return events.groupBy("event_type").transformWithStateInPandas(Drift(), "event_type string, n long, errors long, drift double", "Update", "None")
 
 
-def finish(df: DataFrame, mode: str = "complete", each: Callable[[DataFrame, int], DataFrame] | None = None) -> DataFrame:
-    """Runs a stream over what there is and returns what it wrote, each batch through ``each`` if given. Batches are checkpointed."""
+def finish(df: DataFrame, mode: str = "complete", each: Callable[[DataFrame, int], DataFrame] | None = None, rocks: bool = False) -> DataFrame:
+    """Runs a stream over what there is and returns what it wrote, each batch through ``each`` if given. Batches are checkpointed.
+    ``rocks``: with the state store that state variables need, for this stream only."""
     spark = df.sparkSession
     cut(spark.range(1))  # sets a checkpoint folder where the session names none
     where = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext._jsc.sc().getCheckpointDir().get()
@@ -75,8 +76,18 @@ def finish(df: DataFrame, mode: str = "complete", each: Callable[[DataFrame, int
     def keep(batch: DataFrame, number: int) -> None:
         (each(batch, number) if each else batch).write.mode("overwrite").parquet(f"{path}/out/batch={number:06d}")
 
-    query = df.writeStream.outputMode(mode).foreachBatch(keep).option("checkpointLocation", f"{path}/state").trigger(availableNow=True).start()
-    query.awaitTermination()
+    setting = "spark.sql.streaming.stateStore.providerClass"
+    before = spark.conf.get(setting, None)
+    if rocks:
+        spark.conf.set(setting, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+    try:
+        query = df.writeStream.outputMode(mode).foreachBatch(keep).option("checkpointLocation", f"{path}/state").trigger(availableNow=True).start()
+        query.awaitTermination()
+    finally:
+        if rocks and before is None:
+            spark.conf.unset(setting)
+        elif rocks:
+            spark.conf.set(setting, before)
     if query.exception():
         raise query.exception()
     return spark.read.parquet(f"{path}/out")
