@@ -33,7 +33,7 @@ LEAST_LANES = 4096
 BAND = 16
 #: Buckets in which shingle frequencies are counted, how many of the largest are told to all tasks, and from
 #: which share of a task's documents a bucket is reported at all. They only order lanes; results don't depend on them.
-FREQUENCY_BITS, FREQUENT, FREQUENT_SHARE = 20, 1 << 16, 0.002
+FREQUENCY_BITS, FREQUENT, FREQUENT_SHARE = 22, 1 << 16, 0.0005
 #: Members compared with one pivot in one go, and documents of a block in the residual comparison.
 MEMBERS, BLOCK = 256, 512
 
@@ -115,11 +115,11 @@ _SIGNED = "doc_id long, n int, f1 long, f2 long, bits binary, frequent array<lon
 
 
 def _sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    counts, docs, total = np.zeros(1 << FREQUENCY_BITS, np.int64), 0, 0
+    counts, docs, total = np.zeros(1 << FREQUENCY_BITS, np.int32), 0, 0
     for part in pieces(batches, "text"):
         sets = shingle_sets(part.column("text"))
         whole = np.concatenate(sets)
-        counts += np.bincount((whole >> np.uint64(64 - FREQUENCY_BITS)).astype(np.int64), minlength=len(counts))
+        np.add.at(counts, (whole >> np.uint64(64 - FREQUENCY_BITS)).astype(np.int64), 1)
         docs, total = docs + len(sets), total + len(whole)
         f1 = np.array([np.bitwise_xor.reduce(mix(s)) if len(s) else 0 for s in sets], np.uint64).view(np.int64)
         f2 = np.array([np.add.reduce(mix(s ^ np.uint64(0xA5A5A5A5))) if len(s) else 0 for s in sets], np.uint64).view(np.int64)
@@ -131,8 +131,8 @@ def _sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             ["doc_id", "n", "f1", "f2", "bits", "frequent"],
         )
     if docs:
-        large = np.flatnonzero(counts >= max(8, FREQUENT_SHARE * docs, 4 * total / len(counts)))
-        packed = pa.array([((large << 36) | np.minimum(counts[large], (1 << 36) - 1)).tolist()], pa.list_(pa.int64()))
+        large = np.flatnonzero(counts >= max(5, FREQUENT_SHARE * docs, 4 * total / len(counts)))
+        packed = pa.array([((large << 36) | counts[large].astype(np.int64)).tolist()], pa.list_(pa.int64()))
         null = lambda kind: pa.nulls(1, kind)
         yield pa.RecordBatch.from_arrays(
             [null(pa.int64()), pa.array([-1], pa.int32()), null(pa.int64()), null(pa.int64()), null(pa.binary()), packed], ["doc_id", "n", "f1", "f2", "bits", "frequent"]
@@ -186,33 +186,63 @@ def _verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([pa.array(p_out, pa.int64()), pa.array(x_out, pa.int64())], ["p", "x"])
 
 
-def _across(key, frame):
-    """Pairs of one block (or of two) whose components differ and whose sketches allow a link."""
-    import pandas as pd
-
-    words = [np.frombuffer(b, np.uint64) for b in frame["bits"]]
-    x, n, c = (frame[k].to_numpy() for k in ("x", "n", "component"))
-    left, right = np.flatnonzero(frame["i"] == frame["own"]), np.flatnonzero(frame["j"] == frame["own"])
-    same, p_out, x_out = key[1] == key[2], [], []
-    widths = np.array([len(w) for w in words])
-    by_width = {w: (at := right[widths[right] == w], np.stack([words[k] for k in at])) for w in np.unique(widths[right])}
-    for i in left:
-        for w, (at, matrix) in by_width.items():
-            if not widths[i] <= 2 * w <= 4 * widths[i]:
-                continue  # sizes that may link have sketches of equal or neighbouring widths
-            fits = np.flatnonzero((c[at] != c[i]) & (4 * np.minimum(n[at], n[i]) >= 3 * np.maximum(n[at], n[i])) & ((x[at] > x[i]) if same else True))
-            if not len(fits):
+def near_pairs(x, n, component, words, left, right, same) -> list[tuple[np.ndarray, np.ndarray]]:
+    """Pairs from left and right (of one block if ``same``) whose components differ and whose sketches allow a link."""
+    out, widths = [], np.array([len(w) for w in words])
+    for wide in np.unique(widths[left]):
+        a = left[widths[left] == wide]
+        own = np.stack([words[k] for k in a])
+        for w in (wide // 2, wide, 2 * wide):  # sizes that may link have sketches of equal or neighbouring widths
+            b = right[widths[right] == w]
+            if not len(b):
                 continue
-            own, other = words[i], matrix[fits]
-            if w > widths[i]:
-                other = other[:, : w // 2] ^ other[:, w // 2 :]
-            elif w < widths[i]:
-                own = own[:w] ^ own[w:]
-            near = at[fits[7 * np.bitwise_count(other ^ own).sum(axis=1, dtype=np.int64) <= n[i] + n[at[fits]]]]
-            p_out.append(np.minimum(x[near], x[i]))
-            x_out.append(np.maximum(x[near], x[i]))
-    none = [np.zeros(0, np.int64)]
-    return pd.DataFrame({"p": np.concatenate(p_out or none), "x": np.concatenate(x_out or none)})
+            one, other = own, np.stack([words[k] for k in b])
+            if w > wide:
+                other = other[:, :wide] ^ other[:, wide:]
+            elif w < wide:
+                one = one[:, :w] ^ one[:, w:]
+            na, nb = n[a][:, None], n[b][None, :]
+            fits = (component[a][:, None] != component[b][None, :]) & (4 * np.minimum(na, nb) >= 3 * np.maximum(na, nb))
+            if same:
+                fits &= x[a][:, None] < x[b][None, :]
+            ia, ib = np.nonzero(fits)
+            step = max(1, (1 << 20) // one.shape[1])
+            for at in range(0, len(ia), step):
+                k, m = ia[at : at + step], ib[at : at + step]
+                near = 7 * np.bitwise_count(one[k] ^ other[m]).sum(axis=1, dtype=np.int64) <= n[a[k]] + n[b[m]]
+                out.append((np.minimum(x[a[k[near]]], x[b[m[near]]]), np.maximum(x[a[k[near]]], x[b[m[near]]])))
+    return out
+
+
+def _across(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Compares the members of each (lane, i, j); rows come sorted by these, groups have two blocks at most."""
+
+    def compare(table: pa.Table) -> Iterator[pa.RecordBatch]:
+        lane, i, j, own, x, n, c = (table.column(k).to_numpy() for k in ("lane", "i", "j", "own", "x", "n", "component"))
+        words = [np.frombuffer(b, np.uint64) for b in table.column("bits").to_pylist()]
+        cuts = np.flatnonzero((lane[1:] != lane[:-1]) | (i[1:] != i[:-1]) | (j[1:] != j[:-1])) + 1
+        found = []
+        for a, b in zip([0, *cuts], [*cuts, len(lane)], strict=True):
+            at = np.arange(a, b)
+            found += near_pairs(x, n, c, words, at[own[a:b] == i[a]], at[own[a:b] == j[a]], i[a] == j[a])
+        if found:
+            p, q = (np.concatenate(y) for y in zip(*found, strict=True))
+            yield pa.RecordBatch.from_arrays([pa.array(p, pa.int64()), pa.array(q, pa.int64())], ["p", "x"])
+
+    held = None
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        table = pa.Table.from_batches([batch])
+        table = table if held is None else pa.concat_tables([held, table])
+        lane, i, j = (table.column(k).to_numpy() for k in ("lane", "i", "j"))
+        last = np.flatnonzero((lane != lane[-1]) | (i != i[-1]) | (j != j[-1]))
+        cut = int(last[-1]) + 1 if len(last) else 0
+        if cut:
+            yield from compare(table.slice(0, cut))
+        held = table.slice(cut)
+    if held is not None:
+        yield from compare(held)
 
 
 class SimilarityJoin:
@@ -245,7 +275,7 @@ class SimilarityJoin:
         top = packed.groupBy(F.shiftright("f", 36).alias("bucket")).agg(F.sum(F.col("f").bitwiseAND((1 << 36) - 1)).alias("times"))
         mask = np.zeros(1 << FREQUENCY_BITS, bool)
         mask[[r["bucket"] for r in top.orderBy(F.desc("times"), "bucket").limit(FREQUENT).select("bucket").collect()]] = True
-        frequent = self.spark.sparkContext.broadcast(mask)  # 2^20 flags, at any size of the input
+        frequent = self.spark.sparkContext.broadcast(mask)  # 2^22 flags, at any size of the input
         lanes = self.docs.mapInArrow(_emitter(frequent), "lane long, doc_id long")
         within = Window.partitionBy("lane").orderBy("doc_id").rowsBetween(Window.unboundedPreceding, Window.currentRow)
         return stored(lanes.withColumn("pivot", F.first("doc_id").over(within)).where("pivot <> doc_id"), "lanes")
@@ -301,7 +331,8 @@ class SimilarityJoin:
         rows = rows.withColumn("own", F.pmod(F.xxhash64("x"), blocks).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), blocks - 1)))
         rows = rows.select("lane", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "x", "component")
         rows = rows.join(self._sketches("x").select("x", F.col("n_x").alias("n"), F.col("bits_x").alias("bits")), "x")
-        across = stored(rows.groupBy("lane", "i", "j").applyInPandas(_across, "p long, x long").distinct(), "across")
+        rows = rows.repartition(partitions_for(rows), "lane", "i", "j").sortWithinPartitions("lane", "i", "j")
+        across = stored(rows.select("lane", "i", "j", "own", "x", "n", "component", "bits").mapInArrow(_across, "p long, x long").distinct(), "across")
         across = across.join(pairs, ["p", "x"], "left_anti")
         return None if across.isEmpty() else self._verified(across, texts)
 
