@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import stored
+from .common import discard, stored
 
 
 def _state(edges: DataFrame) -> tuple:
@@ -30,7 +30,8 @@ def components(links: DataFrame, a: str, b: str, name: str = "components") -> Da
         least = large.groupBy("u").agg(F.min("v").alias("m")).withColumnRenamed("u", "k")
         turned = large.join(least, F.col("u") == F.col("k")).select(F.when(F.col("v") == F.col("m"), F.col("u")).otherwise(F.col("v")).alias("u"), F.col("m").alias("v"))
         own = least.select(F.col("k").alias("u"), F.col("m").alias("v"))
-        edges = stored(turned.union(own).where("u <> v").distinct(), name)
+        old, edges = edges, stored(turned.union(own).where("u <> v").distinct(), name)
+        discard(old, large)
         after = _state(edges)
         if after == before:
             break

@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import partitions_for, pieces, stored, table, text_bytes
+from .common import discard, partitions_for, pieces, stored, table, text_bytes
 from .components import components
 from .kernels import lower_ascii, mix, runs_hash, windows_of_rows, word_bounds, word_hashes
 
@@ -60,8 +60,8 @@ def shingle_sets(column: pa.Array, words: int = WORDS) -> list[np.ndarray]:
 
 
 def parity_bits(own: np.ndarray) -> np.ndarray:
-    """The bit sketch: each shingle flips one of 2^k bits, two a shingle at least."""
-    bits = 1 << max(8, int(2 * len(own) - 1).bit_length())
+    """The bit sketch: each shingle flips one of 2^k bits, of which there are as many as shingles at least."""
+    bits = 1 << max(8, int(len(own) - 1).bit_length())
     return np.packbits((np.bincount((own & np.uint64(bits - 1)).astype(np.int64), minlength=bits) & 1).astype(np.uint8))
 
 
@@ -268,6 +268,7 @@ class SimilarityJoin:
             links = stored(links.union(more), "links")
             self.component = stored(components(links, "p", "x"), "component")
         self.links = links
+        discard(shared, pairs, passing, texts)
 
     def _shared_lanes(self) -> DataFrame:
         """(lane, pivot, doc_id) for the documents that share a lane with a lesser one, the pivot."""
@@ -311,12 +312,12 @@ class SimilarityJoin:
 
     def _residual(self, shared: DataFrame, pairs: DataFrame, links: DataFrame, texts: DataFrame) -> DataFrame | None:
         """Links among documents of a lane that failed with its pivot."""
-        failed = pairs.join(links, ["p", "x"], "left_anti")
         of_p = self.classes.select(F.col("doc_id").alias("pivot"), F.col("rep").alias("_p"))
-        named = shared.join(self.classes.withColumnRenamed("rep", "_x"), "doc_id").join(of_p, "pivot")
-        named = named.select("lane", F.least("_p", "_x").alias("p"), F.greatest("_p", "_x").alias("x"), F.col("_x").alias("doc"))
-        open_lanes = named.join(failed, ["p", "x"], "left_semi").select("lane").distinct()
-        rows = named.join(open_lanes, "lane", "left_semi").select("lane", F.col("doc").alias("x")).distinct()
+        of_x = self.classes.select("doc_id", F.col("rep").alias("_x"))
+        named = shared.select("pivot", "doc_id").distinct().join(of_x, "doc_id").join(of_p, "pivot").where("_p <> _x")
+        failed = named.select("pivot", "doc_id", F.least("_p", "_x").alias("p"), F.greatest("_p", "_x").alias("x")).join(links, ["p", "x"], "left_anti")
+        open_lanes = shared.join(failed.select("pivot", "doc_id"), ["pivot", "doc_id"], "left_semi").select("lane").distinct()
+        rows = shared.select("lane", "doc_id").join(open_lanes, "lane", "left_semi").join(of_x, "doc_id").select("lane", F.col("_x").alias("x")).distinct()
         of = self.component.select(F.col("node").alias("x"), "component")
         rows = rows.join(of, "x", "left").withColumn("component", F.coalesce("component", "x"))
         # Lanes of one set of documents (a shared passage fills many) are compared once.
@@ -324,7 +325,7 @@ class SimilarityJoin:
             F.min("component").alias("a"), F.max("component").alias("b"), F.count("*").alias("members"), F.bit_xor(F.xxhash64("x")).alias("s1"), F.bit_xor(F.xxhash64(F.lit(7), "x")).alias("s2")
         )
         wide = wide.where("a <> b").groupBy("members", "s1", "s2").agg(F.min("lane").alias("lane"))
-        rows = stored(rows.join(wide.select("lane", "members"), "lane"), "residual")
+        rows = residual = stored(rows.join(wide.select("lane", "members"), "lane"), "residual")
         if rows.isEmpty():
             return None
         blocks = F.ceil(F.col("members") / BLOCK).cast("int")
@@ -333,8 +334,10 @@ class SimilarityJoin:
         rows = rows.join(self._sketches("x").select("x", F.col("n_x").alias("n"), F.col("bits_x").alias("bits")), "x")
         rows = rows.repartition(partitions_for(rows), "lane", "i", "j").sortWithinPartitions("lane", "i", "j")
         across = stored(rows.select("lane", "i", "j", "own", "x", "n", "component", "bits").mapInArrow(_across, "p long, x long").distinct(), "across")
-        across = across.join(pairs, ["p", "x"], "left_anti")
-        return None if across.isEmpty() else self._verified(across, texts)
+        rest = across.join(pairs, ["p", "x"], "left_anti")
+        more = None if rest.isEmpty() else stored(self._verified(rest, texts), "more")
+        discard(residual, across)
+        return more
 
     def result(self) -> DataFrame:
         """doc_id, n_shingles, component_id and the number of links of the document's class."""
