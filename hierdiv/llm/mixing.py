@@ -71,6 +71,12 @@ def _running(df: DataFrame, keys: list[str], slice_col: str, order: list[Column]
     return both.withColumn(name, F.col("_ahead") + F.sum(amount).over(within)).drop("_ahead")
 
 
+def finish_slice(finish: Column) -> Column:
+    """Slices of equal width up to finish time 2, where the cut lies, and of equal ratio beyond: a source whose
+    target is far below its size spreads there too."""
+    return F.when(finish < 2, finish * SLICES).otherwise(SLICES * (1 + F.log2(finish))).cast("int")
+
+
 def fair_queue(docs: DataFrame, weights=WEIGHTS, passes: int = MAX_PASSES, seed: str = "mix") -> DataFrame:
     """One row per document: doc_id, source, size, source_size, target, copies and taken words."""
     sizes = stored(docs.select("doc_id", "source", word_count(F.col("text")).alias("size")), "mix-sizes")
@@ -87,7 +93,7 @@ def fair_queue(docs: DataFrame, weights=WEIGHTS, passes: int = MAX_PASSES, seed:
         own.where("size > 0 AND target > 0")
         .select("doc_id", "source", "_key", "size", "target", "source_size", "_queued", lap)
         .withColumn("_finish", (F.col("_queued") + F.col("_lap") * F.col("source_size")) / F.col("target"))
-        .withColumn("_slice", F.least(F.lit(4 * SLICES), (F.col("_finish") * SLICES).cast("int")))
+        .withColumn("_slice", finish_slice(F.col("_finish")))
         .select("doc_id", "source", "_key", "size", "_lap", "_finish", "_slice")
     )
     order = [F.col("_finish"), F.col("source").asc_nulls_last(), F.col("_key"), F.col("doc_id"), F.col("_lap")]
