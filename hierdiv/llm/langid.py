@@ -154,9 +154,12 @@ class FrozenTrees:
         shorter = keys & np.uint64((1 << (8 * order)) - 1)
         return self.grams[order - 1].values[self.grams[order - 1].find(shorter)].astype(float)  # a shorter gram is known if the longer is
 
-    def costs(self, data: np.ndarray) -> np.ndarray:
-        """Bits for each byte (rows) under each language (columns)."""
+    def costs(self, data: np.ndarray, first: np.ndarray) -> np.ndarray:
+        """Bits for each byte (rows) under each language (columns). Contexts end where a row begins."""
         full = _grams(data, self.order)
+        for p in range(min(self.order, len(data))):
+            at = first[:-1][first[:-1] + p < first[1:]] + p
+            full[at] &= np.uint64((1 << (8 * (p + 1))) - 1)
         out = np.zeros((len(data), len(self.languages)), np.float32)
         at = np.arange(len(data))
         for o in range(self.order, -1, -1):
@@ -176,7 +179,7 @@ class FrozenTrees:
     def code_lengths(self, column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """Bits of each text under each language, and its number of coded bytes."""
         data, first = normal(*text_bytes(column))
-        bits = self.costs(data)
+        bits = self.costs(data, first)
         bits[first[:-1]] = 0  # the space put before each row
         sums = np.add.reduceat(bits.astype(np.float64), first[:-1], axis=0) if len(first) > 1 else np.zeros((0, len(self.languages)))
         return sums, np.diff(first) - 1
@@ -200,8 +203,13 @@ def train(docs: DataFrame, per_language: int = PER_LANGUAGE, order: int = ORDER)
     rows = docs.where(F.col("lang").isNotNull() & (fold != 0) & F.octet_length("text").between(*SAMPLE_BYTES))
     common = docs.where("lang IS NOT NULL").groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(MAX_LANGUAGES).select("lang")
     rows = rows.join(F.broadcast(common), "lang", "left_semi").withColumn("_hash", F.xxhash64("doc_id"))
-    rank = F.row_number().over(Window.partitionBy("lang").orderBy("_hash", "doc_id"))
-    ids = rows.select("lang", "doc_id", "_hash").withColumn("_rank", rank).where(F.col("_rank") <= per_language).select("doc_id")
+    # The least of each share of a language first, then the least of those: no language meets in one task.
+    share = F.pmod(F.xxhash64("doc_id", F.lit(1)), F.lit(256))
+    ids = rows.select("lang", "doc_id", "_hash").withColumn("_share", share)
+    for keys in (["lang", "_share"], ["lang"]):
+        rank = F.row_number().over(Window.partitionBy(*keys).orderBy("_hash", "doc_id"))
+        ids = ids.withColumn("_rank", rank).where(F.col("_rank") <= per_language).drop("_rank")
+    ids = ids.select("doc_id")
     texts: dict[str, list[str]] = {}
     chosen = rows.join(F.broadcast(ids.distinct()), "doc_id", "left_semi").select("doc_id", "lang", "text").distinct()
     for row in sorted(chosen.collect(), key=lambda r: (r["lang"], r["doc_id"])):
