@@ -1,7 +1,7 @@
 """Tool-call linking for chat formatting, in DataFrame functions only.
 
 Calls and results meet in a hash join by conversation and call identifier. Calls are put in topological order of
-what they depend on, a layer a round, so that each dependency is looked at once; arguments are parsed,
+what they depend on, chains by pointer jumping and the rest a layer a round; arguments are parsed,
 validated against the tool's schema and written as canonical JSON (sorted keys, no white space).
 
 Edge cases: a call without a result is ``unanswered``, a result without a call is an ``orphan`` row, null
@@ -50,23 +50,42 @@ def argument_errors(tool: Column, arguments: Column, schemas: Schema) -> Column:
 
 def topological_layers(calls: DataFrame, edges: DataFrame) -> DataFrame:
     """(conv_id, call_id, layer) of all distinct calls; edges are (conv_id, call_id, needs). Layer 0 needs nothing;
-    a call comes one layer after the last it needs. Calls in or behind cycles get null. As many rounds as layers."""
-    nodes = calls.select(*_KEY).distinct()
+    a call comes one layer after the last it needs. Calls in or behind cycles get null.
+
+    Chains (calls with one need) are first shortened by pointer jumping, so a chain of n calls takes log n rounds;
+    then layers are freed one a round among the calls with several needs, each edge being looked at once."""
+    nodes = stored(calls.select(*_KEY).distinct(), "nodes")
     needed = nodes.select("conv_id", F.col("call_id").alias("needs"))
-    open_edges = stored(edges.select(*_KEY, "needs").distinct().join(needed, ["conv_id", "needs"], "left_semi").join(nodes, _KEY, "left_semi"), "edges")
-    waiting = open_edges.select(*_KEY).distinct()
-    ready = nodes.join(waiting, _KEY, "left_anti").withColumn("layer", F.lit(0))
-    done, layer = ready, 0
-    while not open_edges.isEmpty():
-        front = ready.select("conv_id", F.col("call_id").alias("needs"))
-        rest = stored(open_edges.join(front, ["conv_id", "needs"], "left_anti"), "edges")
-        freed = open_edges.select(*_KEY).distinct().join(rest.select(*_KEY).distinct(), _KEY, "left_anti")
-        layer += 1
-        ready = stored(freed.withColumn("layer", F.lit(layer)), "layer")
-        if ready.isEmpty():
+    known = edges.select(*_KEY, "needs").distinct().join(needed, ["conv_id", "needs"], "left_semi").join(nodes, _KEY, "left_semi")
+    known = stored(known.join(known.groupBy(*_KEY).agg(F.count("*").alias("many")), _KEY), "edges")
+    roots = nodes.join(known, _KEY, "left_anti").withColumn("layer", F.lit(0))
+    jumps = known.where("many = 1").select(*_KEY, F.col("needs").alias("stop"), F.lit(1).alias("dist"))
+    for _ in range(max(1, known.count()).bit_length() + 1):
+        on = jumps.select("conv_id", F.col("call_id").alias("stop"), F.col("stop").alias("_stop"), F.col("dist").alias("_dist"))
+        farther = jumps.join(on, ["conv_id", "stop"], "left")
+        moved = farther.where("_stop IS NOT NULL")
+        jumps = stored(farther.select(*_KEY, F.coalesce("_stop", "stop").alias("stop"), (F.col("dist") + F.coalesce("_dist", F.lit(0))).alias("dist")), "jumps")
+        if moved.isEmpty():
+            break
+    to = jumps.select("conv_id", F.col("call_id").alias("needs"), "stop", "dist")
+    far = known.where("many > 1").join(to, ["conv_id", "needs"], "left")
+    waiting = stored(far.select(*_KEY, F.coalesce("stop", "needs").alias("stop"), (F.coalesce("dist", F.lit(0)) + 1).alias("dist")), "edges")
+    done, freed = roots, roots
+    layers = waiting.select(*_KEY, F.lit(0).alias("layer")).limit(0)
+    while not waiting.isEmpty():
+        # What each waiting call has so far, and whether it still waits for another.
+        front = freed.select("conv_id", F.col("call_id").alias("stop"), F.col("layer").alias("_layer"))
+        met = waiting.join(front, ["conv_id", "stop"])
+        layers = stored(layers.union(met.select(*_KEY, (F.col("_layer") + F.col("dist")).alias("layer"))), "layers")
+        rest = stored(waiting.join(front, ["conv_id", "stop"], "left_anti"), "edges")
+        ready = waiting.select(*_KEY).distinct().join(rest.select(*_KEY).distinct(), _KEY, "left_anti")
+        freed = stored(layers.join(ready, _KEY, "left_semi").groupBy(*_KEY).agg(F.max("layer").alias("layer")), "freed")
+        if freed.isEmpty():
             break
-        done, open_edges = done.union(ready), rest
-    return nodes.join(done, _KEY, "left")
+        done, waiting = stored(done.union(freed), "done"), rest
+    ends = done.select("conv_id", F.col("call_id").alias("stop"), F.col("layer").alias("_layer"))
+    chained = jumps.join(ends, ["conv_id", "stop"]).select(*_KEY, (F.col("_layer") + F.col("dist")).alias("layer"))
+    return nodes.join(done.union(chained), _KEY, "left")
 
 
 def link(calls: DataFrame, results: DataFrame, schemas: Schema) -> DataFrame:

@@ -350,3 +350,25 @@ def test_tool_calls(spark):
     assert got[1, "q", None]["status"] == "orphan" and got[None, "a", 0]["status"] == "unanswered"
     assert got[2, "a", 1]["duplicate"] and got[2, "a", 1]["errors"] == "json" and got[2, "a", 2]["errors"] == "missing:query"
     assert chat.link(calls.limit(0), results.limit(0), chat.SCHEMAS).count() == 0
+
+
+def test_layers_of_random_graphs(spark):
+    rng = random.Random(11)
+    nodes, edges = [], []
+    for conv in range(12):
+        n = rng.randint(1, 25)
+        nodes += [(conv, f"c{i}") for i in range(n)]
+        for i in range(1, n):
+            edges += [(conv, f"c{i}", f"c{rng.randrange(i)}") for _ in range(rng.choice((0, 1, 1, 1, 2, 3)))]
+        if conv % 4 == 0 and n > 3:
+            edges.append((conv, "c1", f"c{n - 1}"))
+    want, needs = {}, collections.defaultdict(set)
+    for conv, a, b in edges:
+        needs[conv, a].add((conv, b))
+    for _ in range(40):
+        for k in nodes:
+            if k not in want and all(x in want for x in needs[k]):
+                want[k] = 1 + max((want[x] for x in needs[k]), default=-1)
+    got = chat.topological_layers(spark.createDataFrame(nodes, "conv_id long, call_id string"), spark.createDataFrame(edges, "conv_id long, call_id string, needs string"))
+    rows = got.collect()
+    assert {(r["conv_id"], r["call_id"]): r["layer"] for r in rows} == {k: want.get(k) for k in nodes} and len(rows) == len(nodes)
