@@ -60,8 +60,8 @@ def shingle_sets(column: pa.Array, words: int = WORDS) -> list[np.ndarray]:
 
 
 def parity_bits(own: np.ndarray) -> np.ndarray:
-    """The bit sketch: each shingle flips one of 2^k bits, of which there are as many as shingles at least."""
-    bits = 1 << max(8, int(len(own) - 1).bit_length())
+    """The bit sketch: each shingle flips one of 2^k bits, of which there are two for each shingle at least."""
+    bits = 1 << max(8, int(2 * len(own) - 1).bit_length())
     return np.packbits((np.bincount((own & np.uint64(bits - 1)).astype(np.int64), minlength=bits) & 1).astype(np.uint8))
 
 
@@ -299,14 +299,15 @@ class SimilarityJoin:
         """The texts of the representatives that share a lane at all."""
         some = shared.select("doc_id").union(shared.select("pivot")).distinct()
         reps = some.join(self.classes, "doc_id").select(F.col("rep").alias("doc_id")).distinct()
-        return stored(self.docs.join(reps, "doc_id", "left_semi"), "texts")
+        # Here and below a sort-merge join is asked for, so that the plan is the same at every size.
+        return stored(self.docs.join(reps.hint("merge"), "doc_id", "left_semi"), "texts")
 
     def _verified(self, pairs: DataFrame, texts: DataFrame) -> DataFrame:
         """The pairs that link. A pivot's members are dealt out in shares of bounded size, each with the pivot's text."""
         shares = pairs.groupBy("p").agg(F.ceil(F.count("*") / MEMBERS).cast("int").alias("shares"))
         members = pairs.join(shares, "p").select("p", F.pmod(F.xxhash64("x"), "shares").cast("int").alias("salt"), F.lit(1).alias("role"), "x")
         pivots = shares.select("p", F.explode(F.sequence(F.lit(0), F.col("shares") - 1)).alias("salt"), F.lit(0).alias("role"), F.col("p").alias("x"))
-        rows = members.union(pivots).join(texts.withColumnRenamed("doc_id", "x"), "x").select("p", "salt", "role", "x", "text")
+        rows = members.union(pivots).join(texts.withColumnRenamed("doc_id", "x").hint("merge"), "x").select("p", "salt", "role", "x", "text")
         dealt = rows.repartition(partitions_for(rows), "p", "salt").sortWithinPartitions("p", "salt", "role")
         return dealt.mapInArrow(_verify, "p long, x long").distinct()
 
@@ -316,8 +317,8 @@ class SimilarityJoin:
         of_x = self.classes.select("doc_id", F.col("rep").alias("_x"))
         named = shared.select("pivot", "doc_id").distinct().join(of_x, "doc_id").join(of_p, "pivot").where("_p <> _x")
         failed = named.select("pivot", "doc_id", F.least("_p", "_x").alias("p"), F.greatest("_p", "_x").alias("x")).join(links, ["p", "x"], "left_anti")
-        open_lanes = shared.join(failed.select("pivot", "doc_id"), ["pivot", "doc_id"], "left_semi").select("lane").distinct()
-        rows = shared.select("lane", "doc_id").join(open_lanes, "lane", "left_semi").join(of_x, "doc_id").select("lane", F.col("_x").alias("x")).distinct()
+        open_lanes = shared.join(failed.select("pivot", "doc_id").hint("merge"), ["pivot", "doc_id"], "left_semi").select("lane").distinct()
+        rows = shared.select("lane", "doc_id").join(open_lanes.hint("merge"), "lane", "left_semi").join(of_x, "doc_id").select("lane", F.col("_x").alias("x")).distinct()
         of = self.component.select(F.col("node").alias("x"), "component")
         rows = rows.join(of, "x", "left").withColumn("component", F.coalesce("component", "x"))
         # Lanes of one set of documents (a shared passage fills many) are compared once.
