@@ -200,8 +200,9 @@ def train(docs: DataFrame, per_language: int = PER_LANGUAGE, order: int = ORDER)
     """Trees from the training fold of (doc_id, text, lang). Ranks are taken on ids; only the chosen rows'
     texts are fetched, at most ``per_language`` for each of ``MAX_LANGUAGES`` languages, to the driver."""
     fold = F.crc32(F.col("doc_id").cast("string").cast("binary")) % FOLDS
-    rows = docs.where(F.col("lang").isNotNull() & (fold != 0) & F.octet_length("text").between(*SAMPLE_BYTES))
-    common = docs.where("lang IS NOT NULL").groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(MAX_LANGUAGES).select("lang")
+    learned = docs.where(F.col("lang").isNotNull() & (fold != 0))
+    rows = learned.where(F.octet_length("text").between(*SAMPLE_BYTES))
+    common = learned.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(MAX_LANGUAGES).select("lang")
     rows = rows.join(F.broadcast(common), "lang", "left_semi").withColumn("_hash", F.xxhash64("doc_id"))
     # The least of each share of a language first, then the least of those: no language meets in one task.
     share = F.pmod(F.xxhash64("doc_id", F.lit(1)), F.lit(256))

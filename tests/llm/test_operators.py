@@ -321,6 +321,16 @@ def test_language_accuracy_and_edges(spark):
     assert langid.identify(edge.limit(0), trees).count() == 0
 
 
+def test_languages_of_held_out_rows_are_not_learned(spark):
+    ids = [i for i in range(40) if langid.held_out(i)]
+    rows = [(i, "held words " * 30, "zz") if i in ids else (i, "other words " * 30, "aa") for i in range(40)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    assert ids and langid.train(docs).languages == ["aa"]
+    few = spark.createDataFrame([(i, "b c " * 100, f"l{i}") for i in range(400)], "doc_id long, text string, lang string")
+    learned = langid.train(few).languages  # a language for each row: held-out ones take no place of the 64
+    assert len(learned) == langid.MAX_LANGUAGES and not any(langid.held_out(int(name[1:])) for name in learned)
+
+
 def test_licences(spark):
     values = [None, "", "Released under the MIT License. Hello!\nAll rights reserved.", "licensed under the apache license version 2 0", "nothing here"]
     got = {r["doc_id"]: r for r in licences.recognise(frame(spark, values, extra=True)).collect()}
