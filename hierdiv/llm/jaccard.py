@@ -265,7 +265,8 @@ class SimilarityJoin:
         self.component = stored(components(links, "p", "x"), "component")
         more = self._residual(shared, pairs, links, texts)
         if more is not None:
-            links = stored(links.union(more), "links")
+            first_links, links = links, stored(links.union(more), "links")
+            discard(first_links, more, self.component)
             self.component = stored(components(links, "p", "x"), "component")
         self.links = links
         discard(shared, pairs, passing, texts)
@@ -340,6 +341,10 @@ class SimilarityJoin:
         discard(residual, across)
         return more
 
+    def discard(self) -> None:
+        """Removes the join's tables, once nothing reads them any more."""
+        discard(self.signed, self.classes, self.links, self.component)
+
     def result(self) -> DataFrame:
         """doc_id, n_shingles, component_id and the number of links of the document's class."""
         both = self.links.select(F.col("p").alias("rep")).union(self.links.select(F.col("x").alias("rep")))
@@ -358,7 +363,9 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
 
 def one_of_each(docs: DataFrame) -> DataFrame:
     """The documents that stand for their component, and all that have none, with their columns."""
-    found = near_duplicates(docs).where("doc_id <> component_id").select(F.col("doc_id").alias("_gone")).distinct()
+    join = SimilarityJoin(docs)
+    found = stored(join.result().where("doc_id <> component_id").select(F.col("doc_id").alias("_gone")).distinct(), "gone")
+    join.discard()
     return docs.join(found, F.col("doc_id") == F.col("_gone"), "left_anti")
 
 
