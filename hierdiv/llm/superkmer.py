@@ -7,7 +7,7 @@ bucket windows are sorted, and all but the first occurrence are marked; marks go
 the words they cover are removed.
 
 Which windows meet depends on the minimiser alone, and equal windows have equal minimisers, so counts
-are exact. Windows are told apart by 128 bits of hash of their words.
+are exact. Windows are told apart by 128 bits of hash of their words, strings by 128 bits of digest of their bytes.
 
 Edge cases: null texts have no words; fewer words than a window are never removed; rows with a null id are
 neither judged nor judge others; rows that share an id are one document whose windows do not repeat each other at
@@ -98,19 +98,17 @@ class _Task:
         if not len(at):
             return
         ids = part.column("doc_id").to_numpy(zero_copy_only=False).astype(np.int64)[row]
-        # A run's hash: of its words, by sums of mixed words and places, and its length.
-        place = np.cumsum(np.concatenate([[np.uint64(0)], mix(hashes)]))
-        twice = np.cumsum(np.concatenate([[np.uint64(0)], place[1:]]))
         stop = at + count + self.width - 1
-        words = (stop - at).astype(np.uint64)
-        one = place[stop] - place[at]
-        two = (twice[stop] - twice[at]) - words * place[at]
         whole = data.tobytes()
         clean = b" ".join(whole[a:b] for a, b in zip(starts.tolist(), ends.tolist(), strict=True))
         # Byte ranges in the text with single spaces.
         lengths = np.concatenate([[0], np.cumsum(ends - starts + 1)])
-        self.parts.append((ids, at - first[:-1][row], count, least, mix(one) ^ words, mix(two), lengths[at], lengths[stop] - 1, clean))
-        self.held += int((lengths[stop] - lengths[at]).sum())
+        begin, end = lengths[at], lengths[stop] - 1
+        # Runs are told apart by 128 bits of digest of their bytes, since a known one travels without its words.
+        digests = b"".join(hashlib.blake2b(clean[x:y], digest_size=16).digest() for x, y in zip(begin.tolist(), end.tolist(), strict=True))
+        one, two = np.frombuffer(digests, np.uint64).reshape(-1, 2).T
+        self.parts.append((ids, at - first[:-1][row], count, least, one, two, begin, end, clean))
+        self.held += int((end + 1 - begin).sum())
 
     def rows(self) -> Iterator[pa.RecordBatch]:
         if not self.parts:

@@ -116,6 +116,18 @@ def test_substring_dedup_repeated_rows_and_null_ids(spark):
     assert superkmer.without_repeats(df.limit(0)).count() == 0
 
 
+def test_substring_dedup_of_runs_with_equal_words(spark):
+    """Runs with the same words in another order share no window; they meet in one task here."""
+    rng = random.Random(8)
+    values = []
+    for k in range(40):
+        inner = " ".join(f"m{k}x{i}" for i in range(17))
+        values += [f"a b {inner} b a", f"b a {inner} a b"]
+    values += [" ".join(rng.choice("pq") for _ in range(24)) for _ in range(2000)]
+    got = {r["doc_id"]: (r["n_words"], r["n_removed"], r["kept_sha256"]) for r in superkmer.without_repeats(frame(spark, values).coalesce(1)).collect()}
+    assert got == plain_dedup(values)
+
+
 def der_key() -> bytes:
     body = bytes([2, 1, 0]) + bytes([2, 0x20]) + bytes(range(1, 33)) + bytes([2, 3, 1, 0, 1])
     return bytes([0x30, len(body)]) + body
