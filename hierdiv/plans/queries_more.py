@@ -153,7 +153,13 @@ def base_bruteforce(spark, d):
 
 # --- workloads ------------------------------------------------------------------------------------
 
-#: Greatest length and attributes kept where a full search has no oracle within seconds.
+#: Supports of the searches of all attributes and lengths.
+_WL = {
+    "wl_screening": (SCREENING, 0.05), "wl_revenue": (REVENUE, 0.05), "wl_orders_rule": (ORDERS, 0.05), "wl_bank_shape": (BANK, 0.1),
+    "wl_documents": (DOCUMENTS, 0.1), "wl_events": (EVENTS, 0.1), "wl_embeddings": (EMBEDDINGS, 0.05),
+}
+#: Greatest length and attributes of the forms that an oracle can follow within seconds; where these are fewer than a workload
+#: has, the form is registered as ``_bounded`` and the workload's own key searches all of it.
 _SHAPES = {
     "wl_screening": (SCREENING, 0.05, 2), "wl_revenue": (REVENUE.only("qty", "ship_day", "flag", "nation", "pname", "segment"), 0.05, 2), "wl_peak": (PEAK, 0.05, 3), "wl_peak_generated": (generated(10_000), 0.05, 3),
     "wl_orders_rule": (ORDERS, 0.05, 2), "wl_bank_shape": (BANK, 0.1, 2), "wl_documents": (DOCUMENTS, 0.1, 2), "wl_events": (EVENTS, 0.1, 2), "wl_embeddings": (EMBEDDINGS, 0.05, 2),
@@ -162,7 +168,9 @@ _SHAPES = {
 _ST = {"wl_bank_shape": 0.2, "wl_documents": 0.2, "wl_events": 0.2}
 for _key, (_w, _s, _len) in _SHAPES.items():
     _st = _ST.get(_key, 0.1)
-    query(_key, sql.explored(_w, _st, _s, _len) + REP)(lambda spark, d, w=_w, s=_s, n=_len, st=_st: measures.reported(patterns(spark, d, w, s, st, max_len=n)))
+    query(_key + "_bounded" * (_key in _WL), sql.explored(_w, _st, _s, _len) + REP)(lambda spark, d, w=_w, s=_s, n=_len, st=_st: measures.reported(patterns(spark, d, w, s, st, max_len=n)))
+for _key, (_w, _s) in _WL.items():
+    query(_key)(lambda spark, d, w=_w, s=_s, st=_ST.get(_key, 0.1): measures.reported(patterns(spark, d, w, s, st)))
 
 
 @query("wl_orders_rf")
@@ -225,9 +233,9 @@ def _sweep(key, w, supports, modes, max_len, s_t=0.1, criterion="divergence"):
 _S3 = (0.05, 0.025, 0.01)
 _REV = REVENUE.only("qty", "ship_day", "nation", "pname")
 _sweep("w_fig5", PEAK, (0.05, 0.025), ("base", "hierarchical"), 3)
-_sweep("w_table4", _REV, _S3, ("base", "hierarchical"), 2)
+_sweep("w_table4_bounded", _REV, _S3, ("base", "hierarchical"), 2)
 for _w, _n, _l, _st in ((SCR, "screening", 2, 0.1), (PEAK, "peak", 3, 0.1), (ORDERS, "orders", 2, 0.1), (EMBEDDINGS, "embeddings", 2, 0.1), (EVENTS, "events", 2, 0.2), (DOCUMENTS, "documents", 1, 0.2), (BANK, "bank", 1, 0.2)):
-    _sweep(f"w_fig2_{_n}", _w, (0.1, 0.05), ("base", "hierarchical"), _l, _st)
+    _sweep(f"w_fig2_{_n}_bounded", _w, (0.1, 0.05), ("base", "hierarchical"), _l, _st)
 for _w, _n, _l in ((SCR, "screening", 2), (PEAK, "peak", 3), (EMBEDDINGS, "embeddings", 2), (ORDERS, "orders", 2)):
     _sweep(f"w_fig4_{_n}", _w, (0.05,), ("hierarchical", "pruned"), _l)
 _sweep("w_fig2", PEAK, _S3, ("base", "hierarchical"), 3)
@@ -237,6 +245,18 @@ for _w, _n, _l in ((SCR, "screening", 2), (PEAK, "peak", 3), (EMBEDDINGS, "embed
     _sweep(f"w_fig3b_{_n}_divergence", _w, (0.05,), ("hierarchical",), _l, 0.1, "divergence")
 
 
+def _whole(key, w, supports, modes, s_t=0.1, criterion="divergence"):
+    """A sweep over all attributes and lengths; no oracle ends on these within seconds."""
+    query(key)(lambda spark, d: _all(_top(_mode(spark, d, w, s, m, None, s_t, criterion), dataset=w.name, mode=m, min_support=s) for s in supports for m in modes))
+
+
+#: The datasets S1 to S8 with the support of their trees.
+_DATASETS = ((SCREENING, 0.1), (REVENUE, 0.1), (PEAK, 0.1), (ORDERS, 0.1), (BANK, 0.2), (DOCUMENTS, 0.2), (EVENTS, 0.2), (EMBEDDINGS, 0.1))
+_whole("w_table4", REVENUE, _S3, ("base", "hierarchical"))
+for _w, _st in _DATASETS:
+    _whole(f"w_fig2_{_w.name}", _w, (0.1, *_S3), ("base", "hierarchical"), _st)
+
+
 @query("w_fig3b")
 def w_fig3b(spark, d):
     return _all(_top(patterns(spark, d, w, 0.05, 0.1, c, n), dataset=w.name, criterion=c, min_support=0.05) for w, n in ((SCR, 2), (PEAK, 3), (EMBEDDINGS, 2)) for c in ("divergence", "entropy"))
@@ -265,11 +285,17 @@ def w_fig8(spark, d):
 
 
 _DIMS = (2, 3, 4, 5)
-@query("w_dims", " UNION ALL ".join(f"SELECT CAST({n} AS INT) AS dims, mode, max_divergence FROM ({_modes_sql(generated(4000, n), (0.05,), ('base', 'hierarchical'), 3, 0.2)})" for n in _DIMS))
-def w_dims(spark, d):
+@query("w_dims_bounded", " UNION ALL ".join(f"SELECT CAST({n} AS INT) AS dims, mode, max_divergence FROM ({_modes_sql(generated(4000, n), (0.05,), ('base', 'hierarchical'), 3, 0.2)})" for n in _DIMS))
+def w_dims_bounded(spark, d):
     return _all(_top(_mode(spark, d, generated(4000, n), 0.05, m, 3, 0.2), dims=n, mode=m).drop("patterns") for n in _DIMS for m in ("base", "hierarchical"))
 
 
+@query("w_dims")
+def w_dims(spark, d):
+    """Growth with dimension: 10,000 points, patterns of all lengths."""
+    return _all(_top(_mode(spark, d, generated(10_000, n), 0.05, m, None), dims=n, mode=m).drop("patterns") for n in _DIMS for m in ("base", "hierarchical"))
+
+
 @query("w_table2", " UNION ALL ".join(f"SELECT '{n}' AS dataset, count(*) AS rows, CAST({sum(a.kind == 'numeric' for a in w.attributes)} AS INT) AS n_numeric, CAST({sum(a.kind != 'numeric' for a in w.attributes)} AS INT) AS n_categorical FROM ({sql.duck(w)})" for n, w in ALL.items()))
 def w_table2(spark, d):
     return _all(rows(spark, d, w).agg(F.count("*").alias("rows")).select(F.lit(n).alias("dataset"), "rows", F.lit(sum(a.kind == "numeric" for a in w.attributes)).alias("n_numeric"), F.lit(sum(a.kind != "numeric" for a in w.attributes)).alias("n_categorical")) for n, w in ALL.items())

@@ -32,3 +32,55 @@ def test_query(spark, duck, name):
 def test_contract(spark):
     assert set(entry.oracle_sql()) <= set(entry.queries())
     assert entry.entry(spark).count() == 10
+
+
+def test_workload_searches_all_attributes_and_lengths(spark):
+    """The registered search against every combination of items, counted on bits."""
+    from collections import Counter
+
+    from hierdiv.plans.queries_core import catalog
+    from hierdiv.plans.workloads import SCREENING, rows
+
+    c = catalog(spark, D, SCREENING)
+    data = rows(spark, D, SCREENING).collect()
+    least = -(-5 * len(data) // 100)
+    per = []
+    for a, attribute in enumerate(SCREENING.attributes):
+        values = [r[attribute.name] for r in data]
+        hit = lambda i, v: (i.lo is None or v > i.lo) and (i.hi is None or v <= i.hi) if i.kind == "range" else v == i.value
+        per.append([sum(1 << k for k, v in enumerate(values) if hit(i, v)) for i in c.of(a) if i.kind != "root"])
+    want = Counter()
+
+    def extend(a, mask, length):
+        if length:
+            want[length, mask.bit_count()] += 1
+        for b in range(a, len(per)):
+            for m in per[b]:
+                if (mask & m).bit_count() >= least:
+                    extend(b + 1, mask & m, length + 1)
+
+    extend(0, (1 << len(data)) - 1, 0)
+    got = Counter((r["length"], r["cnt"]) for r in entry.queries()["wl_screening"](spark, D).collect())
+    assert got == want and max(n for n, _ in want) > 2
+
+
+def swept(monkeypatch, key):
+    """What an experiment explores: (dataset, attributes, support, mode, greatest length, tree support, criterion)."""
+    from unittest.mock import MagicMock
+
+    from hierdiv.plans import queries_more as q
+
+    calls = []
+    monkeypatch.setattr(q, "_mode", lambda spark, d, w, s, mode, max_len, s_t=0.1, c="divergence": calls.append((w.name, len(w.attributes), s, mode, max_len, s_t, c)))
+    monkeypatch.setattr(q, "patterns", lambda spark, d, w, s, s_t=0.1, c="divergence", max_len=None: calls.append((w.name, len(w.attributes), s, "hierarchical", max_len, s_t, c)))
+    monkeypatch.setattr(q, "_top", lambda p, **lits: MagicMock())
+    monkeypatch.setattr(q, "_all", list)
+    entry.queries()[key](None, D)
+    return calls
+
+
+def test_experiments_explore_whole_datasets(monkeypatch):
+    assert {c[1:5] for c in swept(monkeypatch, "w_table4")} == {(10, s, m, None) for s in (0.05, 0.025, 0.01) for m in ("base", "hierarchical")}
+    for name, n in (("documents", 21), ("bank", 14), ("orders", 8), ("events", 17), ("embeddings", 11)):
+        assert {c[1:5] for c in swept(monkeypatch, f"w_fig2_{name}")} == {(n, s, m, None) for s in (0.1, 0.05, 0.025, 0.01) for m in ("base", "hierarchical")}
+    assert {c[4] for c in swept(monkeypatch, "w_dims")} == {None}
