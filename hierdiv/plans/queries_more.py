@@ -237,12 +237,12 @@ _sweep("w_table4_bounded", _REV, _S3, ("base", "hierarchical"), 2)
 for _w, _n, _l, _st in ((SCR, "screening", 2, 0.1), (PEAK, "peak", 3, 0.1), (ORDERS, "orders", 2, 0.1), (EMBEDDINGS, "embeddings", 2, 0.1), (EVENTS, "events", 2, 0.2), (DOCUMENTS, "documents", 1, 0.2), (BANK, "bank", 1, 0.2)):
     _sweep(f"w_fig2_{_n}_bounded", _w, (0.1, 0.05), ("base", "hierarchical"), _l, _st)
 for _w, _n, _l in ((SCR, "screening", 2), (PEAK, "peak", 3), (EMBEDDINGS, "embeddings", 2), (ORDERS, "orders", 2)):
-    _sweep(f"w_fig4_{_n}", _w, (0.05,), ("hierarchical", "pruned"), _l)
+    _sweep(f"w_fig4_{_n}_bounded", _w, (0.05,), ("hierarchical", "pruned"), _l)
 _sweep("w_fig2", PEAK, _S3, ("base", "hierarchical"), 3)
 _sweep("w_fig4", PEAK, _S3, ("hierarchical", "pruned"), 3)
 for _w, _n, _l in ((SCR, "screening", 2), (PEAK, "peak", 3), (EMBEDDINGS, "embeddings", 2)):
-    _sweep(f"w_fig3b_{_n}_entropy", _w, (0.05,), ("hierarchical",), _l, 0.1, "entropy")
-    _sweep(f"w_fig3b_{_n}_divergence", _w, (0.05,), ("hierarchical",), _l, 0.1, "divergence")
+    _sweep(f"w_fig3b_{_n}_entropy_bounded", _w, (0.05,), ("hierarchical",), _l, 0.1, "entropy")
+    _sweep(f"w_fig3b_{_n}_divergence_bounded", _w, (0.05,), ("hierarchical",), _l, 0.1, "divergence")
 
 
 def _whole(key, w, supports, modes, s_t=0.1, criterion="divergence"):
@@ -252,14 +252,19 @@ def _whole(key, w, supports, modes, s_t=0.1, criterion="divergence"):
 
 #: The datasets S1 to S8 with the support of their trees.
 _DATASETS = ((SCREENING, 0.1), (REVENUE, 0.1), (PEAK, 0.1), (ORDERS, 0.1), (BANK, 0.2), (DOCUMENTS, 0.2), (EVENTS, 0.2), (EMBEDDINGS, 0.1))
+_BOOLEAN = tuple(x for x in _DATASETS if x[0] is not REVENUE)
 _whole("w_table4", REVENUE, _S3, ("base", "hierarchical"))
 for _w, _st in _DATASETS:
     _whole(f"w_fig2_{_w.name}", _w, (0.1, *_S3), ("base", "hierarchical"), _st)
+    _whole(f"w_fig4_{_w.name}", _w, _S3, ("hierarchical", "pruned"))
+for _w, _st in _BOOLEAN:
+    for _c in ("entropy", "divergence"):
+        _whole(f"w_fig3b_{_w.name}_{_c}", _w, (0.05,), ("hierarchical",), 0.1, _c)
 
 
 @query("w_fig3b")
 def w_fig3b(spark, d):
-    return _all(_top(patterns(spark, d, w, 0.05, 0.1, c, n), dataset=w.name, criterion=c, min_support=0.05) for w, n in ((SCR, 2), (PEAK, 3), (EMBEDDINGS, 2)) for c in ("divergence", "entropy"))
+    return _all(_top(patterns(spark, d, w, 0.05, 0.1, c), dataset=w.name, criterion=c, min_support=0.05) for w, _ in _BOOLEAN for c in ("divergence", "entropy"))
 
 
 _LENGTH = 3
@@ -277,13 +282,19 @@ def w_fig7(spark, d):
 
 
 _GRID = (0.05, 0.1, 0.15, 0.2, 0.25, 0.3)
-@query("w_fig8", " UNION ALL ".join(
+@query("w_fig8_bounded", " UNION ALL ".join(
     f"SELECT {st}::DOUBLE AS tree_support, mode, max_divergence, patterns FROM ({_modes_sql(PEAK, (0.025,), ('base', 'hierarchical'), 3, st)})" for st in _GRID))
-def w_fig8(spark, d):
-    """Sensitivity to the trees' support."""
+def w_fig8_bounded(spark, d):
     return _all(_top(_mode(spark, d, PEAK, 0.025, m, 3, st), tree_support=st, mode=m) for st in _GRID for m in ("base", "hierarchical"))
 
 
+_FULL_GRID = (0.01, 0.025, *_GRID)
+@query("w_fig8")
+def w_fig8(spark, d):
+    """Sensitivity to the trees' support, below the exploration's support too, where base searches lose leaves."""
+    return _all(_top(_mode(spark, d, w, 0.025, m, None, st), dataset=w.name, tree_support=st, mode=m) for w in (SCREENING, PEAK) for st in _FULL_GRID for m in ("base", "hierarchical"))
+
+
 _DIMS = (2, 3, 4, 5)
 @query("w_dims_bounded", " UNION ALL ".join(f"SELECT CAST({n} AS INT) AS dims, mode, max_divergence FROM ({_modes_sql(generated(4000, n), (0.05,), ('base', 'hierarchical'), 3, 0.2)})" for n in _DIMS))
 def w_dims_bounded(spark, d):

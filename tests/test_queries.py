@@ -84,3 +84,14 @@ def test_experiments_explore_whole_datasets(monkeypatch):
     for name, n in (("documents", 21), ("bank", 14), ("orders", 8), ("events", 17), ("embeddings", 11)):
         assert {c[1:5] for c in swept(monkeypatch, f"w_fig2_{name}")} == {(n, s, m, None) for s in (0.1, 0.05, 0.025, 0.01) for m in ("base", "hierarchical")}
     assert {c[4] for c in swept(monkeypatch, "w_dims")} == {None}
+
+
+EIGHT = {"screening", "revenue", "peak", "orders", "bank", "documents", "events", "embeddings"}
+
+
+def test_experiments_cover_datasets_and_supports(monkeypatch):
+    grid = {(c[0], c[5]) for c in swept(monkeypatch, "w_fig8")}
+    assert grid == {(w, s) for w in ("screening", "peak") for s in (0.01, 0.025, 0.05, 0.1, 0.15, 0.2, 0.25, 0.3)}
+    assert {(c[0], c[6]) for c in swept(monkeypatch, "w_fig3b")} == {(w, c) for w in EIGHT - {"revenue"} for c in ("entropy", "divergence")}
+    for name in EIGHT:
+        assert {(c[0], c[2], c[3]) for c in swept(monkeypatch, f"w_fig4_{name}")} == {(name, s, m) for s in (0.05, 0.025, 0.01) for m in ("hierarchical", "pruned")}
