@@ -1,14 +1,16 @@
 """Licence scan by sentence rules, in DataFrame functions only.
 
-Texts are cut into sentences at line ends and after full stops, sentences are folded to letters, digits and
-single spaces, and each is looked up among known licence sentences. A document's sequence of identifiers
+A text is folded to letters, digits, single spaces and the marks of its breaks, and known licence sentences are found in
+it. A sentence begins and ends at a full stop, a line end or an end of the text, and goes on over single line ends, whatever
+comment marks begin the lines, but not over blank lines; where a known sentence ends in a colon, semicolon or URL within a line, another may
+follow at once. Of known sentences that begin at one place the longest counts. A document's sequence of identifiers
 is then matched against ordered rules, longest first; a rule's identifiers must follow one another with no
 other known sentence between them (unknown ones may stand between, up to the end of the text).
 
 Everything happens within a row: no shuffle, no explode, nothing that grows with the input is sent anywhere.
 
 Edge cases: null and empty texts have no sentence and no licence (empty strings); repeated rows give repeated results;
-texts are scanned whole; of rules that match at overlapping places all are reported, by rule order; other columns are not read.
+texts are scanned whole; ``n_sentences`` counts the parts between full stops and line ends, so a wrapped sentence counts once a line; of rules that match at overlapping places all are reported, by rule order; other columns are not read.
 """
 
 from __future__ import annotations
@@ -68,14 +70,35 @@ def sentences(text: Column) -> Column:
     return F.filter(folded, lambda s: s != "")
 
 
+# Breaks that folding keeps besides line ends, colons and semicolons: the end of a sentence or text, and a URL.
+_END, _URL = "\u0001", "\u0002"
+#: Between two words of a sentence: no letter or digit, and at most one line end.
+_GAP = r"(?=[^a-z0-9])[ :;]*+\n?+[ :;]*+"
+
+
+def _pattern(known) -> str:
+    """A known sentence, the first group, from a break to a break."""
+    longest = "|".join(_GAP.join(s.split(" ")) for s in sorted(known, key=len, reverse=True))
+    begin = rf"(?:[\n{_END}][ :;]*+|\G[ ]*+[:;{_URL}][ :;{_URL}]*+)"
+    return rf"{begin}({longest})(?=[ ]*+[\n:;{_END}{_URL}])"
+
+
+def known_sentences(text: Column, known=SENTENCES) -> Column:
+    """The known sentences of a text, in order."""
+    lower = F.translate(F.coalesce(text, F.lit("")), _UPPER + _END + _URL, _LOWER + "  ")
+    ended = F.regexp_replace(F.regexp_replace(lower, "https?://[^ \t\r\n\f]+", _URL), "[.!?][ \t\r\n\f]+", _END)
+    folded = F.regexp_replace(F.concat(F.lit(_END), ended, F.lit(_END)), rf"[^a-z0-9\n:;{_END}{_URL}]+", " ")
+    return F.transform(F.regexp_extract_all(folded, F.lit(_pattern(known)), F.lit(1)), lambda s: F.regexp_replace(s, "[^a-z0-9]+", " "))
+
+
 def recognise(docs: DataFrame, known=SENTENCES, rules=RULES) -> DataFrame:
     """doc_id, n_sentences, sentence_ids (known ones, comma-joined, in text order), licences (comma-joined)."""
     numbers = F.array(*map(F.lit, known))
-    ids = F.filter(F.transform(F.col("_sentences"), lambda s: F.array_position(numbers, s)), lambda i: i > 0)
+    ids = F.transform(F.col("_known"), lambda s: F.array_position(numbers, s))
     sequence = F.concat(F.lit(","), F.array_join(ids.cast("array<string>"), ","), F.lit(","))
     found = [F.when(F.contains(F.col("_sequence"), F.lit("," + ",".join(map(str, rule)) + ",")), F.lit(name)) for name, rule in rules]
     return (
-        docs.select("doc_id", sentences(F.col("text")).alias("_sentences"))
+        docs.select("doc_id", sentences(F.col("text")).alias("_sentences"), known_sentences(F.col("text"), known).alias("_known"))
         .select("doc_id", F.size("_sentences").cast("long").alias("n_sentences"), sequence.alias("_sequence"))
         .select("doc_id", "n_sentences", F.btrim("_sequence", F.lit(",")).alias("sentence_ids"), F.concat_ws(",", *found).alias("licences"))
     )

@@ -353,6 +353,57 @@ def test_licences(spark):
     assert got == {1: "ab", 2: ""}
 
 
+APACHE = """Licensed under the Apache License, Version 2.0 (the "License");
+you may not use this file except in compliance with the License.
+You may obtain a copy of the License at
+
+    http://www.apache.org/licenses/LICENSE-2.0
+
+Unless required by applicable law or agreed to in writing, software
+distributed under the License is distributed on an "AS IS" BASIS,
+WITHOUT WARRANTIES OR CONDITIONS OF ANY KIND, either express or implied.
+See the License for the specific language governing permissions and
+limitations under the License."""
+MIT = """Permission is hereby granted, free of charge, to any person obtaining a copy
+of this software and associated documentation files (the "Software"), to deal
+in the Software without restriction, including without limitation the rights
+to use, copy, modify, merge, publish, distribute, sublicense, and/or sell
+copies of the Software, and to permit persons to whom the Software is
+furnished to do so, subject to the following conditions:
+
+The above copyright notice and this permission notice shall be included in all
+copies or substantial portions of the Software."""
+GPL = """This program is free software: you can redistribute it and/or modify
+it under the terms of the GNU General Public License as published by
+the Free Software Foundation, either version 3 of the License, or
+(at your option) any later version.
+
+This program is distributed in the hope that it will be useful,
+but WITHOUT ANY WARRANTY; without even the implied warranty of
+MERCHANTABILITY or FITNESS FOR A PARTICULAR PURPOSE.  See the
+GNU General Public License for more details."""
+BSD = """Redistribution and use in source and binary forms, with or without
+modification, are permitted provided that the following conditions are met:
+1. Redistributions of source code must retain the above copyright notice."""
+ISC = """Permission to use, copy, modify, and/or distribute this software for any
+purpose with or without fee is hereby granted, provided that the above
+copyright notice and this permission notice appear in all copies."""
+
+
+def test_wrapped_licences(spark):
+    want = {APACHE: "apache-2.0-header", MIT: "mit-text", GPL: "gpl-3.0-or-later-notice", BSD: "bsd", ISC: "isc"}
+    forms = [
+        lambda t: t, lambda t: " ".join(t.split()), lambda t: "Copyright 2020 A. B.\r\n\r\n" + t.replace("\n", "\r\n"),
+        *(lambda t, m=m: "#!x\n" + "\n".join(m + line for line in t.split("\n")) + "\ncode()" for m in ("# ", " * ", "// ", ";; ")),
+    ]
+    values = [f(t) for t in want for f in forms]
+    # A blank line or a word more breaks a sentence.
+    values += ["Released under\n\nthe MIT license", "not released under the MIT license", "Released under the MIT license agreement", "Note: released under the MIT license", "releasedunder the mit license"]
+    df = spark.createDataFrame(list(enumerate(values)), "doc_id int, text string")
+    got = [r["licences"] for r in licences.recognise(df).orderBy("doc_id").collect()]
+    assert got == [name for name in want.values() for _ in forms] + [""] * 5
+
+
 def test_tool_calls(spark):
     calls = spark.createDataFrame(
         [
