@@ -11,7 +11,7 @@ from hierdiv.llm.common import stored, table
 
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drops documents without a letter and those of which no language is clearly likeliest."""
-    return langid.accepted(docs, langid.train(docs.select("doc_id", "text", "lang")))
+    return langid.accepted(docs, langid.train(docs.select("doc_id", "text", "lang"), languages=None))
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

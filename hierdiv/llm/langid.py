@@ -7,12 +7,12 @@ followers, over that number plus all followers), down to 1/256. The cost of a by
 before it up to the order, so costs of all known grams are tabled once, for all languages side by side,
 and a text's exact code length is a sum of lookups.
 
-The sample: at most ``PER_LANGUAGE`` training texts of each language, those of least hash among texts of
-``SAMPLE_BYTES`` bytes; languages beyond ``MAX_LANGUAGES`` (by number of rows) are not learned. Whole
-texts are scored, of any length.
+The sample: at most ``PER_LANGUAGE`` training texts of each language, those of least hash, texts of ``SAMPLE_BYTES``
+bytes before shorter and longer ones; of longer ones the beginning. Every language with training texts is learned, unless
+``train`` is told how many, by number of rows. Whole texts are scored, of any length.
 
 Edge cases: a null text or one without a letter is ``und`` with score 0; ties go to the first language
-by name; with nothing to learn from, all is ``und``; rows are independent, so repeated rows agree.
+by name; ``train`` raises an error if there are letters but nothing to learn from; rows are independent, so repeated rows agree.
 """
 
 from __future__ import annotations
@@ -31,6 +31,7 @@ from .kernels import mix
 ORDER = 4
 PER_LANGUAGE = 300
 SAMPLE_BYTES = (200, 20_000)
+#: Languages that ``train`` learns at most if not told otherwise; the queries learn all.
 MAX_LANGUAGES = 64
 #: Bytes of evidence after which the score stops growing with the text's length.
 SCORE_BYTES = 48
@@ -196,25 +197,30 @@ def has_letter(column: pa.Array) -> np.ndarray:
     return out
 
 
-def train(docs: DataFrame, per_language: int = PER_LANGUAGE, order: int = ORDER) -> FrozenTrees:
+def train(docs: DataFrame, per_language: int = PER_LANGUAGE, order: int = ORDER, languages: int | None = MAX_LANGUAGES) -> FrozenTrees:
     """Trees from the training fold of (doc_id, text, lang). Ranks are taken on ids; only the chosen rows'
-    texts are fetched, at most ``per_language`` for each of ``MAX_LANGUAGES`` languages, to the driver."""
+    texts are fetched, at most ``per_language`` for each of ``languages`` languages (None: all), to the driver."""
     fold = F.crc32(F.col("doc_id").cast("string").cast("binary")) % FOLDS
     learned = docs.where(F.col("lang").isNotNull() & (fold != 0))
-    rows = learned.where(F.octet_length("text").between(*SAMPLE_BYTES))
-    common = learned.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(MAX_LANGUAGES).select("lang")
-    rows = rows.join(F.broadcast(common), "lang", "left_semi").withColumn("_hash", F.xxhash64("doc_id"))
+    usual = F.octet_length("text").between(*SAMPLE_BYTES)
+    rows = learned.withColumn("_other", (~usual).cast("int")).where(usual | F.col("text").rlike(r"\p{L}"))
+    if languages is not None:
+        common = learned.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(languages).select("lang")
+        rows = rows.join(F.broadcast(common), "lang", "left_semi")
+    rows = rows.withColumn("_hash", F.xxhash64("doc_id"))
     # The least of each share of a language first, then the least of those: no language meets in one task.
     share = F.pmod(F.xxhash64("doc_id", F.lit(1)), F.lit(256))
-    ids = rows.select("lang", "doc_id", "_hash").withColumn("_share", share)
+    ids = rows.select("lang", "doc_id", "_hash", "_other").withColumn("_share", share)
     for keys in (["lang", "_share"], ["lang"]):
-        rank = F.row_number().over(Window.partitionBy(*keys).orderBy("_hash", "doc_id"))
+        rank = F.row_number().over(Window.partitionBy(*keys).orderBy("_other", "_hash", "doc_id"))
         ids = ids.withColumn("_rank", rank).where(F.col("_rank") <= per_language).drop("_rank")
     ids = ids.select("doc_id")
     texts: dict[str, list[str]] = {}
-    chosen = rows.join(F.broadcast(ids.distinct()), "doc_id", "left_semi").select("doc_id", "lang", "text").distinct()
+    chosen = rows.join(F.broadcast(ids.distinct()), "doc_id", "left_semi").select("doc_id", "lang", F.left("text", F.lit(SAMPLE_BYTES[1])).alias("text")).distinct()
     for row in sorted(chosen.collect(), key=lambda r: (r["lang"], r["doc_id"])):
-        texts.setdefault(row["lang"], []).append(row["text"])
+        texts.setdefault(row["lang"], []).append(row["text"].encode()[: SAMPLE_BYTES[1]].decode(errors="ignore"))
+    if not texts and not docs.where(F.col("text").rlike(r"\p{L}")).isEmpty():
+        raise ValueError("no language can be learned: no labelled text with a letter is in the training fold")
     return FrozenTrees(texts, order)
 
 
@@ -259,4 +265,4 @@ def accepted(docs: DataFrame, trees: FrozenTrees, least: float = 0.3) -> DataFra
 
 def op9_byte_ppm(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text", "lang")
-    return identify(docs, train(docs))
+    return identify(docs, train(docs, languages=None))

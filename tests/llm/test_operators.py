@@ -343,6 +343,26 @@ def test_languages_of_held_out_rows_are_not_learned(spark):
     assert len(learned) == langid.MAX_LANGUAGES and not any(langid.held_out(int(name[1:])) for name in learned)
 
 
+def test_all_labelled_languages_are_learned(spark):
+    rng = random.Random(5)
+    word = lambda k: "".join(chr(0x4E00 + 40 * k + rng.randrange(40)) for _ in range(3))
+    rows = [(100 * k + i, " ".join(word(k) for _ in range(30)), f"l{k:02}") for k in range(80) for i in range(5)]
+    rows += [(9000 + i, "kurze titel hier", "short") for i in range(10)] + [(9100 + i, "very long texts " * 2000, "long") for i in range(10)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    assert set(langid.train(docs, languages=None).languages) == {r[2] for r in rows if not langid.held_out(r[0])}
+
+
+def test_language_query_learns_short_and_long_texts(spark, tmp_path):
+    rows = [(i, "kurze titel hier", "short") for i in range(20)] + [(100 + i, "very long texts " * 2000, "long") for i in range(20)]
+    spark.createDataFrame(rows, SCHEMA.split(", source")[0]).write.parquet(f"{tmp_path}/documents.parquet")
+    got = {r["doc_id"]: r["lang_pred"] for r in langid.op9_byte_ppm(spark, str(tmp_path)).collect()}
+    assert got == {i: name for i, _, name in rows}
+    unlabelled = spark.createDataFrame([(1, "words", None)], "doc_id long, text string, lang string")
+    with pytest.raises(ValueError, match="no language"):
+        langid.train(unlabelled)
+    assert langid.train(unlabelled.limit(0)).languages == []
+
+
 def test_licences(spark):
     values = [None, "", "Released under the MIT License. Hello!\nAll rights reserved.", "licensed under the apache license version 2 0", "nothing here"]
     got = {r["doc_id"]: r for r in licences.recognise(frame(spark, values, extra=True)).collect()}
