@@ -15,6 +15,8 @@ from ..session import memo, table
 from ..spec import Attribute
 
 BITS = 1 << 28
+#: Benchmark passages that meet a document at once.
+BLOCK = 500
 _LINE = ("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey")
 
 
@@ -178,17 +180,18 @@ def _dialect(sql: str, duck: bool) -> str:
 
 
 def frame(spark: SparkSession, sf_dir: str, w: Workload) -> DataFrame:
-    """A workload's rows. Benchmark passages, at most a thousand, become literals; more would be a join of another kind."""
+    """A workload's rows. Benchmark passages, however many, are put into blocks, and each document meets each block."""
     if "HELD" not in w.sql:
         return w.frame(spark, sf_dir)
     from pyspark.sql import functions as F
 
-    items = [r["text"] for r in table(spark, sf_dir, "benchmark").where("text IS NOT NULL").limit(1001).collect()]
-    if len(items) > 1000:
-        raise ValueError("more than 1000 passages")
-    docs = table(spark, sf_dir, "documents")
-    held = F.exists(F.array(*map(F.lit, items)), lambda x: F.contains(F.col("text"), x)) if items else F.lit(False)
-    return docs.select("lang", "source", F.col("n_chars").cast("double").alias("n_chars"), held.cast("int").alias("o"))
+    items = table(spark, sf_dir, "benchmark").where("text IS NOT NULL").select("text").distinct()
+    block = F.pmod(F.xxhash64("text"), F.ceil(F.lit(items.count() / BLOCK)))
+    blocks = items.groupBy(block.alias("_block")).agg(F.collect_list("text").alias("_items"))
+    docs = table(spark, sf_dir, "documents").select("lang", "source", F.col("n_chars").cast("double").alias("n_chars"), "text")
+    met = docs.select("text").distinct().crossJoin(blocks).where(F.exists("_items", lambda x: F.contains(F.col("text"), x)))
+    held = met.select(F.col("text").alias("_held")).distinct()
+    return docs.join(held, F.col("text") == F.col("_held"), "left").select("lang", "source", "n_chars", F.col("_held").isNotNull().cast("int").alias("o"))
 
 
 def duck(w: Workload) -> str:

@@ -95,3 +95,16 @@ def test_experiments_cover_datasets_and_supports(monkeypatch):
     assert {(c[0], c[6]) for c in swept(monkeypatch, "w_fig3b")} == {(w, c) for w in EIGHT - {"revenue"} for c in ("entropy", "divergence")}
     for name in EIGHT:
         assert {(c[0], c[2], c[3]) for c in swept(monkeypatch, f"w_fig4_{name}")} == {(name, s, m) for s in (0.05, 0.025, 0.01) for m in ("hierarchical", "pruned")}
+
+
+def test_contamination_of_many_passages(spark, tmp_path):
+    from hierdiv.plans.workloads import CONTAMINATION, frame
+
+    items = [f"passage {i} end" for i in range(2500)]
+    docs = [(f"l{i % 3}", f"s{i}", i, f"text with passage {i * 50} end" if i % 4 else f"passage {i}") for i in range(80)] + [("l0", "s", 1, None)]
+    spark.createDataFrame([(i, t) for i, t in enumerate([*items, None, items[0]])], "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    spark.createDataFrame(docs, "lang string, source string, n_chars long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    got = sorted((r["source"], r["o"]) for r in frame(spark, str(tmp_path), CONTAMINATION).collect())
+    assert got == sorted((s, int(any(x in (t or "") for x in items))) for _, s, _, t in docs) and 0 < sum(o for _, o in got) < len(got)
+    spark.createDataFrame([], "item_id long, text string").write.mode("overwrite").parquet(f"{tmp_path}/benchmark.parquet")
+    assert {r["o"] for r in frame(spark, str(tmp_path), CONTAMINATION).collect()} == {0}
