@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 from ..session import cut
 from ..spec import Attribute, least_count
-from .histogram import grids, histogram, prefix_sums
+from .histogram import TASK_BINS, grids, histogram, larger, prefix_sums, two_level_prefix
 from .items import Catalog, Item, Totals, acc_of, range_label, totals_of, value_counts
 
 CRITERIA = ("divergence", "entropy", "entropy_defined", "variance")
@@ -139,6 +139,63 @@ def grow_levels(hist: DataFrame, total: int, least: int, criterion: str = "diver
     return out
 
 
+def grow_spread(hist: DataFrame, total: int, least: dict[int, int], criterion: str, max_depth=None, min_gain=None, max_leaves=None) -> list[dict]:
+    """The same trees and columns as of ``grow_trees``, for histograms too large for a task: running sums are taken once, and a level's
+    best cuts are one aggregate over them. The driver holds the nodes, at most 2/s_t an attribute."""
+    hist = cut(hist)
+    sums = cut(two_level_prefix(hist))
+    names = ("cnt", "n_def", "o_sum")
+    out: list[dict] = []
+    roots = sums.groupBy("attr_id").agg(*(F.max(f"t_{c}").alias(c) for c in names)).collect()
+    level = {r["attr_id"]: [(None, None, None, (0, 0, 0), tuple(int(r[c]) for c in names))] for r in roots}  # parent, lo, hi, sums before and within
+    nodes: dict[int, list[dict]] = {a: [] for a in level}
+    depth = 0
+    while any(level.values()):
+        best = {}
+        if max_depth is None or depth < max_depth:
+            parts = []
+            for a, own in level.items():
+                for k, (_, lo, hi, before, within) in enumerate(own):
+                    inside = (F.col("attr_id") == a) & (F.lit(True) if lo is None else F.col("v") > lo) & (F.lit(True) if hi is None else F.col("v") <= hi)
+                    here = [F.lit(a).alias("a"), F.lit(k).alias("k"), *((F.col(f"l_{c}") - x).alias(f"l_{c}") for c, x in zip(names, before, strict=True)), *(F.lit(x).alias(f"t_{c}") for c, x in zip(names, within, strict=True)), F.lit(least[a]).alias("least"), F.col("v")]
+                    parts.append(F.when(inside, F.struct(*here)))
+            fits = (F.col("l_cnt") >= F.col("least")) & (F.col("t_cnt") - F.col("l_cnt") >= F.col("least")) & (F.col("l_n_def") > 0) & (F.col("t_n_def") > F.col("l_n_def"))
+            found = sums.select(F.coalesce(*parts).alias("c")).where("c IS NOT NULL").select("c.*").where(fits).withColumn("gain", F.round(gain(criterion, total), 12))
+            top = F.max(F.struct("gain", (-F.col("v")).alias("minus"), *(f"l_{c}" for c in names))).alias("top")
+            best = {(r["a"], r["k"]): r["top"] for r in found.groupBy("a", "k").agg(top).collect()}
+        below = {}
+        for a, own in level.items():
+            mine, fresh = nodes[a], []
+            for k, (parent, lo, hi, before, within) in enumerate(own):
+                top, me = best.get((a, k)), len(mine)
+                if max_leaves is not None and len(mine) - len({n["parent"] for n in mine}) + 1 + len(own) - k - 1 + len(fresh) >= max_leaves or top is not None and min_gain is not None and top["gain"] < min_gain:
+                    top = None
+                split = None if top is None else 0.0 - top["minus"]
+                mine.append({"attr_id": a, "node": me, "parent": parent, "level": depth, "lo": lo, "hi": hi, "split_at": split, "gain": None if top is None else top["gain"]})
+                if top is not None:
+                    left = tuple(int(top[f"l_{c}"]) for c in names)
+                    middle, right = tuple(x + y for x, y in zip(before, left, strict=True)), tuple(x - y for x, y in zip(within, left, strict=True))
+                    fresh += [(me, lo, split, before, left), (me, split, hi, middle, right)]
+            below[a] = fresh
+        level, depth = below, depth + 1
+    place = F.lit(None).cast("int")
+    for a, mine in nodes.items():
+        cuts = F.array(*map(F.lit, sorted(n["split_at"] for n in mine if n["split_at"] is not None))).cast("array<double>")
+        place = F.when(F.col("attr_id") == a, F.array_size(F.filter(cuts, lambda c: c < F.col("v")))).otherwise(place)
+    fields = (*names, "o_sq")
+    leaf = {(r["attr_id"], r["_leaf"]): r for r in hist.groupBy("attr_id", place.alias("_leaf")).agg(*(F.sum(c).alias(c) for c in fields)).collect()}
+    for a, mine in nodes.items():
+        inner = {n["parent"] for n in mine}
+        ends = sorted((n for n in mine if n["node"] not in inner), key=lambda n: (n["lo"] is not None, n["lo"] or 0.0))
+        for k, n in enumerate(ends):
+            n.update({c: leaf[a, k][c] for c in fields})
+        for n in reversed(mine):
+            if n["node"] in inner:
+                n.update({c: sum(x[c] for x in mine if x["parent"] == n["node"]) for c in fields})
+        out += mine
+    return out
+
+
 def _check(df: DataFrame, criterion: str, o: str, totals: Totals) -> None:
     if criterion not in CRITERIA:
         raise ValueError(f"criterion {criterion!r} is none of {CRITERIA}")
@@ -150,10 +207,12 @@ def _check(df: DataFrame, criterion: str, o: str, totals: Totals) -> None:
 
 def discretize(
     df: DataFrame, attributes: list[Attribute], tree_support=0.1, criterion: str = "divergence", min_support: float = 0.0, o: str = "o",
-    max_depth=None, min_gain=None, max_leaves=None, null_policy: str = "item", max_bins: int = 1 << 20,
+    max_depth=None, min_gain=None, max_leaves=None, null_policy: str = "item", max_bins: int | None = None,
+    task_bins: int = TASK_BINS,
 ) -> Catalog:
     """The catalog of a dataset: a tree for each numeric attribute, and for each categorical one the values of all its
-    levels with support ``min_support`` at least (others cannot be in a frequent pattern)."""
+    levels with support ``min_support`` at least (others cannot be in a frequent pattern). Trees are exact, grown in a task or, with
+    more than ``task_bins`` values, spread; only with ``max_bins`` are attributes with more values than that cut to a grid of quantiles."""
     totals = totals_of(df, o)
     _check(df, criterion, o, totals)
     numeric = [(i, a.levels[0]) for i, a in enumerate(attributes) if a.kind == "numeric"]
@@ -162,8 +221,11 @@ def discretize(
     trees: dict[int, list] = {}
     missing: dict[int, Totals] = {}
     if numeric:
-        hist = histogram(df, numeric, o, grids(df, numeric, max_bins))
-        for r in grow_trees(hist, totals.cnt, least, criterion, max_depth, min_gain, max_leaves).collect():  # 2/s_t rows an attribute
+        hist = histogram(df, numeric, o, grids(df, numeric, max_bins) if max_bins is not None else None)
+        spread = [a for a, _ in larger(df, numeric, task_bins)] if max_bins is None else []
+        how = (totals.cnt, least, criterion, max_depth, min_gain, max_leaves)
+        grown = grow_trees(hist.where(~F.col("attr_id").isin(spread)), *how).collect() if len(spread) < len(numeric) else []
+        for r in grown + (grow_spread(hist.where(F.col("attr_id").isin(spread)), *how) if spread else []):  # 2/s_t rows an attribute
             trees.setdefault(r["attr_id"], []).append(r)
         for a, nodes in trees.items():
             root = acc_of(min(nodes, key=lambda r: r["node"]))
@@ -293,7 +355,6 @@ def joint_tree(df: DataFrame, attributes: list[Attribute], tree_support: float =
     open_nodes = [0]
     numeric = [(i, a.levels[0]) for i, a in enumerate(attributes) if a.kind == "numeric"]
     categorical = [(i, a.levels[0]) for i, a in enumerate(attributes) if a.kind == "categorical"]
-    grid = grids(df, numeric)
 
     def place(open_ids) -> Column:
         out = F.lit(None).cast("int")
@@ -305,7 +366,7 @@ def joint_tree(df: DataFrame, attributes: list[Attribute], tree_support: float =
         return out
 
     while open_nodes and nodes[open_nodes[0]]["level"] < max_depth:
-        structs = [F.struct(F.lit(i).alias("attr_id"), (on_grid_or_self(F.expr(e), grid.get(i))).alias("v"), F.lit(None).cast("string").alias("value")) for i, e in numeric]
+        structs = [F.struct(F.lit(i).alias("attr_id"), F.expr(e).cast("double").alias("v"), F.lit(None).cast("string").alias("value")) for i, e in numeric]
         structs += [F.struct(F.lit(i).alias("attr_id"), F.lit(None).cast("double").alias("v"), F.expr(e).cast("string").alias("value")) for i, e in categorical]
         long = df.withColumn("node", place(open_nodes)).where("node IS NOT NULL").select("node", F.explode(F.array(*structs)).alias("c"), F.col(o).alias("o")).select("node", "c.*", "o")
         hist = cut(long.groupBy("node", "attr_id", "v", "value").agg(*accumulate()))
@@ -334,12 +395,3 @@ def joint_tree(df: DataFrame, attributes: list[Attribute], tree_support: float =
                 nodes[r["node"]]["acc"] = acc_of(r)
         open_nodes = fresh
     return nodes
-
-
-def on_grid_or_self(value: Column, grid: list[float] | None) -> Column:
-    from .histogram import on_grid
-
-    value = value.cast("double")
-    return on_grid(value, grid) if grid else value
-
-

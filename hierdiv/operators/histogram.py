@@ -7,17 +7,22 @@ from pyspark.sql import functions as F
 
 from ..functions.outcomes import accumulate
 
-#: Distinct values of an attribute beyond which candidates are limited to a grid of quantiles.
-MAX_BINS = 1 << 20
+#: Distinct values of an attribute beyond which its tree isn't grown in one task.
+TASK_BINS = 1 << 20
 GRID = 4096
 
 
-def grids(df: DataFrame, numeric: list[tuple[int, str]], max_bins: int = MAX_BINS, size: int = GRID) -> dict[int, list[float]]:
-    """Quantile grids of the attributes with too many values; by sketches, at most ``size`` cuts each."""
+def larger(df: DataFrame, numeric: list[tuple[int, str]], bins: int) -> list[tuple[int, str]]:
+    """The attributes with more distinct values than ``bins``, by a sketch."""
     if not numeric:
-        return {}
+        return []
     counts = df.agg(*(F.approx_count_distinct(F.expr(e)).alias(f"a{a}") for a, e in numeric)).first()
-    large = [(a, e) for a, e in numeric if counts[f"a{a}"] > max_bins]
+    return [(a, e) for a, e in numeric if counts[f"a{a}"] > bins]
+
+
+def grids(df: DataFrame, numeric: list[tuple[int, str]], max_bins: int, size: int = GRID) -> dict[int, list[float]]:
+    """Quantile grids of the attributes with too many values; by sketches, at most ``size`` cuts each."""
+    large = larger(df, numeric, max_bins)
     if not large:
         return {}
     shares = [i / size for i in range(1, size)]

@@ -199,3 +199,20 @@ def test_plans(spark):
     plan = cells.build(df, c, c.frequent(0.05))._jdf.queryExecution().executedPlan().toString()
     assert plan.count("Exchange hashpartitioning") == 1 and plan.count("HashAggregate") == 2 and "Python" not in plan and "NestedLoop" not in plan
     assert "ReadSchema: struct<l_quantity:double,l_tax:double,l_returnflag:string>" in plan
+
+
+@pytest.mark.parametrize("criterion,limits", [("divergence", {}), ("entropy", {"max_depth": 2}), ("divergence", {"max_leaves": 4}), ("variance", {"min_gain": 0.001})])
+def test_large_histograms_give_the_same_trees(spark, criterion, limits):
+    """An attribute with more values than fit a task, once by its size and once by a lower limit."""
+    df = spark.range(6000).selectExpr("CASE WHEN id % 50 = 0 THEN NULL ELSE (id * 7919 % 6007) / 10D END AS x", "CAST(id % 40 AS DOUBLE) AS y", "CASE WHEN id % 11 = 0 THEN NULL ELSE CAST(id * 7919 % 6007 BETWEEN 1200 AND 2500 OR id % 9 = 0 AS INT) END AS o")
+    attributes = [Attribute.numeric("x"), Attribute.numeric("y")]
+    plain = discretize.discretize(df, attributes, 0.07, criterion, **limits)
+    for bins in (1000, 5):
+        assert discretize.discretize(df, attributes, 0.07, criterion, task_bins=bins, **limits).items == plain.items
+    assert len(plain.items) > 4
+
+
+def test_more_than_a_million_values_are_not_cut_to_a_grid(spark):
+    df = spark.range(1_300_000).selectExpr("CAST(id AS DOUBLE) AS x", "CAST(id >= 777777 AS INT) AS o")
+    c = discretize.discretize(df, [Attribute.numeric("x")], 0.1, max_depth=1)
+    assert c.items[0].split_at == 777776.0
