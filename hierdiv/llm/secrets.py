@@ -1,7 +1,8 @@
 """Secret scan: plain patterns, and candidates that are confirmed by their structure.
 
-A base64 or hex candidate is reported only if it decodes to a key: a PEM block or bare text whose bytes
-are DER with lengths that nest exactly, or a signed token whose first part is a JSON header naming an
+A base64 or hex candidate is reported only if it decodes to a key: a PEM block (with header lines and escaped line ends too)
+or bare text (in either alphabet, wrapped or glued to other text) whose bytes are DER with lengths that nest exactly, a PEM block with
+the OpenSSH container, or a signed token whose first part is a JSON header naming an
 algorithm. Base spans stay as they are; confirmed ones are added as kinds ``pem``, ``der`` and ``jwt``.
 
 Edge cases: null and empty texts have no spans; rows are independent, so repeated rows give repeated
@@ -28,8 +29,14 @@ ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x2
 ACCESS = re.compile(r"AKIA[A-Z0-9]+")
 HEX = re.compile(r"[0-9a-f]{16,}")
 # Candidates for structural confirmation.
-PEM = re.compile(r"-----BEGIN ([A-Z0-9 ]{1,40})-----([A-Za-z0-9+/=\s]+)-----END \1-----")
-BASE64 = re.compile(r"[A-Za-z0-9+/]{40,}={0,2}")
+PEM = re.compile(r"-----BEGIN ([A-Z0-9 ]{1,40})-----((?:(?!-----).)+)-----END \1-----", re.DOTALL)
+_ESCAPED_LINE = re.compile(r"\\r\\n|\\n|\\r")
+# DER begins with a SEQUENCE: 0x30, in base64 an M and a letter up to P, wherever it stands in a run.
+DER_START = re.compile(r"M(?=[A-P][A-Za-z0-9+/_-]{6})")
+_RUN, _WRAP = re.compile(r"[A-Za-z0-9+/_-]+"), re.compile(r"(?:\r?\n|\\r\\n|\\n)[ \t]*")
+_URL_SAFE = str.maketrans("-_", "+/")
+#: Characters of base64 of the shortest bare key, and of a line that may be followed by another.
+_LEAST, _LINE = 40, 16
 HEX_DER = re.compile(r"30[0-9a-fA-F]{38,}")
 TOKEN = re.compile(r"eyJ[A-Za-z0-9_-]+\.[A-Za-z0-9_-]+\.[A-Za-z0-9_-]*")
 _CONSTRUCTED, _MAX_DEPTH = 0x20, 24
@@ -80,6 +87,72 @@ def _decoded(text: str) -> bytes | None:
         return None
 
 
+def der_size(head: bytes) -> int:
+    """Bytes of the DER element that begins so, with its tag and length; 0 for an unknown length."""
+    if head[1] < 0x80:
+        return 2 + head[1]
+    many = head[1] & 0x7F
+    return 2 + many + int.from_bytes(head[2 : 2 + many], "big") if 1 <= many <= 4 else 0
+
+
+def bare_der(text: str, start: int) -> int | None:
+    """The end of the base64 of a DER key that begins at ``start``, wrapped over lines or not, in either alphabet. How many
+    characters there are follows from the key's own length, so what is glued to its end doesn't matter."""
+    left = -(-der_size(_decoded(text[start : start + 8].translate(_URL_SAFE))) * 4 // 3)
+    if not _LEAST <= left <= len(text) - start:
+        return None
+    parts, at = [], start
+    while left:
+        run = _RUN.match(text, at, min(len(text), at + left))
+        if run is None:
+            return None
+        parts.append(run[0])
+        left, at = left - len(run[0]), run.end()
+        if left:
+            wrap = _WRAP.match(text, at)
+            if wrap is None or len(run[0]) < _LINE:
+                return None
+            at = wrap.end()
+    data = _decoded("".join(parts).translate(_URL_SAFE))
+    if data is None or not der_exact(data):
+        return None
+    for _ in range(2):
+        at += text[at : at + 1] == "="
+    return at
+
+
+def openssh_exact(data: bytes) -> bool:
+    """Whether the bytes are an OpenSSH private key: its magic, then length-prefixed fields that fill it exactly."""
+    magic = b"openssh-key-v1\0"
+    if not data.startswith(magic):
+        return False
+    at, fields = len(magic), 3  # cipher, derivation, its options; then the number of keys, the public ones and the private part
+    counted = False
+    while fields:
+        size = int.from_bytes(data[at : at + 4], "big")
+        if at + 4 + size > len(data):
+            return False
+        at, fields = at + 4 + size, fields - 1
+        if not fields and not counted:
+            keys, at, counted = int.from_bytes(data[at : at + 4], "big"), at + 4, True
+            if not keys or at > len(data):
+                return False
+            fields = keys + 1
+    return at == len(data)
+
+
+def pem_body(body: str) -> bool:
+    """Whether what stands between the marks is a key: lines of base64 (ends may be escaped) of DER or of the OpenSSH
+    container, after header lines if any; an encrypted one, by its headers, is whole blocks of a cipher."""
+    lines = [x.strip() for x in _ESCAPED_LINE.sub("\n", body).splitlines()]
+    headers = [x for x in lines if ":" in x]
+    data = _decoded("".join("".join(x for x in lines if ":" not in x).split()))
+    if not data:
+        return False
+    sealed = any(h.startswith("Proc-Type:") and "ENCRYPTED" in h for h in headers) and any(h.startswith("DEK-Info:") for h in headers)
+    return der_exact(data) or openssh_exact(data) or sealed and len(data) >= 16 and len(data) % 8 == 0
+
+
 def token_header(candidate: str) -> bool:
     try:
         head = json.loads(base64.urlsafe_b64decode(candidate.split(".")[0] + "==="))
@@ -105,19 +178,20 @@ def confirmed_spans(text: str) -> list[tuple[int, int, int]]:
     found, taken = [], []
     if "-----BEGIN " in text:
         for m in PEM.finditer(text):
-            data = _decoded("".join(m[2].split()))
-            if data is not None and der_exact(data):
+            if pem_body(m[2]):
                 found.append((m.start(), 3, m.end()))
                 taken.append((m.start(), m.end()))
     if "eyJ" in text:
         found += [(m.start(), 5, m.end()) for m in TOKEN.finditer(text) if token_header(m[0])]
-    # DER begins with a SEQUENCE: 0x30, in base64 an M; this plain test spares the pattern.
-    for pattern, decode in ((BASE64, _decoded), (HEX_DER, lambda s: bytes.fromhex(s) if len(s) % 2 == 0 else None)):
-        for m in pattern.finditer(text):
-            if (pattern is HEX_DER or m[0][0] == "M") and not any(a <= m.start() < b for a, b in taken):
-                data = decode(m[0])
-                if data is not None and der_exact(data):
-                    found.append((m.start(), 4, m.end()))
+    at = 0
+    while (m := DER_START.search(text, at)) is not None:
+        at, end = m.end(), None
+        if not any(a <= m.start() < b for a, b in taken) and (end := bare_der(text, m.start())) is not None:
+            found.append((m.start(), 4, end))
+            at = end
+    for m in HEX_DER.finditer(text):
+        if len(m[0]) % 2 == 0 and not any(a <= m.start() < b for a, b in taken) and der_exact(bytes.fromhex(m[0])):
+            found.append((m.start(), 4, m.end()))
     return found
 
 

@@ -154,6 +154,26 @@ def test_secrets():
     assert not secrets.der_exact(der_key()[:-1]) and not secrets.der_exact(der_key() + b"x")
 
 
+def test_secrets_in_other_forms():
+    body = bytes([2, 1, 0]) + bytes([2, 0x82, 1, 0]) + bytes((7 * i + 65) % 256 for i in range(256))
+    key = bytes([0x30, 0x82]) + len(body).to_bytes(2, "big") + body
+    plain = base64.b64encode(key).decode()
+    url = base64.urlsafe_b64encode(key).decode().rstrip("=")
+    wrapped = "\n".join(plain[i : i + 64] for i in range(0, len(plain), 64))
+    part = lambda x: len(x).to_bytes(4, "big") + x
+    ssh = b"openssh-key-v1\0" + part(b"none") + part(b"none") + part(b"") + (1).to_bytes(4, "big") + part(b"p" * 51) + part(b"s" * 136)
+    block = lambda label, text: f"-----BEGIN {label}-----\n{text}\n-----END {label}-----"
+    for text in (plain, url, wrapped, wrapped.replace("\n", "\r\n  "), wrapped.replace("\n", "\\n")):
+        assert secrets.confirmed_spans(f"path/{text} tail") == [(5, 4, 5 + len(text))], text
+    headers = "Proc-Type: 4,ENCRYPTED\nDEK-Info: AES-128-CBC,0123\n\n"
+    pems = [block("OPENSSH PRIVATE KEY", base64.b64encode(ssh).decode()), block("RSA PRIVATE KEY", headers + base64.b64encode(bytes(64)).decode()), block("RSA PRIVATE KEY", wrapped).replace("\n", "\\n")]
+    for pem in pems:
+        assert secrets.confirmed_spans("k=" + pem + ".") == [(2, 3, 2 + len(pem))]
+        assert secrets.redact(pem) == "[pem]"
+    for bad in (plain[:-8], block("OPENSSH PRIVATE KEY", base64.b64encode(ssh[:-1]).decode()), block("X", base64.b64encode(bytes(64)).decode()), "M" * 5000, "MIIEMAMB" * 500):
+        assert secrets.confirmed_spans(bad) == []
+
+
 def test_secret_patterns_match_plain_ones():
     """The quick tests before the patterns change nothing."""
     rng = random.Random(3)
