@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import atexit
+import tempfile
 import uuid
 from collections.abc import Iterator
 
@@ -20,23 +22,42 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 def shared_dir(spark: SparkSession) -> str:
     """The folder that driver and executors share: ``spark.checkpoint.dir``.
 
-    Only where the session names none (tests on one machine) is one set here.
+    Where the session names none, one is set for a session of one machine (tests); on a cluster that is an error.
     """
     where = spark.conf.get("spark.checkpoint.dir", None)
     if where is None:
         kept = spark.sparkContext._jsc.sc().getCheckpointDir()
         if kept.isDefined():
             return kept.get()
-        where = "/tmp/checkpoints/hierdiv"
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
+        where = f"file://{tempfile.mkdtemp(prefix='hierdiv-')}"
         spark.sparkContext.setCheckpointDir(where)
     return where
 
 
+_SWEPT: set[str] = set()
+
+
+def _delete(spark: SparkSession, path: str) -> None:
+    place = spark._jvm.org.apache.hadoop.fs.Path(path)
+    place.getFileSystem(spark._jsc.hadoopConfiguration()).delete(place, True)
+
+
+def _sweep(spark: SparkSession, path: str) -> None:
+    if spark.sparkContext._jsc is not None:
+        _delete(spark, path)
+
+
 def stored(df: DataFrame, name: str) -> DataFrame:
     """Writes df as Parquet in the shared folder and reads it again: lineage ends here, and a lost
-    executor costs the tasks it ran, not what stands above them."""
+    executor costs the tasks it ran, not what stands above them. Tables not discarded before go when the application ends."""
     spark = df.sparkSession
-    path = f"{shared_dir(spark)}/tables/{name}-{uuid.uuid4().hex}"
+    own = f"{shared_dir(spark)}/tables/{spark.sparkContext.applicationId}"
+    if own not in _SWEPT:
+        _SWEPT.add(own)
+        atexit.register(_sweep, spark, own)
+    path = f"{own}/{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
     out._stored_at = path
@@ -47,9 +68,7 @@ def discard(*tables: DataFrame) -> None:
     """Removes tables of ``stored`` that nothing will read again."""
     for df in tables:
         if (path := getattr(df, "_stored_at", None)) is not None:
-            spark = df.sparkSession
-            place = spark._jvm.org.apache.hadoop.fs.Path(path)
-            place.getFileSystem(spark._jsc.hadoopConfiguration()).delete(place, True)
+            _delete(df.sparkSession, path)
 
 
 def pieces(batches: Iterator[pa.RecordBatch], column: str, limit: int = PIECE_BYTES) -> Iterator[pa.RecordBatch]:
@@ -84,3 +103,11 @@ def text_bytes(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
 
 def partitions_for(df: DataFrame) -> int:
     return int(df.sparkSession.conf.get("spark.sql.shuffle.partitions", "200"))
+
+
+def fresh_name(name: str, taken) -> str:
+    """``name``, with underscores put before it until no column of ``taken`` is called so (in either case, as Spark compares)."""
+    known = {c.lower() for c in taken}
+    while name.lower() in known:
+        name = f"_{name}"
+    return name

@@ -10,8 +10,9 @@ from below) and are then verified on their full texts. Only where a pair with th
 other documents compared among themselves, in blocks, by sketches, and only across components.
 
 Edge cases: null or empty texts have size 0, no link, and themselves as component; fewer words than a
-shingle make one shingle of the whole; a null id gives a null component and is linked with nothing; rows that share
-an id are one node of the links; copies are one node before any lane is emitted; an empty table gives no row.
+shingle make one shingle of the whole; a null id gives a null component and is linked with nothing; every row gives one
+row, by its own text, also where rows share an id (in the links an id is one node, whatever texts it stands for); copies are
+one node before any lane is emitted; an empty table gives no row; other columns than doc_id and text are not read.
 """
 
 from __future__ import annotations
@@ -20,10 +21,11 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType, DataType, MapType, StructType, VariantType
 
-from .common import discard, partitions_for, pieces, stored, table, text_bytes
+from .common import discard, fresh_name, partitions_for, pieces, stored, table, text_bytes
 from .components import components
 from .kernels import lower_ascii, mix, runs_hash, windows_of_rows, word_bounds, word_hashes
 
@@ -111,7 +113,7 @@ def lane_keys(own: np.ndarray, frequent: np.ndarray) -> np.ndarray:
     return np.concatenate(out).view(np.int64)
 
 
-_SIGNED = "doc_id long, n int, f1 long, f2 long, bits binary, frequent array<long>"
+_SIGNED = "doc_id long, h long, n int, f1 long, f2 long, bits binary, frequent array<long>"
 
 
 def _sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -125,17 +127,18 @@ def _sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         f2 = np.array([np.add.reduce(mix(s ^ np.uint64(0xA5A5A5A5))) if len(s) else 0 for s in sets], np.uint64).view(np.int64)
         yield pa.RecordBatch.from_arrays(
             [
-                part.column("doc_id").cast(pa.int64()), pa.array([len(s) for s in sets], pa.int32()), pa.array(f1), pa.array(f2),
+                part.column("doc_id").cast(pa.int64()), part.column("h"), pa.array([len(s) for s in sets], pa.int32()), pa.array(f1), pa.array(f2),
                 pa.array([parity_bits(s).tobytes() for s in sets], pa.binary()), pa.nulls(len(sets), pa.list_(pa.int64())),
             ],
-            ["doc_id", "n", "f1", "f2", "bits", "frequent"],
+            ["doc_id", "h", "n", "f1", "f2", "bits", "frequent"],
         )
     if docs:
         large = np.flatnonzero(counts >= max(5, FREQUENT_SHARE * docs, 4 * total / len(counts)))
         packed = pa.array([((large << 36) | counts[large].astype(np.int64)).tolist()], pa.list_(pa.int64()))
         null = lambda kind: pa.nulls(1, kind)
         yield pa.RecordBatch.from_arrays(
-            [null(pa.int64()), pa.array([-1], pa.int32()), null(pa.int64()), null(pa.int64()), null(pa.binary()), packed], ["doc_id", "n", "f1", "f2", "bits", "frequent"]
+            [null(pa.int64()), null(pa.int64()), pa.array([-1], pa.int32()), null(pa.int64()), null(pa.int64()), null(pa.binary()), packed],
+            ["doc_id", "h", "n", "f1", "f2", "bits", "frequent"],
         )
 
 
@@ -245,18 +248,24 @@ def _across(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield from compare(held)
 
 
+def text_key() -> Column:
+    """Tells rows of one id apart by their texts, as they are written."""
+    return F.xxhash64(F.col("text"))
+
+
 class SimilarityJoin:
-    """The join's tables: ``sizes`` (doc_id, n), ``classes`` (doc_id, rep), ``links`` (p, x) between
-    representatives of different texts, ``component`` (node, component)."""
+    """The join's tables: ``own`` (doc_id, h, n, f1, f2, bits) of every row, ``of_rows`` (doc_id, n, f1, f2, rep),
+    ``classes`` (doc_id, rep), ``links`` (p, x) between representatives of different texts, ``component`` (node, component)."""
 
     def __init__(self, docs: DataFrame):
         self.docs = docs.select("doc_id", "text")
         self.spark = docs.sparkSession
-        self.signed = stored(self.docs.mapInArrow(_sign, _SIGNED), "signatures")
+        self.signed = stored(self.docs.withColumn("h", text_key()).mapInArrow(_sign, _SIGNED), "signatures")
         self.own = self.signed.where("n >= 0").drop("frequent")
         some = self.own.where("n > 0 AND doc_id IS NOT NULL")
         first = some.groupBy("n", "f1", "f2").agg(F.min("doc_id").alias("rep"))
-        self.classes = stored(some.select("doc_id", "n", "f1", "f2").join(first, ["n", "f1", "f2"]).select("doc_id", "rep").distinct(), "classes")
+        self.of_rows = stored(some.select("doc_id", "n", "f1", "f2").distinct().join(first, ["n", "f1", "f2"]), "classes")
+        self.classes = stored(self.of_rows.select("doc_id", "rep").distinct(), "classes")
         shared = self._shared_lanes()
         pairs = self._reps(shared.select("pivot", "doc_id").distinct())
         passing = stored(self._by_sketch(pairs), "passing")
@@ -275,8 +284,18 @@ class SimilarityJoin:
         """(lane, pivot, doc_id) for the documents that share a lane with a lesser one, the pivot."""
         packed = self.signed.where("frequent IS NOT NULL").select(F.explode("frequent").alias("f"))
         top = packed.groupBy(F.shiftright("f", 36).alias("bucket")).agg(F.sum(F.col("f").bitwiseAND((1 << 36) - 1)).alias("times"))
+        # The cut comes from a histogram of counts in steps of a sixteenth of a doubling, so no task sends more than its buckets above it.
+        top = stored(top.select("bucket", F.floor(16 * F.log2("times")).cast("int").alias("step")), "frequent")
+        least, room = None, FREQUENT
+        for r in sorted(top.groupBy("step").count().collect(), key=lambda r: -r["step"]):  # at most 16 x 36 steps
+            room -= r["count"]
+            if room < 0:
+                break
+            least = r["step"]
         mask = np.zeros(1 << FREQUENCY_BITS, bool)
-        mask[[r["bucket"] for r in top.orderBy(F.desc("times"), "bucket").limit(FREQUENT).select("bucket").collect()]] = True
+        if least is not None:
+            mask[[r["bucket"] for r in top.where(F.col("step") >= least).select("bucket").collect()]] = True
+        discard(top)
         frequent = self.spark.sparkContext.broadcast(mask)  # 2^22 flags, at any size of the input
         lanes = self.docs.mapInArrow(_emitter(frequent), "lane long, doc_id long")
         within = Window.partitionBy("lane").orderBy("doc_id").rowsBetween(Window.unboundedPreceding, Window.currentRow)
@@ -343,30 +362,75 @@ class SimilarityJoin:
 
     def discard(self) -> None:
         """Removes the join's tables, once nothing reads them any more."""
-        discard(self.signed, self.classes, self.links, self.component)
+        discard(self.signed, self.of_rows, self.classes, self.links, self.component)
 
-    def result(self) -> DataFrame:
-        """doc_id, n_shingles, component_id and the number of links of the document's class."""
+    def rows(self) -> DataFrame:
+        """For every row of the input doc_id, h, n, f1, f2, component_id and the number of links of the row's class."""
         both = self.links.select(F.col("p").alias("rep")).union(self.links.select(F.col("x").alias("rep")))
         found = both.groupBy("rep").agg(F.count("*").alias("found_links"))
         place = self.component.select(F.col("node").alias("rep"), "component")
-        classes = self.classes.join(place, "rep", "left").join(found, "rep", "left").select("doc_id", F.coalesce("component", "rep").alias("component"), "found_links")
-        return self.own.join(classes, "doc_id", "left").select(
-            "doc_id", F.col("n").cast("long").alias("n_shingles"), F.coalesce("component", "doc_id").alias("component_id"), F.coalesce("found_links", F.lit(0)).alias("found_links")
+        key = ["doc_id", "n", "f1", "f2"]
+        classes = self.of_rows.join(place, "rep", "left").join(found, "rep", "left").select(*key, F.coalesce("component", "rep").alias("component"), "found_links")
+        return self.own.drop("bits").join(classes, key, "left").select(
+            "doc_id", "h", "n", "f1", "f2", F.coalesce("component", "doc_id").alias("component_id"), F.coalesce("found_links", F.lit(0)).alias("found_links")
         )
 
+    def result(self) -> DataFrame:
+        """doc_id, n_shingles, component_id and the number of links of the row's class."""
+        return self.rows().select("doc_id", F.col("n").cast("long").alias("n_shingles"), "component_id", "found_links")
+
 
 def near_duplicates(docs: DataFrame) -> DataFrame:
     """doc_id, n_shingles, component_id for every row of docs."""
     return SimilarityJoin(docs).result().drop("found_links")
 
 
+def _orderable(kind: DataType) -> bool:
+    if isinstance(kind, StructType):
+        return all(_orderable(f.dataType) for f in kind)
+    return not isinstance(kind, MapType | VariantType) and (not isinstance(kind, ArrayType) or _orderable(kind.elementType))
+
+
+#: From here on ids stand for (id, text) of ids that have several texts.
+_OWN_ID = 1 << 62
+
+
 def one_of_each(docs: DataFrame) -> DataFrame:
-    """The documents that stand for their component, and all that have none, with their columns."""
-    join = SimilarityJoin(docs)
-    found = stored(join.result().where("doc_id <> component_id").select(F.col("doc_id").alias("_gone")).distinct(), "gone")
+    """The documents that stand for their component, and all that have none, with their columns. The row of least id stays;
+    rows whose id has other texts too come after all others, by a hash, and each is judged by its own text. Of equal rows, and of rows that differ in
+    other columns than doc_id and text, one stays, the least. Rows without words or id stay."""
+    own = docs.select(F.col("doc_id").cast("long"), "text")
+    several = own.where("doc_id IS NOT NULL").withColumn("h", text_key()).groupBy("doc_id").agg(F.min("h").alias("a"), F.max("h").alias("b")).where("NOT a <=> b")
+    several = stored(several.select(F.col("doc_id").alias("_several")), "several")
+    surrogates = None
+    if not several.isEmpty():
+        named = F.when(F.col("_several").isNotNull(), F.lit(_OWN_ID) + F.pmod(F.xxhash64("doc_id", "text"), F.lit(_OWN_ID))).otherwise(F.col("doc_id"))
+        own = own.join(several, F.col("doc_id") == F.col("_several"), "left").select("doc_id", named.alias("node"), "text")
+        surrogates = stored(own.where(F.col("node") >= _OWN_ID).select("doc_id", F.col("node").alias("_node")).distinct(), "surrogates")
+        own = own.select(F.col("node").alias("doc_id"), "text")
+    join = SimilarityJoin(own)
+    rows = join.rows().where("n > 0 AND doc_id IS NOT NULL")
+    parts = {
+        "gone": rows.where("doc_id <> component_id").select("doc_id", "h").distinct(),
+        "twice": rows.where("doc_id = component_id").groupBy("doc_id", "h").count().where("count > 1").select("doc_id", "h"),
+    }
+    doc, key = fresh_name("_doc", docs.columns), fresh_name("_key", docs.columns)
+    for name, part in parts.items():
+        if surrogates is not None:
+            named = part.withColumnRenamed("doc_id", "_id").join(surrogates, F.col("_id") == F.col("_node"), "left")
+            part = named.select(F.coalesce("doc_id", "_id").alias("doc_id"), "h")
+        parts[name] = stored(part.select(F.col("doc_id").alias(doc), F.col("h").alias(key)), name)
     join.discard()
-    return docs.join(found, F.col("doc_id") == F.col("_gone"), "left_anti")
+    discard(several)
+    gone, twice = parts["gone"], parts["twice"]
+    match = lambda other: (docs["doc_id"].cast("long") == other[doc]) & (text_key() == other[key])
+    kept = docs.join(gone, match(gone), "left_anti")
+    if twice.isEmpty():
+        return kept
+    whole = F.struct(*(F.col(f"`{c}`") for c in docs.columns))
+    pick = F.min if all(_orderable(f.dataType) for f in docs.schema) else F.first
+    repeated = kept.join(twice, match(twice)).groupBy(doc, key).agg(pick(whole).alias("_row")).select("_row.*")
+    return kept.join(twice, match(twice), "left_anti").union(repeated)
 
 
 def op4_parity_sketch_join(spark: SparkSession, sf_dir: str) -> DataFrame:
