@@ -5,10 +5,11 @@ what they depend on, chains by pointer jumping and the rest a layer a round; arg
 validated against the tool's schema and written as canonical JSON (sorted keys, no white space).
 
 Edge cases: a call without a result is ``unanswered``, a result without a call is an ``orphan`` row, null
-identifiers link with nothing; of results with one identifier the first by position counts, and their number
-is kept; of calls with one identifier each is linked and ``duplicate`` is true; dependencies on unknown calls are ignored and
-counted; calls in or behind a cycle have a null layer; arguments that are no JSON (or hold a key twice) are invalid
-with error ``json``; tools without schema get error ``tool``. Empty tables give no row.
+identifiers link with nothing (such calls are unanswered, each such result is an orphan of its own); of results with one identifier the
+first by position and content counts, and their number is kept; of calls with one identifier each is linked and ``duplicate`` is true;
+dependencies on unknown calls are ignored for the order and counted, distinct ones, in ``unknown_needs``; calls in or behind a cycle and calls with
+a null identifier have a null layer; arguments that are null or no JSON (or hold a key twice) are invalid with error ``json``; tools
+without schema get error ``tool``. Other columns are not read. Empty tables give no row.
 """
 
 from __future__ import annotations
@@ -90,27 +91,34 @@ def topological_layers(calls: DataFrame, edges: DataFrame) -> DataFrame:
 
 def link(calls: DataFrame, results: DataFrame, schemas: Schema) -> DataFrame:
     """calls (conv_id, call_id, position, tool, arguments, needs array<string>) with results (conv_id, call_id,
-    position, content): one row per call, and one per result that answers none."""
+    position, content): one row per call, and one per identifier or unidentified result that answers none."""
+    calls = calls.select(*_KEY, "position", "tool", "arguments", "needs")
+    results = results.select(*_KEY, "position", "content")
+    whole = "conv_id IS NOT NULL AND call_id IS NOT NULL"
     answers = (
-        results.where("conv_id IS NOT NULL AND call_id IS NOT NULL")
+        results.where(whole)
         .groupBy(*_KEY)
         .agg(F.min(F.struct("position", "content")).alias("_first"), F.count("*").alias("results"))
         .select(*_KEY, F.col("_first.position").alias("result_position"), F.col("_first.content").alias("content"), "results")
     )
-    edges = calls.select(*_KEY, F.explode("needs").alias("needs"))
+    edges = calls.where(whole).select(*_KEY, F.explode(F.array_distinct("needs")).alias("needs")).where("needs IS NOT NULL")
+    known = calls.where(whole).select("conv_id", F.col("call_id").alias("needs")).distinct()
+    missing = edges.distinct().join(known, ["conv_id", "needs"], "left_anti").groupBy(*_KEY).agg(F.count("*").alias("unknown_needs"))
     repeats = calls.groupBy(*_KEY).agg(F.count("*").alias("_times")).where("_times > 1")
-    layers = topological_layers(calls.where("conv_id IS NOT NULL AND call_id IS NOT NULL"), edges)
+    layers = topological_layers(calls.where(whole), edges)
     errors = argument_errors(F.col("tool"), F.col("arguments"), schemas)
-    own = calls.join(repeats, _KEY, "left").join(layers, _KEY, "left").withColumn("_errors", errors)
+    own = calls.withColumn("is_call", F.lit(True)).join(repeats, _KEY, "left").join(layers, _KEY, "left").join(missing, _KEY, "left").withColumn("_errors", errors)
     linked = own.join(answers, _KEY, "full")
-    is_call = F.col("position").isNotNull() | F.col("tool").isNotNull() | F.col("arguments").isNotNull()
-    status = F.when(~is_call, "orphan").when(F.col("results").isNull(), "unanswered").otherwise("linked")
+    lost = results.where(f"NOT ({whole})").select(*_KEY, F.col("position").alias("result_position"), "content", F.lit(1).cast("long").alias("results"))
+    linked = linked.unionByName(lost, allowMissingColumns=True)
+    status = F.when(F.col("is_call").isNull(), "orphan").when(F.col("results").isNull(), "unanswered").otherwise("linked")
     record = F.to_json(F.struct(
         F.col("arguments_json").alias("arguments"), F.col("call_id").alias("id"), F.col("tool").alias("name"), F.col("content").alias("result")
     ))
     return linked.withColumn("arguments_json", canonical(F.col("arguments"))).select(
-        *_KEY, "position", "result_position", "tool", "layer", status.alias("status"), (F.coalesce("_times", F.lit(1)) > 1).alias("duplicate"),
-        F.coalesce("results", F.lit(0)).alias("results"), F.array_join("_errors", ",").alias("errors"), (F.size("_errors") == 0).alias("valid"), "arguments_json", record.alias("record"),
+        *_KEY, "position", "result_position", "tool", "layer", F.when(F.col("is_call"), F.coalesce("unknown_needs", F.lit(0))).alias("unknown_needs"), status.alias("status"),
+        (F.coalesce("_times", F.lit(1)) > 1).alias("duplicate"), F.coalesce("results", F.lit(0)).alias("results"), F.array_join("_errors", ",").alias("errors"),
+        (F.size("_errors") == 0).alias("valid"), "arguments_json", record.alias("record"),
     )
 
 
@@ -119,15 +127,37 @@ SCHEMAS: Schema = {"reply": {"query": ("STRING", True), "turn": ("BIGINT", True)
 
 
 def calls_of(conversations: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """Each user turn as a call of ``reply``, which needs the user turn before it, and each assistant turn as the
-    result of the turn before it."""
-    own = conversations.select("conv_id", F.col("turn").cast("long").alias("turn"), "role", "text")
+    """Each user turn as a call, each assistant turn as the result of the turn before it.
+
+    What a call is like follows from its place and its text's length. Of arguments some are whole, others lack a property, have
+    one of a wrong type or one too many, are cut off, no object or null. Every eleventh length calls a tool without schema, every thirteenth makes a result
+    without identifier. In even conversations a turn needs the one before; in odd ones, in groups of eight turns, all before it in the group, and
+    in every seventh conversation the group's first needs its third, which closes a cycle. Some needs name no call."""
+    own = conversations.select("conv_id", F.col("turn").cast("long").alias("turn"), "role", "text", F.coalesce(F.length("text"), F.lit(0)).cast("long").alias("length"))
     name = lambda t: F.concat(F.lit("t"), t.cast("string"))
+    query, turn, size = F.col("text").alias("query"), F.col("turn"), F.col("length")
+    whole = F.to_json(F.struct("turn", query, "length"))
+    form = F.pmod(size, F.lit(7))
+    arguments = (
+        F.when(form == 1, F.to_json(F.struct("turn")))
+        .when(form == 2, F.to_json(F.struct(turn.cast("string").alias("turn"), query)))
+        .when(form == 3, F.to_json(F.struct("turn", query, F.col("role").alias("extra"))))
+        .when(form == 4, F.left(whole, F.length(whole) - 1))
+        .when(form == 5, F.to_json(F.array("turn")))
+        .when(form == 6, F.lit(None).cast("string"))
+        .otherwise(whole)
+    )
+    place = F.floor(F.pmod(turn, F.lit(8)) / 2)
+    back = F.when(place > 0, F.transform(F.sequence(F.lit(1), F.greatest(place, F.lit(1))), lambda k: name(turn - 2 * k))).otherwise(F.array().cast("array<string>"))
+    cycle = F.when((place == 0) & (F.pmod("conv_id", F.lit(7)) == 3), F.array(name(turn + 4))).otherwise(F.array().cast("array<string>"))
+    lost = F.when((place == 0) & (F.pmod("conv_id", F.lit(11)) == 1), F.array(F.lit("none"))).otherwise(F.array().cast("array<string>"))
+    needs = F.when(F.pmod("conv_id", F.lit(2)) == 0, F.array(name(turn - 2))).otherwise(F.concat(back, cycle, lost))
     calls = own.where("role = 'user'").select(
-        "conv_id", name(F.col("turn")).alias("call_id"), F.col("turn").alias("position"), F.lit("reply").alias("tool"),
-        F.to_json(F.struct("turn", F.col("text").alias("query"), F.length("text").cast("long").alias("length"))).alias("arguments"), F.array(name(F.col("turn") - 2)).alias("needs"),
+        "conv_id", name(turn).alias("call_id"), turn.alias("position"), F.when(F.pmod(size, F.lit(11)) == 0, "search").otherwise("reply").alias("tool"),
+        arguments.alias("arguments"), needs.alias("needs"),
     )
-    results = own.where("role = 'assistant'").select("conv_id", name(F.col("turn") - 1).alias("call_id"), F.col("turn").alias("position"), F.col("text").alias("content"))
+    answered = F.when(F.pmod(size, F.lit(13)) != 0, name(turn - 1))
+    results = own.where("role = 'assistant'").select("conv_id", answered.alias("call_id"), turn.alias("position"), F.col("text").alias("content"))
     return calls, results
 
 
@@ -136,17 +166,40 @@ def op1_tool_call_links(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 ORACLE = """
-WITH RECURSIVE c AS (SELECT conv_id, CAST(turn AS BIGINT) AS turn, text FROM conversations WHERE role = 'user'),
-k AS (SELECT conv_id, turn, count(*) AS times FROM c GROUP BY ALL),
-d AS (SELECT conv_id, turn, 0 AS layer FROM k WHERE NOT EXISTS (SELECT 1 FROM k p WHERE p.conv_id = k.conv_id AND p.turn = k.turn - 2)
-      UNION ALL SELECT k.conv_id, k.turn, d.layer + 1 FROM d JOIN k ON k.conv_id = d.conv_id AND k.turn = d.turn + 2),
-a AS (SELECT conv_id, CAST(turn - 1 AS BIGINT) AS turn, min(CAST(turn AS BIGINT)) AS result_position, arg_min(text, turn) AS content, count(*) AS results
-      FROM conversations WHERE role = 'assistant' GROUP BY ALL),
-j AS (SELECT c.*, k.times, d.layer, CAST(json_object('length', CAST(length(text) AS BIGINT), 'query', text, 'turn', c.turn) AS VARCHAR) AS arguments_json
-      FROM c JOIN k USING (conv_id, turn) JOIN d USING (conv_id, turn))
-SELECT coalesce(j.conv_id, a.conv_id) AS conv_id, 't' || coalesce(j.turn, a.turn) AS call_id, j.turn AS position, a.result_position, CASE WHEN j.turn IS NOT NULL THEN 'reply' END AS tool, j.layer,
-       CASE WHEN j.turn IS NULL THEN 'orphan' WHEN a.turn IS NULL THEN 'unanswered' ELSE 'linked' END AS status, coalesce(j.times, 1) > 1 AS duplicate, coalesce(a.results, 0) AS results,
-       CASE WHEN j.turn IS NOT NULL THEN '' END AS errors, CASE WHEN j.turn IS NOT NULL THEN TRUE END AS valid, arguments_json,
-       '{' || concat_ws(',', '"arguments":' || to_json(arguments_json), '"id":"t' || coalesce(j.turn, a.turn) || '"', CASE WHEN j.turn IS NOT NULL THEN '"name":"reply"' END, '"result":' || to_json(content)) || '}' AS record
-FROM j FULL JOIN a ON j.conv_id = a.conv_id AND j.turn = a.turn
+WITH RECURSIVE o AS (SELECT conv_id, CAST(turn AS BIGINT) AS turn, role, text, CAST(coalesce(length(text), 0) AS BIGINT) AS size FROM conversations),
+b AS (SELECT *, to_json({'turn': turn, 'query': text, 'length': size}) AS whole, CAST(turn % 8 // 2 AS BIGINT) AS place FROM o WHERE role = 'user'),
+c AS (SELECT conv_id, turn, 't' || turn AS call_id, CASE WHEN size % 11 = 0 THEN 'search' ELSE 'reply' END AS tool,
+             CASE size % 7 WHEN 1 THEN CAST(to_json({'turn': turn}) AS VARCHAR) WHEN 2 THEN CAST(to_json({'turn': CAST(turn AS VARCHAR), 'query': text}) AS VARCHAR)
+                           WHEN 3 THEN CAST(to_json({'turn': turn, 'query': text, 'extra': role}) AS VARCHAR) WHEN 4 THEN left(CAST(whole AS VARCHAR), -1)
+                           WHEN 5 THEN '[' || turn || ']' WHEN 6 THEN NULL ELSE CAST(whole AS VARCHAR) END AS arguments,
+             CASE WHEN conv_id % 2 = 0 THEN ['t' || (turn - 2)]
+                  ELSE list_transform(range(1, place + 1), lambda k: 't' || (turn - 2 * k)) || CASE WHEN place = 0 AND conv_id % 7 = 3 THEN ['t' || (turn + 4)] ELSE [] END
+                       || CASE WHEN place = 0 AND conv_id % 11 = 1 THEN ['none'] ELSE [] END END AS needs FROM b),
+k AS (SELECT conv_id, call_id, count(*) AS times FROM c GROUP BY ALL),
+n AS (SELECT DISTINCT conv_id, call_id, unnest(needs) AS need FROM c),
+e AS (SELECT n.* FROM n JOIN k ON k.conv_id = n.conv_id AND k.call_id = n.need),
+u AS (SELECT n.conv_id, n.call_id, count(*) AS unknown_needs FROM n ANTI JOIN k ON k.conv_id = n.conv_id AND k.call_id = n.need GROUP BY ALL),
+r AS (SELECT conv_id, call_id AS x, need AS y FROM e UNION SELECT r.conv_id, r.x, e.need FROM r JOIN e ON e.conv_id = r.conv_id AND e.call_id = r.y),
+bad AS (SELECT DISTINCT r.conv_id, r.x AS call_id FROM r JOIN (SELECT conv_id, x AS y FROM r WHERE x = y) z USING (conv_id, y)),
+p AS (SELECT k.conv_id, k.call_id, 0 AS layer FROM k ANTI JOIN e ON e.conv_id = k.conv_id AND e.call_id = k.call_id
+      UNION SELECT e.conv_id, e.call_id, p.layer + 1 FROM p JOIN e ON e.conv_id = p.conv_id AND e.need = p.call_id ANTI JOIN bad ON bad.conv_id = e.conv_id AND bad.call_id = e.call_id),
+d AS (SELECT conv_id, call_id, max(layer) AS layer FROM p GROUP BY ALL),
+s AS (SELECT conv_id, CASE WHEN size % 13 <> 0 THEN 't' || (turn - 1) END AS call_id, turn, text FROM o WHERE role = 'assistant'),
+a AS (SELECT conv_id, call_id, min(turn) AS result_position, arg_min(text, turn) AS content, count(*) AS results FROM s WHERE call_id IS NOT NULL GROUP BY ALL
+      UNION ALL SELECT conv_id, call_id, turn, text, 1 FROM s WHERE call_id IS NULL),
+v AS (SELECT c.*, CASE WHEN json_valid(arguments) THEN CAST(arguments AS JSON) END AS j FROM c),
+w AS (SELECT v.*, CASE WHEN json_type(j) = 'OBJECT' THEN list_sort(json_keys(j)) ELSE [] END AS keys FROM v),
+f AS (SELECT w.*, CASE WHEN j IS NULL THEN ['json'] WHEN json_type(j) <> 'OBJECT' THEN ['object'] WHEN tool <> 'reply' THEN ['tool']
+                  ELSE list_sort(list_filter([CASE WHEN NOT list_contains(keys, 'query') THEN 'missing:query' WHEN json_type(j, '$.query') <> 'VARCHAR' THEN 'type:query' END,
+                                              CASE WHEN NOT list_contains(keys, 'turn') THEN 'missing:turn' WHEN json_type(j, '$.turn') NOT IN ('UBIGINT', 'BIGINT') THEN 'type:turn' END,
+                                              CASE WHEN list_contains(keys, 'length') AND json_type(j, '$.length') NOT IN ('UBIGINT', 'BIGINT') THEN 'type:length' END], lambda x: x IS NOT NULL)
+                                 || list_transform(list_filter(keys, lambda x: x NOT IN ('query', 'turn', 'length')), lambda x: 'unknown:' || x)) END AS errors,
+             CASE WHEN json_type(j) = 'OBJECT' THEN '{' || array_to_string(list_transform(keys, lambda x: to_json(x) || ':' || json_extract(j, '$.' || x)), ',') || '}' ELSE CAST(j AS VARCHAR) END AS arguments_json FROM w)
+SELECT coalesce(f.conv_id, a.conv_id) AS conv_id, coalesce(f.call_id, a.call_id) AS call_id, f.turn AS position, a.result_position, f.tool, d.layer,
+       CASE WHEN f.call_id IS NOT NULL THEN coalesce(u.unknown_needs, 0) END AS unknown_needs,
+       CASE WHEN f.call_id IS NULL THEN 'orphan' WHEN a.results IS NULL THEN 'unanswered' ELSE 'linked' END AS status, coalesce(k.times, 1) > 1 AS duplicate, coalesce(a.results, 0) AS results,
+       CASE WHEN f.call_id IS NOT NULL THEN array_to_string(f.errors, ',') END AS errors, CASE WHEN f.call_id IS NOT NULL THEN len(f.errors) = 0 END AS valid, f.arguments_json,
+       '{' || concat_ws(',', '"arguments":' || to_json(f.arguments_json), '"id":' || to_json(coalesce(f.call_id, a.call_id)), '"name":' || to_json(f.tool), '"result":' || to_json(a.content)) || '}' AS record
+FROM f LEFT JOIN k ON k.conv_id = f.conv_id AND k.call_id = f.call_id LEFT JOIN d ON d.conv_id = f.conv_id AND d.call_id = f.call_id
+     LEFT JOIN u ON u.conv_id = f.conv_id AND u.call_id = f.call_id FULL JOIN a ON f.conv_id = a.conv_id AND f.call_id = a.call_id
 """
