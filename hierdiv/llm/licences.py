@@ -19,47 +19,10 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import table
+from .licence_texts import compiled
 
-# Sentences of public licences and notices, as folded.
-SENTENCES = (
-    "all rights reserved",
-    "licensed under cc by nc 4 0",
-    "licensed under cc by 4 0",
-    "licensed under cc by sa 4 0",
-    "this work is licensed under the gnu general public license version 3",
-    "this work is licensed under the gnu general public license version 2",
-    "licensed under the apache license version 2 0",
-    "licensed under the apache license version 2 0 the license",
-    "you may not use this file except in compliance with the license",
-    "you may obtain a copy of the license at",
-    "unless required by applicable law or agreed to in writing software distributed under the license is distributed on an as is basis without warranties or conditions of any kind either express or implied",
-    "see the license for the specific language governing permissions and limitations under the license",
-    "released under the mit license",
-    "permission is hereby granted free of charge to any person obtaining a copy of this software and associated documentation files the software to deal in the software without restriction including without limitation the rights to use copy modify merge publish distribute sublicense and or sell copies of the software and to permit persons to whom the software is furnished to do so subject to the following conditions",
-    "the above copyright notice and this permission notice shall be included in all copies or substantial portions of the software",
-    "redistribution and use in source and binary forms with or without modification are permitted provided that the following conditions are met",
-    "permission to use copy modify and or distribute this software for any purpose with or without fee is hereby granted provided that the above copyright notice and this permission notice appear in all copies",
-    "this program is free software you can redistribute it and or modify it under the terms of the gnu general public license as published by the free software foundation either version 3 of the license or at your option any later version",
-    "this program is distributed in the hope that it will be useful but without any warranty without even the implied warranty of merchantability or fitness for a particular purpose",
-    "this is free and unencumbered software released into the public domain",
-)
-# Rules, as licence and the ordered numbers (from 1) of its sentences.
-RULES = (
-    ("apache-2.0-header", (8, 9, 10, 11, 12)),
-    ("mit-text", (14, 15)),
-    ("gpl-3.0-or-later-notice", (18, 19)),
-    ("gpl-3.0", (5,)),
-    ("gpl-2.0", (6,)),
-    ("apache-2.0", (7,)),
-    ("mit", (13,)),
-    ("bsd", (16,)),
-    ("isc", (17,)),
-    ("cc-by-nc-4.0", (2,)),
-    ("cc-by-4.0", (3,)),
-    ("cc-by-sa-4.0", (4,)),
-    ("unlicense", (20,)),
-    ("all-rights-reserved", (1,)),
-)
+#: Sentences, numbered from 1, and rules, longest first, of the table of public texts.
+SENTENCES, RULES = compiled()
 _UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
@@ -77,10 +40,30 @@ _GAP = r"(?=[^a-z0-9])[ :;]*+\n?+[ :;]*+"
 
 
 def _pattern(known) -> str:
-    """A known sentence, the first group, from a break to a break."""
-    longest = "|".join(_GAP.join(s.split(" ")) for s in sorted(known, key=len, reverse=True))
+    """A known sentence, the first group, from a break to a break; a tree of words, so that sentences with one beginning are tried at once."""
+    tree: dict = {}
+    for s in known:
+        at = tree
+        for word in s.split(" "):
+            at = at.setdefault(word, {})
+        at[""] = {}
+
+    def branch(at: dict) -> str:
+        ways = []
+        for word, below in at.items():
+            if word:
+                ahead = [word]
+                while len(below) == 1 and "" not in below:
+                    ((word, below),) = below.items()
+                    ahead.append(word)
+                way, more = _GAP.join(ahead), {w: b for w, b in below.items() if w}
+                if more:
+                    way += f"(?:{_GAP}{branch(more)})" + ("?" if "" in below else "")
+                ways.append(way)
+        return f"(?:{'|'.join(ways)})"
+
     begin = rf"(?:[\n{_END}][ :;]*+|\G[ ]*+[:;{_URL}][ :;{_URL}]*+)"
-    return rf"{begin}({longest})(?=[ ]*+[\n:;{_END}{_URL}])"
+    return rf"{begin}({branch(tree)})(?=[ ]*+[\n:;{_END}{_URL}])"
 
 
 def known_sentences(text: Column, known=SENTENCES) -> Column:
@@ -93,8 +76,8 @@ def known_sentences(text: Column, known=SENTENCES) -> Column:
 
 def recognise(docs: DataFrame, known=SENTENCES, rules=RULES) -> DataFrame:
     """doc_id, n_sentences, sentence_ids (known ones, comma-joined, in text order), licences (comma-joined)."""
-    numbers = F.array(*map(F.lit, known))
-    ids = F.transform(F.col("_known"), lambda s: F.array_position(numbers, s))
+    numbers = F.create_map(*(F.lit(x) for pair in zip(known, range(1, len(known) + 1), strict=True) for x in pair))
+    ids = F.transform(F.col("_known"), lambda s: F.element_at(numbers, s))
     sequence = F.concat(F.lit(","), F.array_join(ids.cast("array<string>"), ","), F.lit(","))
     found = [F.when(F.contains(F.col("_sequence"), F.lit("," + ",".join(map(str, rule)) + ",")), F.lit(name)) for name, rule in rules]
     return (
