@@ -7,7 +7,8 @@ Spark writes to, so executors need no folder of their own; ``read_archives`` als
 
 Edge cases: a null payload is written as an empty one; a null id as ``null``; repeated rows of one page
 are each written; an empty table gives no archive and no record. A damaged member raises ``ValueError``
-unless ``strict`` is off, when the record is returned with ``digest_ok`` false and reading goes on with the next row.
+unless ``strict`` is off, when the record is returned with ``digest_ok`` false and null fields, and reading goes on with the next gzip member
+that begins a record. Other columns than page_id, url and html are not read.
 """
 
 from __future__ import annotations
@@ -27,6 +28,7 @@ SEGMENT_BYTES = 4 << 20
 #: Payloads smaller than this are never stored as revisits.
 MIN_REVISIT_BYTES = 100
 _READ = 64 << 10
+_MAGIC = b"\x1f\x8b\x08"
 _PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
 
 
@@ -117,15 +119,28 @@ class SequentialReader:
             self.at += len(step) - len(inflater.unused_data)
         return b"".join(out)
 
+    def _resume(self, begin: int) -> None:
+        """Goes to the next place after ``begin`` where a member begins whose text is a record."""
+        whole, at = bytes(self.data), begin
+        while (at := whole.find(_MAGIC, at + 1)) >= 0:
+            try:
+                if zlib.decompressobj(31).decompress(whole[at : at + _READ], 5) == b"WARC/":
+                    self.at = at
+                    return
+            except zlib.error:
+                continue
+        self.at = len(whole)
+
     def __iter__(self) -> Iterator[dict]:
         while self.at < len(self.data):
+            begin = self.at
             try:
                 yield parse_record(self._member())
             except (ValueError, KeyError, zlib.error) as error:
                 if self.strict:
                     raise ValueError(f"damaged record before byte {self.at}: {error}") from error
                 yield {"page_id": None, "payload_bytes": None, "payload_digest": None, "record_type": None, "refers_to": None, "url": None, "digest_ok": False}
-                return
+                self._resume(begin)
 
 
 def _headers(raw: bytes) -> dict[str, str]:
