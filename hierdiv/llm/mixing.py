@@ -10,7 +10,8 @@ meets in one task.
 
 Edge cases: a null or empty text has size 0 and takes no words; a null source is a source of its own and
 comes last; repeated rows of one id are each a document (they tie, and the tie is broken by a row number
-that only decides which of equal rows goes first); an empty table gives an empty mix; if all sizes are 0, all targets are.
+that only decides which of equal rows goes first); an empty table gives an empty mix; if all sizes are 0, all targets are;
+other columns than doc_id, source and text are not read.
 """
 
 from __future__ import annotations
@@ -24,8 +25,8 @@ from .common import stored, table
 WEIGHTS = (5, 2, 1)
 #: No source is asked for more than this many times its size, and no document is used more often.
 MAX_PASSES = 3
-#: Slices of each source's shuffled order and of the order of finish times.
-SLICES = 1024
+#: Slices of each source's shuffled order and of the order of finish times, at least; more where a slice would have more rows than this.
+SLICES, SLICE_ROWS = 1024, 1 << 16
 
 
 def word_count(text: Column) -> Column:
@@ -71,18 +72,19 @@ def _running(df: DataFrame, keys: list[str], slice_col: str, order: list[Column]
     return both.withColumn(name, F.col("_ahead") + F.sum(amount).over(within)).drop("_ahead")
 
 
-def finish_slice(finish: Column) -> Column:
+def finish_slice(finish: Column, slices: int = SLICES) -> Column:
     """Slices of equal width up to finish time 2, where the cut lies, and of equal ratio beyond: a source whose
     target is far below its size spreads there too."""
-    return F.when(finish < 2, finish * SLICES).otherwise(SLICES * (1 + F.log2(finish))).cast("int")
+    return F.when(finish < 2, finish * slices).otherwise(slices * (1 + F.log2(finish))).cast("int")
 
 
 def fair_queue(docs: DataFrame, weights=WEIGHTS, passes: int = MAX_PASSES, seed: str = "mix") -> DataFrame:
     """One row per document: doc_id, source, size, source_size, target, copies and taken words."""
     sizes = stored(docs.select("doc_id", "source", word_count(F.col("text")).alias("size")), "mix-sizes")
+    slices = max(SLICES, sizes.count() // SLICE_ROWS)
     targets = source_targets(sizes, weights, passes)
     shuffled = F.md5(F.concat_ws("|", F.coalesce(F.col("doc_id").cast("string"), F.lit("-")), F.lit(seed)))
-    slot = (F.conv(F.substring("_key", 1, 6), 16, 10).cast("long") * SLICES / (1 << 24)).cast("int")
+    slot = (F.conv(F.substring("_key", 1, 12), 16, 10).cast("long") * F.lit(float(slices)) / (1 << 48)).cast("int")
     own = sizes.withColumn("_key", shuffled).withColumn("_slice", slot)
     own = _running(own, ["source"], "_slice", [F.col("_key"), F.col("doc_id")], "size", "_queued")
     t = targets.withColumnRenamed("source", "_source")
@@ -93,7 +95,7 @@ def fair_queue(docs: DataFrame, weights=WEIGHTS, passes: int = MAX_PASSES, seed:
         own.where("size > 0 AND target > 0")
         .select("doc_id", "source", "_key", "size", "target", "source_size", "_queued", lap)
         .withColumn("_finish", (F.col("_queued") + F.col("_lap") * F.col("source_size")) / F.col("target"))
-        .withColumn("_slice", finish_slice(F.col("_finish")))
+        .withColumn("_slice", finish_slice(F.col("_finish"), slices))
         .select("doc_id", "source", "_key", "size", "_lap", "_finish", "_slice")
     )
     order = [F.col("_finish"), F.col("source").asc_nulls_last(), F.col("_key"), F.col("doc_id"), F.col("_lap")]
