@@ -7,7 +7,8 @@ never the samples.
 
 Edge cases: a null text is an empty one; an empty payload is 64 zero bytes; equal texts share a digest and
 so every value; a reference whose digest isn't in the store keeps its position with null facts; broken HTML
-gives what could be parsed; a media reference is never dropped. Texts are stored whole, whatever their length.
+gives what could be parsed; a media reference is never dropped. Texts are stored whole, whatever their length. Rows that share an id keep
+their own values; other columns than the named ones are not read.
 """
 
 from __future__ import annotations
@@ -138,47 +139,54 @@ def parse_sequence(page: str | None) -> list[dict]:
     return parser.pieces()
 
 
-_SEQUENCE = pa.schema([("doc_id", pa.int64()), ("position", pa.int32()), ("kind", pa.string()), ("text", pa.string()), ("digest", pa.string()), ("caption", pa.string())])
+_PIECES = pa.schema([("kind", pa.string()), ("text", pa.string()), ("digest", pa.string()), ("caption", pa.string())])
+_PIECE_COLUMNS = "position int, kind string, text string, digest string, caption string"
 
 
-def _parse(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
-        rows = [
-            {"doc_id": key.as_py(), "position": i, **piece}
-            for key, page in zip(batch.column(0), batch.column(1), strict=True)
-            for i, piece in enumerate(parse_sequence(page.as_py()))
-        ]
-        yield pa.RecordBatch.from_pylist(rows, _SEQUENCE)
+def _parser(page: str, kept: list[str]):
+    def parse(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            sequences = [parse_sequence(p.as_py()) for p in batch.column(page)]
+            row = pa.array([i for i, s in enumerate(sequences) for _ in s], pa.int64())
+            position = pa.array([i for s in sequences for i in range(len(s))], pa.int32())
+            pieces = pa.RecordBatch.from_pylist([p for s in sequences for p in s], _PIECES)
+            yield pa.RecordBatch.from_arrays([*(batch.column(c).take(row) for c in kept), position, *pieces.columns], [*kept, "position", *_PIECES.names])
+
+    return parse
 
 
-def interleaved(pages: DataFrame, key: str = "doc_id", column: str = "html") -> DataFrame:
-    """One row per piece of each page: doc_id, position, kind, text, digest, caption."""
-    return pages.select(F.col(key).cast("long"), column).mapInArrow(_parse, "doc_id long, position int, kind string, text string, digest string, caption string")
+def interleaved(pages: DataFrame, key: str = "doc_id", column: str = "html", carry: tuple[str, ...] = ()) -> DataFrame:
+    """One row per piece of each page: doc_id, the columns to carry, position, kind, text, digest, caption."""
+    own = pages.select(F.col(key).cast("long").alias("doc_id"), *carry, column)
+    carried = "".join(f"`{c}` {own.schema[c].dataType.simpleString()}, " for c in ("doc_id", *carry))
+    return own.mapInArrow(_parser(column, ["doc_id", *carry]), carried + _PIECE_COLUMNS)
 
 
 def _store(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     written: set[bytes] = set()
     for batch in batches:
         for at in range(0, batch.num_rows, 256):
-            pages, digests, media = [], [], []
+            pages, sizes, digests, media = [], [], [], []
             part = batch.slice(at, 256)
             for text in part.column("text"):
                 payload = padded(text.as_py())
                 digest = hashlib.sha256(payload).hexdigest()
                 size = len((text.as_py() or "").encode("utf-8", "surrogatepass"))
                 pages.append(f'<article><p>Stored text</p><figure><img src="{_SCHEME}{digest}" alt=""><figcaption>{size} bytes</figcaption></figure></article>')
+                sizes.append(size)
                 digests.append(digest)
                 key = bytes.fromhex(digest)
                 media.append(None if key in written else encode_png(payload))
                 written.add(key)
             yield pa.RecordBatch.from_arrays(
-                [part.column("doc_id").cast(pa.int64()), pa.array(pages), pa.array(digests), pa.array(media, pa.binary())], ["doc_id", "html", "digest", "media"]
+                [part.column("doc_id").cast(pa.int64()), pa.array(sizes, pa.int64()), pa.array(pages), pa.array(digests), pa.array(media, pa.binary())],
+                ["doc_id", "n_bytes", "html", "digest", "media"],
             )
 
 
 def store_media(docs: DataFrame, name: str = "media") -> DataFrame:
-    """Writes (doc_id, html, digest, media) and reads it back. A digest's bytes are written once per task."""
-    return stored(docs.select("doc_id", "text").mapInArrow(_store, "doc_id long, html string, digest string, media binary"), name)
+    """Writes (doc_id, n_bytes, html, digest, media) and reads it back. A digest's bytes are written once per task."""
+    return stored(docs.select("doc_id", "text").mapInArrow(_store, "doc_id long, n_bytes long, html string, digest string, media binary"), name)
 
 
 _FACTS = "digest string, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
@@ -210,8 +218,5 @@ def resolve(sequences: DataFrame, facts: DataFrame) -> DataFrame:
 
 def op6_interleaved_media(spark: SparkSession, sf_dir: str) -> DataFrame:
     store = store_media(table(spark, sf_dir, "documents"))
-    media = resolve(interleaved(store.select("doc_id", "html")), media_facts(store))
-    return media.select(
-        "doc_id", F.regexp_extract("caption", r"^(\d+) bytes$", 1).cast("long").alias("n_bytes"),
-        "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature", "position",
-    )
+    media = resolve(interleaved(store, carry=("n_bytes",)), media_facts(store))
+    return media.select("doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature", "position", "caption")
