@@ -2,8 +2,9 @@
 
 A base64 or hex candidate is reported only if it decodes to a key: a PEM block (with header lines and escaped line ends too)
 or bare text (in either alphabet, wrapped or glued to other text) whose bytes are DER with lengths that nest exactly, a PEM block with
-the OpenSSH container, or a signed token whose first part is a JSON header naming an
-algorithm. Base spans stay as they are; confirmed ones are added as kinds ``pem``, ``der`` and ``jwt``.
+the OpenSSH container (or that container without the marks), a public key line whose nested lengths fill it and whose first field is
+the algorithm that the line names, or a signed token whose first part is a JSON header naming an
+algorithm. Base spans stay as they are; confirmed ones are added as kinds ``pem``, ``der``, ``jwt`` and ``sshpub``. Public keys are reported, not redacted.
 
 Edge cases: null and empty texts have no spans; rows are independent, so repeated rows give repeated
 results; whole texts are scanned, of any length; other columns are not read.
@@ -23,7 +24,8 @@ from pyspark.sql import DataFrame, SparkSession
 
 from .common import table
 
-KINDS = ("assign", "access", "hex", "pem", "der", "jwt")
+KINDS = ("assign", "access", "hex", "pem", "der", "jwt", "sshpub")
+_PUBLIC = 6
 # The base patterns.
 ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.IGNORECASE | re.ASCII)
 ACCESS = re.compile(r"AKIA[A-Z0-9]+")
@@ -38,7 +40,11 @@ _URL_SAFE = str.maketrans("-_", "+/")
 #: Characters of base64 of the shortest bare key, and of a line that may be followed by another.
 _LEAST, _LINE = 40, 16
 HEX_DER = re.compile(r"30[0-9a-fA-F]{38,}")
-TOKEN = re.compile(r"eyJ[A-Za-z0-9_-]+\.[A-Za-z0-9_-]+\.[A-Za-z0-9_-]*")
+# Parts joined by dots; each run is looked at once.
+DOTTED = re.compile(r"(?<![A-Za-z0-9_.-])[A-Za-z0-9_-]++(?:\.[A-Za-z0-9_-]*+)+")
+SSH_LINE = re.compile(r"(?<![a-z0-9-])((?:sk-)?(?:ssh-(?:rsa|dss|ed25519)|ecdsa-sha2-nistp\d{3})(?:@openssh\.com)?) +(AAAA[A-Za-z0-9+/]++={0,2})")
+# The base64 of the OpenSSH container's magic, up to its last whole character.
+SSH_MAGIC = "b3BlbnNzaC1rZXktdjEA"
 _CONSTRUCTED, _MAX_DEPTH = 0x20, 24
 _DER_TAGS = {1, 2, 3, 4, 5, 6, 10, 12, 16, 17, 19, 22, 23}
 
@@ -141,6 +147,57 @@ def openssh_exact(data: bytes) -> bool:
     return at == len(data)
 
 
+def bare_openssh(text: str, start: int) -> int | None:
+    """The end of the base64 of an OpenSSH container that begins at ``start``, wrapped over lines or not."""
+    parts, at = [], start
+    while (run := _RUN.match(text, at)) is not None:
+        parts.append(run[0])
+        at = run.end()
+        wrap = _WRAP.match(text, at)
+        if wrap is None or len(run[0]) < _LINE:
+            break
+        at = wrap.end() if _RUN.match(text, wrap.end()) else at
+        if at == run.end():
+            break
+    data = _decoded("".join(parts).translate(_URL_SAFE))
+    if data is None or not openssh_exact(data):
+        return None
+    for _ in range(2):
+        at += text[at : at + 1] == "="
+    return at
+
+
+def public_key(name: str, body: str) -> bool:
+    """Whether the body is length-prefixed fields that fill it exactly, the first of them the name."""
+    data = _decoded(body.rstrip("="))
+    if data is None:
+        return False
+    at, fields = 0, []
+    while at + 4 <= len(data):
+        size = int.from_bytes(data[at : at + 4], "big")
+        fields.append(data[at + 4 : at + 4 + size])
+        at += 4 + size
+    return at == len(data) and len(fields) > 1 and fields[0] == name.encode()
+
+
+def tokens(text: str) -> list[tuple[int, int]]:
+    """Signed tokens: three parts of a dotted run, the first with a header at its first or last possible place."""
+    out = []
+    for m in DOTTED.finditer(text):
+        parts, at, i = m[0].split("."), m.start(), 0
+        begins = [at]
+        for part in parts[:-1]:
+            begins.append(begins[-1] + len(part) + 1)
+        while i + 2 < len(parts):
+            for head in sorted({parts[i].find("eyJ"), parts[i].rfind("eyJ")}):
+                if head >= 0 and parts[i + 1] and token_header(parts[i][head:]):
+                    out.append((begins[i] + head, begins[i + 2] + len(parts[i + 2])))
+                    i += 2
+                    break
+            i += 1
+    return out
+
+
 def pem_body(body: str) -> bool:
     """Whether what stands between the marks is a key: lines of base64 (ends may be escaped) of DER or of the OpenSSH
     container, after header lines if any; an encrypted one, by its headers, is whole blocks of a cipher."""
@@ -182,7 +239,18 @@ def confirmed_spans(text: str) -> list[tuple[int, int, int]]:
                 found.append((m.start(), 3, m.end()))
                 taken.append((m.start(), m.end()))
     if "eyJ" in text:
-        found += [(m.start(), 5, m.end()) for m in TOKEN.finditer(text) if token_header(m[0])]
+        found += [(a, 5, b) for a, b in tokens(text)]
+    if " AAAA" in text:
+        found += [(m.start(), _PUBLIC, m.end()) for m in SSH_LINE.finditer(text) if public_key(m[1], m[2])]
+    at = 0
+    while (at := text.find(SSH_MAGIC, at)) >= 0:
+        stop = _RUN.match(text, at).end()
+        for begin in sorted({at, text.rfind(SSH_MAGIC, at, stop)}):  # the first and the last of a run, however many it holds
+            if not any(a <= begin < b for a, b in taken) and (end := bare_openssh(text, begin)) is not None:
+                found.append((begin, 4, end))
+                taken.append((begin, end))
+                stop = max(stop, end)
+        at = stop
     at = 0
     while (m := DER_START.search(text, at)) is not None:
         at, end = m.end(), None
@@ -210,7 +278,7 @@ def redact(text: str | None) -> str | None:
     if not text:
         return text
     out, at = [], 0
-    for a, k, b in sorted(base_spans(text) + confirmed_spans(text)):
+    for a, k, b in sorted(base_spans(text) + [x for x in confirmed_spans(text) if x[1] != _PUBLIC]):
         if a >= at:
             out += [text[at:a], f"[{KINDS[k]}]"]
         at = max(at, b)
