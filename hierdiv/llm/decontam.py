@@ -1,6 +1,6 @@
 """Benchmark decontamination: q-gram filter in diagonal bands, then banded alignment.
 
-A text and a benchmark item are compared as characters without case, with one space for any run of others
+A text and a benchmark item are compared as characters without case, of any script, with one space for any run of others
 than letters and digits. Where an item of length m occurs with at most k = m // 16 edits, at least
 m + 1 - q (k + 1) of its q-grams occur on diagonals that are at most 2k apart; bands of twice
 that width that overlap by half hold all of them. Bands with so many shared q-grams are verified by an alignment
@@ -9,15 +9,18 @@ confined to their diagonals.
 The items go to the tasks in blocks of bounded size, one pass over the documents for each block;
 documents are scanned where they lie and never shuffled.
 
-Edge cases: null and empty texts have no hit; items that are null or shorter than a q-gram are not
+Items shorter than a q-gram are found where they stand unchanged as whole words, by hashes of runs of their length.
+
+Edge cases: null and empty texts have no hit; items that are null or without a letter or digit are not
 searched; an item with few q-grams gets a smaller edit budget, down to 0, so that the count stays at least 1; repeated
-rows and items each report their own hits; whole texts are scanned, of any length.
+rows and items each report their own hits; whole texts are scanned, of any length; other columns than the ids and texts are not read.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import cache
 
 import numpy as np
 import pyarrow as pa
@@ -33,26 +36,27 @@ CHARS_PER_EDIT = 16
 #: Bytes of items told to the tasks at once.
 BLOCK_BYTES = 8 << 20
 _FILTER_BITS = 22
-_SMALL = 0x250
 
 
-def _fold_table() -> np.ndarray:
-    out = np.zeros(_SMALL, np.uint32)
-    for c in range(_SMALL):
-        low = chr(c).lower()
-        out[c] = ord(low) if len(low) == 1 and low.isalnum() else c if chr(c).isalnum() else 32
+@cache
+def fold_table() -> np.ndarray:
+    """What each code point is compared as: itself without case if it is a letter or digit, else a space."""
+    out = np.full(0x110000, 32, np.uint32)
+    for c in range(0x110000):
+        letter = chr(c)
+        if letter.isalnum():
+            folded = letter.casefold()
+            if len(folded) != 1:
+                folded = letter.lower()
+            out[c] = ord(folded) if len(folded) == 1 and folded.isalnum() else c
     return out
 
 
-_FOLD = _fold_table()
-
-
 def normal_chars(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Folded characters of all rows, the place of each among its row's characters, and where rows begin."""
     chars = np.frombuffer(data.tobytes().decode("utf-8").encode("utf-32-le"), np.uint32)
     first = np.concatenate([[0], np.cumsum((data & 0xC0) != 0x80)])[offsets]
-    small = chars < _SMALL
-    out = np.where(small, _FOLD[np.where(small, chars, 0)], chars)
+    out = fold_table()[chars]
     space = out == 32
     keep = ~space
     keep[1:] |= ~space[:-1]
@@ -83,10 +87,17 @@ class ItemIndex:
     item: np.ndarray
     place: np.ndarray
     filter: np.ndarray
+    #: Length -> sorted hashes of the short items of that length, and their ids and characters in that order.
+    short: dict[int, tuple[np.ndarray, list]]
 
     @classmethod
     def of(cls, rows: list[tuple]) -> ItemIndex:
-        kept = [(i, chars) for i, text in rows if text is not None and len(chars := normal_text(text)) >= Q]
+        folded = [(i, normal_text(text)) for i, text in rows if text is not None]
+        kept = [(i, chars) for i, chars in folded if len(chars) >= Q]
+        short = {}
+        for m in sorted({len(chars) for _, chars in folded if 0 < len(chars) < Q}):
+            own = sorted(((int(runs_hash(chars.astype(np.uint64), m)[0]), k, i, chars) for k, (i, chars) in enumerate(folded) if len(chars) == m), key=lambda x: x[:2])
+            short[m] = (np.array([x[0] for x in own], np.uint64), [x[2:] for x in own])
         sizes = np.array([len(c) for _, c in kept], np.int64)
         budget = np.minimum(sizes // CHARS_PER_EDIT, sizes // Q - 1)
         grams = [runs_hash(c.astype(np.uint64), Q) for _, c in kept]
@@ -97,7 +108,7 @@ class ItemIndex:
         unique, begin = np.unique(whole[order], return_index=True)
         flags = np.zeros(1 << _FILTER_BITS, bool)
         flags[(unique >> np.uint64(64 - _FILTER_BITS)).astype(np.int64)] = True
-        return cls([i for i, _ in kept], [c for _, c in kept], budget, sizes + 1 - Q * (budget + 1), unique, np.append(begin, len(order)), item[order], place[order], flags)
+        return cls([i for i, _ in kept], [c for _, c in kept], budget, sizes + 1 - Q * (budget + 1), unique, np.append(begin, len(order)), item[order], place[order], flags, short)
 
     def regions(self, chars: np.ndarray, first: np.ndarray) -> Iterator[tuple[int, int, int]]:
         """(row, item, first diagonal of the band) wherever a band shares enough q-grams. Diagonals count from the piece's first character."""
@@ -141,7 +152,23 @@ class ItemIndex:
                 edits, a, b = found
                 value = (edits, int(place[left + a]) if a < right - left else 0, int(place[left + b - 1]) + 1 if b else 0)
                 best[row, i] = min(best.get((row, i), value), value)
-        return [(row, self.ids[i], *value) for (row, i), value in sorted(best.items())]
+        return [(row, self.ids[i], *value) for (row, i), value in sorted(best.items())] + self.short_hits(chars, place, first)
+
+    def short_hits(self, chars: np.ndarray, place: np.ndarray, first: np.ndarray) -> list[tuple]:
+        """The same of the short items: the first place of each in a row."""
+        found: dict[tuple, tuple] = {}
+        for m, (hashes, items) in self.short.items():
+            grams = runs_hash(chars.astype(np.uint64), m)
+            left = np.searchsorted(hashes, grams, side="left")
+            for at in np.flatnonzero(hashes[np.minimum(left, len(hashes) - 1)] == grams).tolist():
+                row = int(np.searchsorted(first, at, side="right")) - 1
+                a, b = int(first[row]), int(first[row + 1])
+                if at + m > b or at > a and chars[at - 1] != 32 or at + m < b and chars[at + m] != 32:
+                    continue
+                for k in range(int(left[at]), int(np.searchsorted(hashes, grams[at], side="right"))):
+                    if np.array_equal(items[k][1], chars[at : at + m]):
+                        found.setdefault((row, m, k), (row, items[k][0], 0, int(place[at]), int(place[at + m - 1]) + 1))
+        return [found[key] for key in sorted(found)]
 
 
 def align(item: np.ndarray, region: np.ndarray, budget: int) -> tuple[int, int, int] | None:
