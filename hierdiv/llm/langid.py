@@ -11,7 +11,8 @@ The sample: at most ``PER_LANGUAGE`` training texts of each language, those of l
 bytes before shorter and longer ones; of longer ones the beginning. Every language with training texts is learned, unless
 ``train`` is told how many, by number of rows. Whole texts are scored, of any length.
 
-Edge cases: a null text or one without a letter is ``und`` with score 0; ties go to the first language
+Edge cases: a row without id is held out, so never learned from; rows that share an id count as rows; other columns than doc_id, text and lang are
+not read; a null text or one without a letter is ``und`` with score 0; ties go to the first language
 by name; ``train`` raises an error if there are letters but nothing to learn from; rows are independent, so repeated rows agree.
 """
 
@@ -31,15 +32,13 @@ from .kernels import mix
 ORDER = 4
 PER_LANGUAGE = 300
 SAMPLE_BYTES = (200, 20_000)
-#: Languages that ``train`` learns at most if not told otherwise; the queries learn all.
-MAX_LANGUAGES = 64
 #: Bytes of evidence after which the score stops growing with the text's length.
 SCORE_BYTES = 48
 FOLDS = 5
 
 
 def held_out(doc_id) -> bool:
-    return zlib.crc32(str(doc_id).encode()) % FOLDS == 0
+    return doc_id is None or zlib.crc32(str(doc_id).encode()) % FOLDS == 0
 
 
 def normal(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -197,7 +196,7 @@ def has_letter(column: pa.Array) -> np.ndarray:
     return out
 
 
-def train(docs: DataFrame, per_language: int = PER_LANGUAGE, order: int = ORDER, languages: int | None = MAX_LANGUAGES) -> FrozenTrees:
+def train(docs: DataFrame, per_language: int = PER_LANGUAGE, order: int = ORDER, languages: int | None = None) -> FrozenTrees:
     """Trees from the training fold of (doc_id, text, lang). Ranks are taken on ids; only the chosen rows'
     texts are fetched, at most ``per_language`` for each of ``languages`` languages (None: all), to the driver."""
     fold = F.crc32(F.col("doc_id").cast("string").cast("binary")) % FOLDS
@@ -207,16 +206,16 @@ def train(docs: DataFrame, per_language: int = PER_LANGUAGE, order: int = ORDER,
     if languages is not None:
         common = learned.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(languages).select("lang")
         rows = rows.join(F.broadcast(common), "lang", "left_semi")
-    rows = rows.withColumn("_hash", F.xxhash64("doc_id"))
+    rows = rows.select("doc_id", "lang", "text", "_other", F.xxhash64("doc_id").alias("_hash"), F.xxhash64("text", "lang").alias("_row"))
     # The least of each share of a language first, then the least of those: no language meets in one task.
-    share = F.pmod(F.xxhash64("doc_id", F.lit(1)), F.lit(256))
-    ids = rows.select("lang", "doc_id", "_hash", "_other").withColumn("_share", share)
+    share = F.pmod(F.xxhash64("doc_id", "_row"), F.lit(256))
+    ids = rows.select("lang", "doc_id", "_hash", "_row", "_other").withColumn("_share", share)
     for keys in (["lang", "_share"], ["lang"]):
-        rank = F.row_number().over(Window.partitionBy(*keys).orderBy("_other", "_hash", "doc_id"))
+        rank = F.row_number().over(Window.partitionBy(*keys).orderBy("_other", "_hash", "doc_id", "_row"))
         ids = ids.withColumn("_rank", rank).where(F.col("_rank") <= per_language).drop("_rank")
-    ids = ids.select("doc_id")
+    ids = ids.select("doc_id", "_row")
     texts: dict[str, list[str]] = {}
-    chosen = rows.join(F.broadcast(ids.distinct()), "doc_id", "left_semi").select("doc_id", "lang", F.left("text", F.lit(SAMPLE_BYTES[1])).alias("text")).distinct()
+    chosen = rows.join(F.broadcast(ids.distinct()), ["doc_id", "_row"], "left_semi").select("doc_id", "lang", F.left("text", F.lit(SAMPLE_BYTES[1])).alias("text")).distinct()
     for row in sorted(chosen.collect(), key=lambda r: (r["lang"], r["doc_id"])):
         texts.setdefault(row["lang"], []).append(row["text"].encode()[: SAMPLE_BYTES[1]].decode(errors="ignore"))
     if not texts and not docs.where(F.col("text").rlike(r"\p{L}")).isEmpty():
