@@ -4,14 +4,16 @@ Consecutive windows that share a minimiser (the least hash among the runs of thr
 travel as one packed string, the words of all of them once, to the minimiser's bucket. A task packs the
 strings of a bucket together, keeping of equal ones only the first and knowing the others repeated. In the
 bucket windows are sorted, and all but the first occurrence are marked; marks go back to their documents, where
-the words they cover are removed.
+the words they cover are removed. A bucket with many windows is sorted in parts: what a part marks stays marked, as an earlier
+occurrence was seen, and only its unmarked windows go on to the next, so memory follows a bucket's different windows, not their repeats.
 
 Which windows meet depends on the minimiser alone, and equal windows have equal minimisers, so counts
 are exact. Windows are told apart by 128 bits of hash of their words, strings by 128 bits of digest of their bytes.
 
 Edge cases: null texts have no words; fewer words than a window are never removed; rows with a null id are
 neither judged nor judge others; rows that share an id are one document whose windows do not repeat each other at
-equal starts, and each of them loses what any of them has marked; copies lose all words but those of the first; an empty table gives no row.
+equal starts, and each of them loses what any of them has marked; copies lose all words but those of the first; an empty table gives no row;
+other columns than doc_id and text are not read.
 """
 
 from __future__ import annotations
@@ -31,6 +33,8 @@ from .kernels import mix, runs_hash, windows_of_rows, word_bounds, word_hashes
 WINDOW = 20
 #: Words of a minimiser. Runs of three are seldom frequent but in repeated passages, whose strings are packed once a task.
 MINIMISER = 3
+#: Windows of a bucket that are held before what repeats among them is marked and let go.
+PART_WINDOWS = 4 << 20
 
 
 def sliding_least(ranks: np.ndarray, width: int) -> np.ndarray:
@@ -165,30 +169,35 @@ def repeated_windows(ids, starts, one, two) -> np.ndarray:
     return out
 
 
-def _marker(width: int):
+def _marker(width: int, part: int = PART_WINDOWS):
     def mark(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: dict[int, list] = {}
-        last = None
-
-        def close(bucket):
-            ids, starts, one, two, done = (np.concatenate(c) for c in zip(*held.pop(bucket), strict=True))
+        limit = part
+        held: list = []
+        size, last = 0, None
+
+        def judge():
+            """Marks of what is held, joined where they are neighbours; unmarked windows stay held."""
+            nonlocal held, size
+            ids, starts, one, two, done = (np.concatenate(c) for c in zip(*held, strict=True))
             again = done.astype(bool)
             judged = np.flatnonzero(~again)
             again[judged] = repeated_windows(ids[judged], starts[judged], one[judged], two[judged])
+            rest = np.flatnonzero(~again)
+            held, size = [(ids[rest], starts[rest], one[rest], two[rest], done[rest])], len(rest)
             at = np.flatnonzero(again)
             at = at[np.lexsort((starts[at], ids[at]))]
             i, s, e = ids[at], starts[at], starts[at] + done[at].clip(1) - 1
-            if len(at):  # neighbours are joined
-                new = np.concatenate([[True], (i[1:] != i[:-1]) | (s[1:] > e[:-1] + 1)])
-                begin = np.flatnonzero(new)
-                end = np.concatenate([begin[1:], [len(at)]]) - 1
-                return pa.RecordBatch.from_arrays([pa.array(i[begin]), pa.array(s[begin]), pa.array(np.maximum.reduceat(e, begin) + width)], ["doc_id", "from_word", "to_word"])
-            return None
+            if not len(at):
+                return
+            new = np.concatenate([[True], (i[1:] != i[:-1]) | (s[1:] > e[:-1] + 1)])
+            begin = np.flatnonzero(new)
+            yield pa.RecordBatch.from_arrays([pa.array(i[begin]), pa.array(s[begin]), pa.array(np.maximum.reduceat(e, begin) + width)], ["doc_id", "from_word", "to_word"])
 
         for batch in batches:
             for bucket, data in zip(batch.column("bucket").to_pylist(), batch.column("data"), strict=True):
-                if last is not None and bucket != last and (out := close(last)) is not None:
-                    yield out
+                if last is not None and bucket != last:
+                    yield from judge()
+                    held, size, limit = [], 0, part
                 last = bucket
                 ids, starts, counts, known, text = _unpack(data.as_buffer().to_pybytes())
                 known = known.astype(bool)
@@ -202,12 +211,16 @@ def _marker(width: int):
                 within = np.arange(len(at)) - np.repeat(np.concatenate([[0], np.cumsum(per)[:-1]]) if len(per) else per, per)
                 one, two = runs_hash(hashes, width, 1)[at], runs_hash(hashes, width, 2)[at]
                 none = np.zeros(int(known.sum()), np.uint64)
-                held.setdefault(bucket, []).append((
+                held.append((
                     np.concatenate([ids[row], ids[known]]), np.concatenate([starts[row] + within, starts[known]]),
                     np.concatenate([one, none]), np.concatenate([two, none]), np.concatenate([np.zeros(len(at), np.int64), counts[known].astype(np.int64)]),
                 ))
-        if last is not None and (out := close(last)) is not None:
-            yield out
+                size += len(at) + len(none)
+                if size > limit:
+                    yield from judge()
+                    limit = max(limit, 2 * size)
+        if held:
+            yield from judge()
 
     return mark
 
