@@ -74,6 +74,38 @@ def test_similarity_join_edge_tables(spark):
     df = spark.createDataFrame([(None, "a b c d e f"), (3, "a b c d e f"), (3, "a b c d e f"), (5, "A b c d e f")], "doc_id long, text string")
     got = sorted((r["doc_id"] or -1, r["component_id"] or -1) for r in jaccard.near_duplicates(df).collect())
     assert got == [(-1, -1), (3, 3), (3, 3), (5, 3)]
+    shared = spark.createDataFrame([(3, "a b c d e f"), (5, "a b c d e f"), (5, "q r s t u v")], "doc_id long, text string")
+    assert sorted((r["doc_id"], r["component_id"]) for r in jaccard.near_duplicates(shared).collect()) == [(3, 3), (5, 3), (5, 3)]  # a row each; an id is one node
+
+
+def test_one_of_each_row(spark):
+    """Unique texts stay, also under an id whose other text goes; of equal rows one stays; working names may be columns."""
+    a, b, c = "a b c d e f g", "q r s t u v w", "k l m n o p"
+    rows = [(3, a, 1), (5, a, 2), (5, b, 3), (5, b, 3), (7, c, 9), (7, c, 8), (7, c.upper(), 1), (8, "", 0), (8, None, 0), (None, a, 5), (9, b + " x y z", 4), (4, a, 7)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, n int").withColumns({k: F.lit(1) for k in ("_doc", "_gone", "_key", "h", "rep", "component", "_several", "node")})
+    kept = jaccard.one_of_each(docs)
+    got = collections.Counter((r["doc_id"], r["text"], r["n"]) for r in kept.collect())
+    assert kept.columns == docs.columns
+    assert set(got.values()) == {1}
+    # Rows of ids with several texts come after others: 7 has c twice in another case, one of them stays; 5's b and 9's text differ enough.
+    assert {x[:1] + x[2:] for x in got if x[0] not in (7, 8, None)} == {(3, 1), (5, 3), (9, 4)}
+    assert len([x for x in got if x[0] == 7]) == 1 and {x for x in got if x[0] in (8, None)} == {(8, "", 0), (8, None, 0), (None, a, 5)}
+    assert jaccard.one_of_each(docs.limit(0)).count() == 0
+
+
+def test_similarity_join_against_all_rows(spark):
+    """Queries with ids divisible by 50 against all documents, by sets of word tuples."""
+    docs = {r["doc_id"]: r["text"] for r in spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text").collect()}
+    sets = {}
+    for i, t in docs.items():
+        w = WORD.findall(re.sub("[A-Z]", lambda m: m[0].lower(), t or ""))
+        sets[i] = {tuple(w[k : k + 5]) for k in range(len(w) - 4)} if len(w) >= 5 else {tuple(w)} if w else set()
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in jaccard.near_duplicates(spark.read.parquet("/root/testdata/sf0.01/documents.parquet")).collect()}
+    assert {i: n for i, (n, _) in got.items()} == {i: len(s) for i, s in sets.items()}
+    for a in (i for i in sets if i % 50 == 0):
+        linked = [b for b in sets if a != b and sets[a] and sets[b] and 100 * len(sets[a] & sets[b]) >= 75 * len(sets[a] | sets[b])]
+        assert all(got[b][1] == got[a][1] for b in linked)
+        assert linked or got[a][1] == a or any(got[b][1] == got[a][1] for b in sets if b != a)
 
 
 def test_residual_links_are_found(spark):
@@ -128,6 +160,21 @@ def test_substring_dedup_of_runs_with_equal_words(spark):
     assert got == plain_dedup(values)
 
 
+def test_buckets_in_parts(spark):
+    """A bucket judged in many small parts marks the same windows."""
+    values = texts(6)
+    old = superkmer.PART_WINDOWS
+    docs = frame(spark, values).select(F.col("doc_id").cast("long"), "text")
+    packed = docs.mapInArrow(superkmer._packer(2, superkmer.WINDOW), superkmer._PACKED).select("bucket", "data").repartition(2, "bucket").sortWithinPartitions("bucket")
+    marked = {}
+    for part in (old, 50):
+        covered = collections.defaultdict(set)
+        for r in packed.mapInArrow(superkmer._marker(superkmer.WINDOW, part), "doc_id long, from_word long, to_word long").collect():
+            covered[r["doc_id"]] |= set(range(r["from_word"], r["to_word"]))
+        marked[part] = dict(covered)
+    assert marked[old] == marked[50] and marked[old]
+
+
 def der_key() -> bytes:
     body = bytes([2, 1, 0]) + bytes([2, 0x20]) + bytes(range(1, 33)) + bytes([2, 3, 1, 0, 1])
     return bytes([0x30, len(body)]) + body
@@ -174,6 +221,51 @@ def test_secrets_in_other_forms():
         assert secrets.confirmed_spans(bad) == []
 
 
+def test_confirmed_secrets_at_random_places():
+    """Keys of all encodings put into random text are all found where they are, and nothing else is."""
+    rng = random.Random(21)
+    part = lambda x: len(x).to_bytes(4, "big") + x
+    url = lambda x: base64.urlsafe_b64encode(x).decode().rstrip("=")
+
+    def der():
+        parts = b"".join(bytes([2, 0x82]) + len(x).to_bytes(2, "big") + x for x in (bytes([1 + rng.randrange(126)]) + rng.randbytes(rng.randint(260, 400)) for _ in range(3)))
+        return bytes([0x30, 0x82]) + len(parts).to_bytes(2, "big") + parts
+
+    def one():
+        kind = rng.randrange(6)
+        if kind == 0:
+            return "der", base64.b64encode(der()).decode()
+        if kind == 1:
+            return "der", der().hex()
+        if kind == 2:
+            return "pem", f"-----BEGIN RSA PRIVATE KEY-----\n{base64.encodebytes(der()).decode()}-----END RSA PRIVATE KEY-----"
+        if kind == 3:
+            return "jwt", f"{url(json.dumps({'alg': rng.choice(['HS256', 'none']), 'x': rng.random()}).encode())}.{url(rng.randbytes(30))}.{url(rng.randbytes(32))}"
+        if kind == 4:
+            return "der", base64.b64encode(b"openssh-key-v1\0" + part(b"none") + part(b"none") + part(b"") + (1).to_bytes(4, "big") + part(rng.randbytes(51)) + part(rng.randbytes(136))).decode()
+        return "sshpub", "ssh-ed25519 " + base64.b64encode(part(b"ssh-ed25519") + part(rng.randbytes(32))).decode()
+
+    words = ["some", "Mword", "eyJabc", "30ab", "ssh-rsa AAAA", "AAAAB3", "—", "a.b.c", "eyJ.x.y", "-----BEGIN", "MIIB", "MEMB" * 9]
+    for _ in range(60):
+        text, want = "", []
+        for _ in range(rng.randint(0, 4)):
+            text += " ".join(rng.choice(words) for _ in range(rng.randint(0, 6))) + rng.choice([" ", "\n", " (", ' "'])
+            kind, secret = one()
+            want.append(f"{kind}:{len(text)}:{len(text) + len(secret)}")
+            text += secret + rng.choice([" ", "\n", ") "])
+        got = [f"{secrets.KINDS[k]}:{a}:{b}" for a, k, b in sorted(secrets.confirmed_spans(text))]
+        assert got == want, text
+
+
+def test_long_runs_take_linear_time():
+    import time
+
+    for unit in ("eyJ", "eyJ.", "M", "MA", "b3BlbnNzaC1rZXktdjEA", "ssh-rsa AAAA", "-----BEGIN A-----", "token=", "AKIA", "30"):
+        began = time.time()
+        secrets.scan(unit * (300_000 // len(unit)))
+        assert time.time() - began < 5, unit
+
+
 def test_secret_patterns_match_plain_ones():
     """The quick tests before the patterns change nothing."""
     rng = random.Random(3)
@@ -216,6 +308,12 @@ def test_warc_damage_is_found():
         with pytest.raises(ValueError):
             list(warc.SequentialReader(bad))
     assert [r["digest_ok"] for r in warc.SequentialReader(good + good[:-3], strict=False)] == [True, False]
+    # Reading goes on after damage of any kind: bytes lost, changed or put in between.
+    changed = bytearray(good)
+    changed[len(good) // 2] ^= 0xFF
+    for bad in (good[:-3], bytes(changed), pack(plain.replace(b"hello", b"hellO")), b"junk" * 50, good[10:]):
+        got = [r["page_id"] for r in warc.SequentialReader(good + bad + good + good, strict=False) if r["digest_ok"]]
+        assert got == [1, 1, 1], bad[:20]
 
 
 def test_media(spark):
@@ -241,6 +339,30 @@ def test_media_parsing():
     assert media.parse_sequence(None) == [] and media.parse_sequence("<p><img")[:0] == []
 
 
+def test_media_of_real_pages(spark):
+    """Pages of the table: pieces in order against a plain walk over tags; documents of several media keep positions and captions."""
+    pages = spark.read.parquet("/root/testdata/sf0.001/pages.parquet").select(F.col("page_id").alias("doc_id"), "html", "url")
+    got = collections.defaultdict(list)
+    for r in media.interleaved(pages, carry=("url",)).orderBy("doc_id", "position").collect():
+        assert r["position"] == len(got[r["doc_id"]])
+        got[r["doc_id"]].append(r)
+    hidden = re.compile(r"(?is)<(script|style|noscript|template)\b.*?</\1>|<!--.*?-->|<!doctype[^>]*>")
+    import html as entities
+
+    for r in pages.collect():
+        plain = " ".join(entities.unescape(re.sub(r"(?s)<[^>]*>", " ", hidden.sub(" ", r["html"] or ""))).split())
+        mine = " ".join(p["text"] for p in got[r["doc_id"]] if p["kind"] == "text")
+        assert re.sub(r"\s", "", mine) == re.sub(r"\s", "", plain), r["doc_id"]
+        assert len([p for p in got[r["doc_id"]] if p["kind"] == "media"]) == len(re.findall(r"(?i)<(?:img|video|audio|source)\b", hidden.sub(" ", r["html"] or "")))
+    store = media.store_media(frame(spark, ["first", "second", "first"]))
+    digests = {r["doc_id"]: r["digest"] for r in store.collect()}
+    src = lambda i: f'<img src="media:sha256:{digests[i]}" alt="a{i}">'
+    page = f"<h1>T</h1>{src(0)}<p>one</p><figure>{src(1)}<figcaption>two</figcaption></figure>{src(0)}three<img src='media:sha256:none'>"
+    made = spark.createDataFrame([(1, page), (2, None), (1, page)], "doc_id long, html string")
+    rows = media.resolve(media.interleaved(made), media.media_facts(store)).orderBy("doc_id", "position").collect()
+    assert [(r["position"], r["caption"], r["payload_bytes"]) for r in rows] == [x for x in [(1, "a0", 64), (3, "two", 64), (4, "a0", 64), (6, None, None)] for _ in range(2)]
+
+
 def test_mixing(spark):
     values = texts(4)
     df = frame(spark, values)
@@ -278,6 +400,58 @@ def test_decontamination(spark):
     assert decontam.contaminated(df.limit(0), bench).count() == 0 and decontam.contaminated(df, bench.limit(0)).count() == 0
 
 
+def test_decontamination_folds_all_scripts_and_finds_short_items(spark):
+    passage = "it’s the reader’s own choice – don’t “quote” it, isn’t it’s author’s say that we’ll keep"
+    plain = passage.translate({0x2019: "'", 0x2013: "-", 0x201C: '"', 0x201D: '"'})
+    greek = "Η γλώσσα των ανθρώπων είναι πολύ παλιά και όλοι τη μαθαίνουν"
+    bench = spark.createDataFrame([(1, plain), (2, greek.upper()), (3, "tiny one"), (4, "中文"), (5, "?!"), (6, "a")], "item_id long, text string")
+    values = [f"words before {passage} and after", f"λόγια {greek} τέλος", "a tiny, ONE here", "tinyone tiny oneself", "x 中文 y 中文", "x中文y", ""]
+    got = {(r["doc_id"], r["item_id"]): r for r in decontam.contaminated(frame(spark, values, extra=True), bench).collect()}
+    assert set(got) == {(0, 1), (1, 2), (2, 3), (4, 4), (2, 6)}
+    assert values[2][got[2, 3]["from_char"] : got[2, 3]["to_char"]] == "tiny, ONE" and got[4, 4]["from_char"] == 2 and got[2, 6]["from_char"] == 0
+    assert decontam.fold_table()[[ord("Σ"), ord("ς"), 0x2019, ord("É")]].tolist() == [ord("σ"), ord("σ"), 32, ord("é")]
+
+
+def test_no_region_is_lost_by_the_filter():
+    """Hits against the least edit distance to any substring, on random texts with copies of all numbers of edits."""
+    rng = random.Random(17)
+    draw = lambda n: "".join(rng.choice("abcde") for _ in range(n))
+    items = [draw(rng.randint(12, 90)) for _ in range(14)]
+    index = decontam.ItemIndex.of(list(enumerate(items)))
+    found = missed = 0
+    for _ in range(120):
+        k = rng.randrange(len(items))
+        copy = list(items[k])
+        for _ in range(rng.randint(0, 6)):
+            at = rng.randrange(len(copy))
+            copy[at : at + rng.randint(0, 1)] = list(draw(rng.randint(0, 1)))
+        text = draw(rng.randint(0, 60)) + "".join(copy) + draw(rng.randint(0, 60))
+        hits = {i: e for _, i, e, _, _ in index.hits(*decontam.normal_chars(*text_bytes(pa.array([text], pa.large_string()))))}
+        for i, item in enumerate(items):
+            row = [0] * (len(text) + 1)
+            for a in item:
+                fresh = [row[0] + 1]
+                for j, b in enumerate(text):
+                    fresh.append(min(row[j] + (a != b), row[j + 1] + 1, fresh[j] + 1))
+                row = fresh
+            within = min(row) <= index.budget[i]
+            assert (i in hits) == within, (item, text)
+            assert not within or hits[i] == min(row)
+            found, missed = found + within, missed + (i == k and not within)
+    assert found > 40 and missed > 5
+
+
+def test_decontamination_of_the_tables(spark):
+    """Documents that hold an item unchanged, by plain search, are all reported."""
+    d = "/root/testdata/sf0.01"
+    docs, bench = spark.read.parquet(f"{d}/documents.parquet"), spark.read.parquet(f"{d}/benchmark.parquet")
+    plain = lambda t: "".join(map(chr, decontam.normal_text(t or "").tolist()))
+    items = {r["item_id"]: plain(r["text"]) for r in bench.collect()}
+    want = {(r["doc_id"], i) for r in docs.select("doc_id", "text").collect() for i, t in items.items() if t and t in plain(r["text"])}
+    got = {(r["doc_id"], r["item_id"]): r["edits"] for r in decontam.contaminated(docs, bench).collect()}
+    assert want == {k for k, e in got.items() if e == 0} and want
+
+
 def test_alignment_matches_plain_one():
     import numpy as np
 
@@ -359,8 +533,21 @@ def test_languages_of_held_out_rows_are_not_learned(spark):
     docs = spark.createDataFrame(rows, "doc_id long, text string, lang string")
     assert ids and langid.train(docs).languages == ["aa"]
     few = spark.createDataFrame([(i, "b c " * 100, f"l{i}") for i in range(400)], "doc_id long, text string, lang string")
-    learned = langid.train(few).languages  # a language for each row: held-out ones take no place of the 64
-    assert len(learned) == langid.MAX_LANGUAGES and not any(langid.held_out(int(name[1:])) for name in learned)
+    learned = langid.train(few, languages=64).languages  # a language for each row: held-out ones take no place of the 64
+    assert len(learned) == 64 and len(langid.train(few).languages) > 64 and not any(langid.held_out(int(name[1:])) for name in learned)
+
+
+def test_the_sample_is_bounded_by_rows(spark):
+    rows = [(1 if not langid.held_out(1) else 2, f"text {i} " * 40, "aa") for i in range(800)] + [(None, "zero " * 60, "zz")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string").withColumns({"_row": F.lit(1), "_rank": F.lit(2)})
+    seen = {}
+    langid_trees = langid.FrozenTrees
+    try:
+        langid.FrozenTrees = lambda texts, order: seen.update(texts) or langid_trees(texts, order)
+        assert langid.train(docs).languages == ["aa"]
+    finally:
+        langid.FrozenTrees = langid_trees
+    assert len(seen["aa"]) == langid.PER_LANGUAGE and langid.held_out(None)
 
 
 def test_all_labelled_languages_are_learned(spark):
