@@ -11,7 +11,7 @@ other documents compared among themselves, in blocks, by sketches, and only acro
 
 Edge cases: null or empty texts have size 0, no link, and themselves as component; fewer words than a
 shingle make one shingle of the whole; a null id gives a null component and is linked with nothing; every row gives one
-row, by its own text, also where rows share an id (in the links an id is one node, whatever texts it stands for); copies are
+row with the size of its own text, also where rows share an id (in the links an id is one node, whatever texts it stands for); copies are
 one node before any lane is emitted; an empty table gives no row; other columns than doc_id and text are not read.
 """
 

@@ -127,39 +127,55 @@ def bare_der(text: str, start: int) -> int | None:
     return at
 
 
-def openssh_exact(data: bytes) -> bool:
-    """Whether the bytes are an OpenSSH private key: its magic, then length-prefixed fields that fill it exactly."""
+def openssh_size(data: bytes) -> int:
+    """Bytes of the OpenSSH private key that begins so: its magic, then length-prefixed fields (cipher, derivation, its options; then, after their
+    number, the public keys and the private part); 0 if these don't say, or not yet."""
     magic = b"openssh-key-v1\0"
     if not data.startswith(magic):
-        return False
-    at, fields = len(magic), 3  # cipher, derivation, its options; then the number of keys, the public ones and the private part
-    counted = False
+        return 0
+    at, fields, counted = len(magic), 3, False
     while fields:
-        size = int.from_bytes(data[at : at + 4], "big")
-        if at + 4 + size > len(data):
-            return False
-        at, fields = at + 4 + size, fields - 1
+        if at + 4 > len(data):
+            return 0
+        at, fields = at + 4 + int.from_bytes(data[at : at + 4], "big"), fields - 1
         if not fields and not counted:
             keys, at, counted = int.from_bytes(data[at : at + 4], "big"), at + 4, True
             if not keys or at > len(data):
-                return False
+                return 0
             fields = keys + 1
-    return at == len(data)
+    return at
+
+
+def openssh_exact(data: bytes) -> bool:
+    return 0 < openssh_size(data) == len(data)
+
+
+#: Characters of base64 in which an OpenSSH key must tell its size.
+_HEAD = 1 << 16
 
 
 def bare_openssh(text: str, start: int) -> int | None:
-    """The end of the base64 of an OpenSSH container that begins at ``start``, wrapped over lines or not."""
-    parts, at = [], start
-    while (run := _RUN.match(text, at)) is not None:
+    """The end of the base64 of an OpenSSH key that begins at ``start``, wrapped over lines or not; what is glued to its end doesn't matter."""
+    parts, held, left, at = [], 0, 0, start
+    while True:
+        run = _RUN.match(text, at, len(text) if not left else at + left - held)
+        if run is None:
+            return None
         parts.append(run[0])
-        at = run.end()
+        held, at = held + len(run[0]), run.end()
+        if not left:
+            head = "".join(parts)[:_HEAD].translate(_URL_SAFE)
+            left = -(-openssh_size(_decoded(head[: len(head) // 4 * 4]) or b"") * 4 // 3)
+            if not left and held >= _HEAD:
+                return None
+        if left and held >= left:
+            at -= held - left
+            break
         wrap = _WRAP.match(text, at)
         if wrap is None or len(run[0]) < _LINE:
-            break
-        at = wrap.end() if _RUN.match(text, wrap.end()) else at
-        if at == run.end():
-            break
-    data = _decoded("".join(parts).translate(_URL_SAFE))
+            return None
+        at = wrap.end()
+    data = _decoded("".join(parts)[:left].translate(_URL_SAFE))
     if data is None or not openssh_exact(data):
         return None
     for _ in range(2):
