@@ -2,8 +2,12 @@
 
 from __future__ import annotations
 
+import math
+from decimal import Decimal
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import BooleanType, ByteType, DecimalType, DoubleType, FloatType, IntegerType, NullType, ShortType
 
 
 def _bit(c: Column) -> Column:
@@ -76,19 +80,64 @@ def rank_topk(df: DataFrame, score: str, share: float, exact: bool = False) -> D
     return df.crossJoin(F.broadcast(cut)).withColumn("o", F.coalesce((F.col(score) >= F.col("_cut")).cast("int"), F.lit(0))).drop("_cut")
 
 
-def accumulate(o: str = "o") -> list[Column]:
-    """The four mergeable sums that every measure is made of. Whole outcomes are summed exactly."""
-    c = F.col(o)
-    return [
-        F.count(F.lit(1)).alias("cnt"), F.count(c).alias("n_def"), F.coalesce(F.sum(c), F.lit(0)).cast("long").alias("o_sum"),
-        F.coalesce(F.sum(c.cast("decimal(19,0)") * c.cast("decimal(19,0)")), F.lit(0)).cast("decimal(38,0)").alias("o_sq"),
-    ]
+#: Digits to which a floating outcome is kept, counted from its largest absolute value.
+DIGITS = 12
+
+
+def wide(df: DataFrame, o: str = "o") -> bool:
+    """Whether sums of the outcome need more than 64 bits: all types but booleans and integers of up to 32 bits."""
+    return not isinstance(df.schema[o].dataType, BooleanType | ByteType | ShortType | IntegerType | NullType)
+
+
+def digits_of(df: DataFrame, o: str = "o") -> int:
+    """Decimal places of the whole units that an outcome is summed in. Integers have none, decimals their scale; a floating
+    outcome's follow from its largest absolute value, by a scan of its own, and are none if all its values are whole."""
+    kind = df.schema[o].dataType
+    if isinstance(kind, DecimalType):
+        if kind.precision > 18:
+            raise ValueError(f"{o}: an outcome of more than 18 digits; cast it to decimal(18, s) or double")
+        return kind.scale
+    if not isinstance(kind, FloatType | DoubleType):
+        return 0
+    value = F.col(o).cast("double")
+    row = df.agg(F.max(F.when(~F.isnan(value), F.abs(value))).alias("most"), F.bool_and(F.when(~F.isnan(value), value == F.floor(value))).alias("whole")).first()
+    if row["most"] is None or row["most"] == 0:
+        return 0
+    if math.isinf(row["most"]):
+        raise ValueError(f"{o}: an infinite outcome has no mean")
+    return 0 if row["whole"] and row["most"] < 10**DIGITS else DIGITS - math.ceil(math.log10(row["most"]))
+
+
+def whole(df: DataFrame, o: str = "o", digits: int = 0) -> Column:
+    """The outcome in whole units of 10^-digits, so that sums are exact and don't depend on their order. NaN is undefined."""
+    kind, c = df.schema[o].dataType, F.col(o)
+    if isinstance(kind, BooleanType):
+        return c.cast("int")
+    if isinstance(kind, NullType):
+        return F.lit(None).cast("int")
+    if isinstance(kind, DecimalType):
+        return (c * F.lit(Decimal(10**kind.scale))).cast("long")
+    if isinstance(kind, FloatType | DoubleType):
+        return F.rint(F.when(~F.isnan(c), c.cast("double")) * F.lit(10.0**digits)).cast("long")
+    return c
+
+
+def accumulate(o: str | Column = "o", wide: bool = False) -> list[Column]:
+    """The four mergeable sums that every measure is made of, of an outcome in whole units. ``wide``: of more than 32 bits."""
+    c = F.col(o) if isinstance(o, str) else o
+    counts = [F.count(F.lit(1)).alias("cnt"), F.count(c).alias("n_def")]
+    if wide:
+        exact = c.cast("decimal(19,0)")
+        return [*counts, F.coalesce(F.sum(exact), F.lit(0)).cast("decimal(38,0)").alias("o_sum"), F.coalesce(F.sum(exact * exact), F.lit(0)).cast("decimal(38,0)").alias("o_sq")]
+    # Squares of 62 bits are summed in three parts of 21, each without overflow on 2^42 rows.
+    square, part = c.cast("long") * c.cast("long"), (1 << 21) - 1
+    parts = [F.shiftright(square, 42), F.shiftright(square, 21).bitwiseAND(F.lit(part)), square.bitwiseAND(F.lit(part))]
+    squares = sum((F.coalesce(F.sum(x), F.lit(0)).cast("decimal(38,0)") * F.lit(Decimal(1 << 21 * (2 - i))) for i, x in enumerate(parts)), F.lit(Decimal(0)))
+    return [*counts, F.coalesce(F.sum(c), F.lit(0)).cast("long").alias("o_sum"), squares.cast("decimal(38,0)").alias("o_sq")]
 
 
 def merge() -> list[Column]:
-    return [
-        F.sum("cnt").alias("cnt"), F.sum("n_def").alias("n_def"), F.sum("o_sum").cast("long").alias("o_sum"), F.sum("o_sq").cast("decimal(38,0)").alias("o_sq"),
-    ]
+    return [F.sum("cnt").alias("cnt"), F.sum("n_def").alias("n_def"), F.sum("o_sum").alias("o_sum"), F.sum("o_sq").cast("decimal(38,0)").alias("o_sq")]
 
 
 def divergence_of(df: DataFrame, predicates: dict[str, str], o: str = "o") -> DataFrame:

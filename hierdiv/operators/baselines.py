@@ -7,7 +7,7 @@ from itertools import combinations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.outcomes import accumulate
+from ..functions.outcomes import accumulate, whole, wide
 from ..functions.stats import welch_p
 from ..session import cut
 from ..spec import least_count
@@ -63,15 +63,13 @@ def effect_size_search(cells: DataFrame, catalog: Catalog, threshold: float = 0.
             break
         alive = occurrences.join(hits.select("items"), "items", "left_anti")
         more = cell_items.withColumnRenamed("attr", "next")
-        occurrences = alive.join(more, "cell").where("next > last").select("cell", F.concat("items", F.array("item")).alias("items"), F.col("next").alias("last"))
-        # Nor below a reported slice by another order of its items: every proper part must be alive.
-        gone = hits.select("items").collect() if hits.count() <= 1000 else None
-        if gone:
-            for r in gone:
-                occurrences = occurrences.where(F.size(F.array_intersect("items", F.array(*map(F.lit, r["items"])))) < len(r["items"]))
-        elif gone is None:
-            raise ValueError("more than 1000 slices over the threshold at one length: raise it")
-        occurrences = cut(occurrences)
+        grown = alive.join(more, "cell").where("next > last").select("cell", F.concat("items", F.array("item")).alias("items"), F.col("next").alias("last"))
+        # Nor below a reported slice by another order of its items: of a candidate's parts with one item less, none may be a hit. Shorter hits
+        # had their candidates dropped at their length, so parts of that one length are enough; candidates are compared, not occurrences.
+        candidates = grown.select("items").distinct()
+        parts = candidates.select("items", F.explode("items").alias("_less")).select("items", F.filter("items", lambda i: i != F.col("_less")).alias("part"))
+        below = parts.join(hits.select(F.col("items").alias("part")), "part", "left_semi").select("items").distinct()
+        occurrences = cut(grown.join(below, "items", "left_anti"))
     top = found.orderBy("found_at", F.desc(F.round("effect", 9)), F.desc("cnt"), F.array_join(F.col("items").cast("array<string>"), ",")).limit(k)
     return evaluate(top, catalog).drop("t").join(top.select("items", "effect", "t", "p", "found_at"), "items")
 
@@ -94,7 +92,8 @@ def score_search(cells: DataFrame, catalog: Catalog, alpha: float, support: floa
         floor = best[-1] if len(best) == k else float("-inf")
         # The best score of any extension: its errors at most the part's, its size between the least count and the part's. For
         # a fixed error sum the score rises or falls with size, so the ends bound it; the mean is at most 1 for a boolean outcome.
-        top_mean = F.least(F.col("o_sum") / F.lit(least), F.lit(1.0) if t.o_sum == t.o_sq else F.col("o_sum") / F.lit(least))
+        mean = F.col("o_sum").cast("double") / F.lit(least)
+        top_mean = F.least(mean, F.lit(1.0)) if t.o_sum == t.o_sq else mean
         ahead = F.lit(alpha) * (top_mean / F.lit(t.value) - 1) - F.lit(1 - alpha) * (F.lit(t.cnt) / F.col("cnt") - 1)
         alive = counted.where(F.round(ahead, 12) >= F.lit(floor)) if bound else counted
         more = cell_items.withColumnRenamed("attr", "next")
@@ -124,7 +123,7 @@ def brute_force(df: DataFrame, catalog: Catalog, support: float, o: str = "o", m
             part = sets[at : at + 200]
             hits = F.array(*(F.when(sum((hit(i).cast("int") for i in c), F.lit(0)) == length, F.lit(k)) for k, c in enumerate(part)))
             names = F.array(*(F.array(*map(F.lit, c)) for c in part))
-            rows = df.select(F.explode(F.array_compact(hits)).alias("k"), F.col(o).alias("o")).groupBy("k").agg(*accumulate())
+            rows = df.select(F.explode(F.array_compact(hits)).alias("k"), whole(df, o, catalog.totals.digits).alias("o")).groupBy("k").agg(*accumulate("o", wide(df, o)))
             rows = rows.where(F.col("cnt") >= least).select(F.get(names, F.col("k")).alias("items"), *ACC)
             out = rows if out is None else out.union(rows)
     return evaluate(out, catalog)

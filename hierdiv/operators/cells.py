@@ -10,7 +10,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.outcomes import accumulate, merge
+from ..functions.outcomes import accumulate, merge, whole, wide
 from .items import Catalog, literal_map
 
 #: Cuts of an attribute up to which the code is a chain of conditions; beyond it the place in a literal array.
@@ -60,14 +60,9 @@ def codes(catalog: Catalog) -> list[str]:
 
 
 def build(df: DataFrame, catalog: Catalog, kept: set[int], o: str = "o", roll_up: bool = True) -> DataFrame:
-    return encode(df.withColumn("_o", F.col(o)), catalog, kept, roll_up).groupBy(*codes(catalog)).agg(*accumulate("_o"))
-
-
-def recode(cells: DataFrame, catalog: Catalog, kept: set[int]) -> DataFrame:
-    """Cells of a smaller set of kept items, from cells: rows are not read again."""
-    to = {i.item_id: catalog.nearest(i.item_id, kept) for i in catalog.items}
-    known = literal_map({k: v for k, v in to.items() if v is not None})
-    return cells.withColumns({c: F.try_element_at(known, F.col(c)) for c in codes(catalog)}).groupBy(*codes(catalog)).agg(*merge())
+    """Cells of df. The outcome is taken in the units of the catalog's totals."""
+    own = df.withColumn("_o", whole(df, o, catalog.totals.digits))
+    return encode(own, catalog, kept, roll_up).groupBy(*codes(catalog)).agg(*accumulate("_o", wide(df, o)))
 
 
 def merge_cells(a: DataFrame, b: DataFrame) -> DataFrame:

@@ -7,15 +7,20 @@ until no cut is admissible; a gain of zero doesn't stop it. A side without any d
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, SparkSession, Window
+from decimal import Decimal
+
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..session import cut
 from ..spec import Attribute, least_count
-from .histogram import TASK_BINS, grids, histogram, larger, prefix_sums, two_level_prefix
-from .items import Catalog, Item, Totals, acc_of, range_label, totals_of, value_counts
+from ..functions.outcomes import accumulate, digits_of, merge, whole, wide
+from .histogram import TASK_BINS, grids, histogram, prefix_sums, profile, two_level_prefix
+from .items import Catalog, Item, Totals, acc_of, range_label, totals_of
 
 CRITERIA = ("divergence", "entropy", "entropy_defined", "variance")
+#: Values of categorical attributes that a catalog may hold; beyond it a least support must be given.
+MOST_VALUES = 1 << 16
 
 
 def entropy(k_pos, k_all) -> Column:
@@ -28,7 +33,8 @@ def gain(criterion: str, total: int) -> Column:
     """Gain of each cut, over the columns of ``prefix_sums``."""
     n, d, s = F.col("t_cnt"), F.col("t_n_def"), F.col("t_o_sum")
     n1, d1, s1 = F.col("l_cnt"), F.col("l_n_def"), F.col("l_o_sum")
-    n2, d2, s2 = n - n1, d - d1, s - s1
+    n2, d2, s2 = n - n1, d - d1, (s - s1).cast("double")
+    s, s1 = s.cast("double"), s1.cast("double")
     f, f1, f2 = F.try_divide(s, d), F.try_divide(s1, d1), F.try_divide(s2, d2)
     if criterion == "divergence":
         return n1 / F.lit(total) * F.abs(f1 - f) + n2 / F.lit(total) * F.abs(f2 - f)
@@ -52,8 +58,9 @@ def best_split(hist: DataFrame, keys: list[str], total: int, least: int, criteri
     return candidates(hist, keys, total, least, criterion).withColumn("_r", F.row_number().over(order)).where("_r = 1").drop("_r")
 
 
-def _grow(values, cnt, n_def, o_sum, total, least, criterion, max_depth, min_gain, max_leaves):
-    """Nodes of one attribute's tree, parents first: (node, parent, level, lo, hi, first, last, split, gain)."""
+def _grow(values, counts, total, least, criterion, max_depth, min_gain, max_leaves):
+    """Nodes of one attribute's tree, parents first: (node, parent, level, lo, hi, first, last, split, gain). ``counts``: running
+    sums of rows, of defined outcomes, and of outcomes in limbs."""
     import numpy as np
 
     def h(k, n):
@@ -62,16 +69,20 @@ def _grow(values, cnt, n_def, o_sum, total, least, criterion, max_depth, min_gai
         q = np.where(inner, p, 0.5)
         return np.where(inner, -q * np.log(q) - (1 - q) * np.log(1 - q), 0.0)
 
-    sums = [np.concatenate([[0], np.cumsum(c)]) for c in (cnt, n_def, o_sum)]
+    rows, defined, outcome = counts
+    span = lambda a, b: sum((c[b] - c[a]).astype(float) * 2.0 ** (32 * i) for i, c in enumerate(outcome))
     nodes, queue = [], [(None, 0, None, None, 0, len(values))]
     while queue:
         parent, level, lo, hi, a, b = queue.pop(0)
         me, best = len(nodes), None
         if b - a > 1 and (max_depth is None or level < max_depth) and (max_leaves is None or len(nodes) - len({n[1] for n in nodes}) + 1 + len(queue) < max_leaves):
-            n, d, s = (float(c[b] - c[a]) for c in sums)
-            n1, d1, s1 = ((c[a + 1 : b] - c[a]).astype(float) for c in sums)
+            n, d, s = float(rows[b] - rows[a]), float(defined[b] - defined[a]), float(span(np.array([a]), np.array([b]))[0])
+            # Cuts with enough rows on both sides are one range of places.
+            first, last = np.searchsorted(rows, rows[a] + least, "left"), np.searchsorted(rows, rows[b] - least, "right")
+            at = np.arange(max(first, a + 1), min(last, b))
+            n1, d1, s1 = (rows[at] - rows[a]).astype(float), (defined[at] - defined[a]).astype(float), span(np.full(len(at), a), at)
             n2, d2, s2 = n - n1, d - d1, s - s1
-            fits = (n1 >= least) & (n2 >= least) & (d1 > 0) & (d2 > 0)
+            fits = (d1 > 0) & (d2 > 0)
             if fits.any():
                 f1 = np.divide(s1, d1, out=np.zeros_like(s1), where=d1 > 0)
                 f2 = np.divide(s2, d2, out=np.zeros_like(s2), where=d2 > 0)
@@ -84,40 +95,47 @@ def _grow(values, cnt, n_def, o_sum, total, least, criterion, max_depth, min_gai
                     w, w1, w2 = (n, n1, n2) if criterion == "entropy" else (d, d1, d2)
                     g = w / total * h(np.array([s]), np.array([d]))[0] - w1 / total * h(s1, d1) - w2 / total * h(s2, d2)
                 g = np.where(fits, np.round(g, 12), -np.inf)
-                at = int(g.argmax())
-                if min_gain is None or g[at] >= min_gain:
-                    best = at
-        split = None if best is None else float(values[a + best])
-        nodes.append((me, parent, level, lo, hi, a, b, split, None if best is None else float(g[best])))
+                top = int(g.argmax())
+                if min_gain is None or g[top] >= min_gain:
+                    best = (int(at[top]), float(g[top]))
+        split = None if best is None else float(values[best[0] - 1])
+        nodes.append((me, parent, level, lo, hi, a, b, split, None if best is None else best[1]))
         if best is not None:
-            queue += [(me, level + 1, lo, split, a, a + best + 1), (me, level + 1, split, hi, a + best + 1, b)]
+            queue += [(me, level + 1, lo, split, a, best[0]), (me, level + 1, split, hi, best[0], b)]
     return nodes
 
 
-_NODES = "attr_id int, node int, parent int, level int, lo double, hi double, cnt long, n_def long, o_sum long, o_sq decimal(38,0), split_at double, gain double"
+_NODES = "attr_id int, node int, parent int, level int, lo double, hi double, cnt long, n_def long, o_sum decimal(38,0), o_sq decimal(38,0), split_at double, gain double"
 
 
 def grow_trees(hist: DataFrame, total: int, least: dict[int, int], criterion: str, max_depth=None, min_gain=None, max_leaves=None) -> DataFrame:
     """Trees of all attributes, one task each over that attribute's histogram; no driver round in between."""
 
-    def grow(key, frame):
-        import numpy as np
-        import pandas as pd
-
-        frame = frame.sort_values("v")
-        columns = [frame[c].to_numpy() for c in ("v", "cnt", "n_def", "o_sum")]
-        nodes = _grow(*columns, total, least[key[0]], criterion, max_depth, min_gain, max_leaves)
-        squares = np.concatenate([[0], np.cumsum(frame["o_sq"].map(int).to_numpy(dtype=object))])
-        sums = [np.concatenate([[0], np.cumsum(c)]) for c in columns[1:]]
+    def grow(key, table):
         from decimal import Decimal
 
-        rows = [
-            (key[0], me, parent, level, lo, hi, *(int(c[b] - c[a]) for c in sums), Decimal(int(squares[b] - squares[a])), split, g)
+        import numpy as np
+        import pyarrow as pa
+
+        from .arrays import limbs
+
+        table = table.sort_by("v")
+        upto = lambda parts: [np.concatenate([[0], np.cumsum(p)]) for p in parts]
+        (rows,), (defined,) = upto(limbs(table.column("cnt"), 1)), upto(limbs(table.column("n_def"), 1))
+        outcome = upto(limbs(table.column("o_sum"), 4 if pa.types.is_decimal(table.schema.field("o_sum").type) else 1))
+        squares = upto(limbs(table.column("o_sq"), 4))
+        attr = key[0].as_py()
+        whole = lambda parts, a, b: Decimal(sum(int(c[b] - c[a]) << (32 * i) for i, c in enumerate(parts)))
+        nodes = _grow(table.column("v").to_numpy(), (rows, defined, outcome), total, least[attr], criterion, max_depth, min_gain, max_leaves)
+        out = [
+            (attr, me, parent, level, lo, hi, int(rows[b] - rows[a]), int(defined[b] - defined[a]), whole(outcome, a, b), whole(squares, a, b), split, g)
             for me, parent, level, lo, hi, a, b, split, g in nodes
         ]
-        return pd.DataFrame(rows, columns=[c.split()[0] for c in _NODES.split(", ")]).astype({"parent": "Int32"})
+        kinds = {"int": pa.int32(), "double": pa.float64(), "long": pa.int64(), "decimal(38,0)": pa.decimal128(38, 0)}
+        fields = [f.split() for f in _NODES.split(", ")]
+        return pa.table([pa.array([r[i] for r in out], kinds[kind]) for i, (_, kind) in enumerate(fields)], names=[name for name, _ in fields])
 
-    return hist.groupBy("attr_id").applyInPandas(grow, _NODES)
+    return hist.select("attr_id", "v", "cnt", "n_def", "o_sum", "o_sq").groupBy("attr_id").applyInArrow(grow, _NODES)
 
 
 def grow_levels(hist: DataFrame, total: int, least: int, criterion: str = "divergence", max_depth: int = 64) -> DataFrame:
@@ -139,6 +157,10 @@ def grow_levels(hist: DataFrame, total: int, least: int, criterion: str = "diver
     return out
 
 
+def _number(x: int) -> Column:
+    return F.lit(x) if abs(x) < 1 << 62 else F.lit(Decimal(x))
+
+
 def grow_spread(hist: DataFrame, total: int, least: dict[int, int], criterion: str, max_depth=None, min_gain=None, max_leaves=None) -> list[dict]:
     """The same trees and columns as of ``grow_trees``, for histograms too large for a task: running sums are taken once, and a level's
     best cuts are one aggregate over them. The driver holds the nodes, at most 2/s_t an attribute."""
@@ -157,7 +179,7 @@ def grow_spread(hist: DataFrame, total: int, least: dict[int, int], criterion: s
             for a, own in level.items():
                 for k, (_, lo, hi, before, within) in enumerate(own):
                     inside = (F.col("attr_id") == a) & (F.lit(True) if lo is None else F.col("v") > lo) & (F.lit(True) if hi is None else F.col("v") <= hi)
-                    here = [F.lit(a).alias("a"), F.lit(k).alias("k"), *((F.col(f"l_{c}") - x).alias(f"l_{c}") for c, x in zip(names, before, strict=True)), *(F.lit(x).alias(f"t_{c}") for c, x in zip(names, within, strict=True)), F.lit(least[a]).alias("least"), F.col("v")]
+                    here = [F.lit(a).alias("a"), F.lit(k).alias("k"), *((F.col(f"l_{c}") - _number(x)).alias(f"l_{c}") for c, x in zip(names, before, strict=True)), *(_number(x).alias(f"t_{c}") for c, x in zip(names, within, strict=True)), F.lit(least[a]).alias("least"), F.col("v")]
                     parts.append(F.when(inside, F.struct(*here)))
             fits = (F.col("l_cnt") >= F.col("least")) & (F.col("t_cnt") - F.col("l_cnt") >= F.col("least")) & (F.col("l_n_def") > 0) & (F.col("t_n_def") > F.col("l_n_def"))
             found = sums.select(F.coalesce(*parts).alias("c")).where("c IS NOT NULL").select("c.*").where(fits).withColumn("gain", F.round(gain(criterion, total), 12))
@@ -208,49 +230,71 @@ def _check(df: DataFrame, criterion: str, o: str, totals: Totals) -> None:
 def discretize(
     df: DataFrame, attributes: list[Attribute], tree_support=0.1, criterion: str = "divergence", min_support: float = 0.0, o: str = "o",
     max_depth=None, min_gain=None, max_leaves=None, null_policy: str = "item", max_bins: int | None = None,
-    task_bins: int = TASK_BINS,
+    task_bins: int = TASK_BINS, on_conflict: str = "error",
 ) -> Catalog:
     """The catalog of a dataset: a tree for each numeric attribute, and for each categorical one the values of all its
-    levels with support ``min_support`` at least (others cannot be in a frequent pattern). Trees are exact, grown in a task or, with
-    more than ``task_bins`` values, spread; only with ``max_bins`` are attributes with more values than that cut to a grid of quantiles."""
-    totals = totals_of(df, o)
-    _check(df, criterion, o, totals)
+    levels with support ``min_support`` at least (others cannot be in a frequent pattern). Rows are read once, into a histogram of all attributes.
+    Trees are exact, grown in a task or, with more than ``task_bins`` values, spread; only with ``max_bins`` are attributes with more values than
+    that cut to a grid of quantiles, which needs a scan of its own, as the unit of a floating outcome does.
+
+    A value must have one parent in the next level. Where rows say otherwise, ``on_conflict`` 'error' raises ValueError and 'split' names each value of that
+    attribute within its parents (``Attribute.nested``)."""
+    digits = digits_of(df, o)
     numeric = [(i, a.levels[0]) for i, a in enumerate(attributes) if a.kind == "numeric"]
+    hist = cut(profile(df, attributes, o, digits, grids(df, numeric, max_bins) if max_bins is not None else None))
+    per = hist.groupBy("attr_id").agg(*merge(), F.count("v").alias("bins")).collect()  # a row an attribute
+    totals = acc_of(per[0], digits) if per else Totals(0, 0, 0, 0, digits)
+    _check(df, criterion, o, totals)
     share = lambda a: tree_support.get(a, 0.1) if isinstance(tree_support, dict) else tree_support
     least = {i: least_count(share(attributes[i].name), totals.cnt) for i, _ in numeric}
     trees: dict[int, list] = {}
     missing: dict[int, Totals] = {}
     if numeric:
-        hist = histogram(df, numeric, o, grids(df, numeric, max_bins) if max_bins is not None else None)
-        spread = [a for a, _ in larger(df, numeric, task_bins)] if max_bins is None else []
+        bins = {r["attr_id"]: r["bins"] for r in per}
+        spread = [a for a, _ in numeric if max_bins is None and bins[a] > task_bins]
+        alone = [a for a, _ in numeric if a not in spread and bins[a]]
         how = (totals.cnt, least, criterion, max_depth, min_gain, max_leaves)
-        grown = grow_trees(hist.where(~F.col("attr_id").isin(spread)), *how).collect() if len(spread) < len(numeric) else []
-        for r in grown + (grow_spread(hist.where(F.col("attr_id").isin(spread)), *how) if spread else []):  # 2/s_t rows an attribute
+        known = hist.where("v IS NOT NULL").drop("lv")
+        # As many shuffle partitions as attributes, lest several trees share a task.
+        grown = grow_trees(known.where(F.col("attr_id").isin(alone)), *how).collect() if alone else []
+        for r in grown + (grow_spread(known.where(F.col("attr_id").isin(spread)), *how) if spread else []):  # 2/s_t rows an attribute
             trees.setdefault(r["attr_id"], []).append(r)
-        for a, nodes in trees.items():
-            root = acc_of(min(nodes, key=lambda r: r["node"]))
+        for a, _ in numeric:
+            root = acc_of(min(trees[a], key=lambda r: r["node"])) if a in trees else Totals(0, 0, 0, 0)
             if root.cnt < totals.cnt and null_policy == "item":
                 missing[a] = Totals(totals.cnt - root.cnt, totals.n_def - root.n_def, totals.o_sum - root.o_sum, totals.o_sq - root.o_sq)
-    values = category_values(df, attributes, least_count(min_support, totals.cnt), o)
+    attributes, values = category_values(hist, attributes, least_count(min_support, totals.cnt), on_conflict)
     return build_catalog(attributes, totals, trees, values, missing)
 
 
-def category_values(df: DataFrame, attributes: list[Attribute], least: int, o: str = "o") -> dict[tuple[int, int], list]:
-    """(attribute, level) -> values with enough rows; for levels above the finest also which coarser value each belongs to."""
-    wanted = [(i, d, e) for i, a in enumerate(attributes) if a.kind == "categorical" for d, e in enumerate(a.levels)]
+def category_values(hist: DataFrame, attributes: list[Attribute], least: int, on_conflict: str = "error") -> tuple[list[Attribute], dict[tuple[int, int], list]]:
+    """(attribute, level) -> values with enough rows, each with its parent in the next level; and the attributes, those whose levels aren't
+    a hierarchy nested if asked for."""
     out: dict[tuple[int, int], list] = {}
-    if not wanted:
-        return out
-    for r in value_counts(df, wanted, o).where(F.col("cnt") >= least).collect():  # at most 1/s values a level
+    if all(a.kind == "numeric" for a in attributes):
+        return attributes, out
+    flat = hist.where("lv IS NOT NULL").select("attr_id", F.posexplode("lv").alias("depth", "value"), "lv", "cnt", "n_def", "o_sum", "o_sq")
+    flat = flat.withColumn("parent", F.get("lv", F.col("depth") + 1))
+    per = flat.groupBy("attr_id", "depth", "value").agg(*merge(), F.min("parent").alias("parent"), F.max("parent").alias("_last"), F.count("parent").alias("_has"), F.count("*").alias("_all"))
+    found = per.where(F.col("cnt") >= least).limit(MOST_VALUES + 1).collect()  # at most 1/s values a level, and never more than this
+    if len(found) > MOST_VALUES:
+        raise ValueError(f"more than {MOST_VALUES} values of categorical attributes have enough rows: give min_support, the least support that will be explored")
+    wrong = {r["attr_id"] for r in found if r["depth"] + 1 < len(attributes[r["attr_id"]].levels) and (r["parent"] != r["_last"] or 0 < r["_has"] < r["_all"])}
+    if wrong and on_conflict != "split":
+        names = ", ".join(attributes[a].name for a in sorted(wrong))
+        raise ValueError(f"{names}: a value has several parents in the next level, so the levels are no hierarchy; use Attribute.nested or on_conflict='split'")
+    if wrong:
+        part = lambda d: F.coalesce(F.get("lv", F.lit(d)), F.lit("missing"))
+        lv = F.col("lv")
+        for a in wrong:
+            top = len(attributes[a].levels) - 1
+            within = [F.concat_ws("/", *(part(e) for e in range(top, d - 1, -1))) for d in range(top)]
+            lv = F.when(F.col("attr_id") == a, F.array(*within, F.get("lv", F.lit(top)))).otherwise(lv)
+        attributes = [x.nested() if a in wrong else x for a, x in enumerate(attributes)]
+        return category_values(hist.withColumn("lv", lv), attributes, least)
+    for r in found:
         out.setdefault((r["attr_id"], r["depth"]), []).append(r)
-    parents = [(i, d) for i, a in enumerate(attributes) for d in range(len(a.levels) - 1) if a.kind == "categorical"]
-    if parents:
-        up = F.explode(F.array(*(F.struct(F.lit(i).alias("a"), F.lit(d).alias("d"), F.expr(attributes[i].levels[d]).cast("string").alias("v"), F.expr(attributes[i].levels[d + 1]).cast("string").alias("p")) for i, d in parents)))
-        kept = df.sparkSession.createDataFrame([(i, d, r["value"]) for (i, d), rows in out.items() for r in rows], "a int, d int, v string")
-        edges = df.select(up.alias("c")).select("c.*").distinct().join(F.broadcast(kept), ["a", "d", "v"], "left_semi")
-        for r in edges.collect():  # the kept values' own
-            out.setdefault((r["a"], r["d"], "up"), []).append((r["v"], r["p"]))
-    return out
+    return attributes, out
 
 
 def build_catalog(attributes, totals, trees, values, missing=None, include_root: bool = True) -> Catalog:
@@ -271,11 +315,8 @@ def build_catalog(attributes, totals, trees, values, missing=None, include_root:
         ids: dict[tuple[int, str | None], int] = {}
         top = len(attribute.levels) - 1
         for d in range(top, -1, -1):
-            up = dict(values.get((a, d, "up"), []))
             for r in sorted(values.get((a, d), []), key=lambda r: (r["value"] is not None, r["value"])):
-                parent, at, above = None, d + 1, up.get(r["value"])
-                if at <= top:
-                    parent = ids.get((at, above))
+                parent = ids.get((d + 1, r["parent"])) if d < top else None
                 ids[d, r["value"]] = len(items)
                 name = r["value"] if r["value"] is not None else "missing"
                 items.append(Item(len(items), a, attribute.name, parent, top - d, "value" if d == 0 else "group", f"{attribute.name}={name}", acc_of(r), None, None, r["value"], d == 0, d))
@@ -287,18 +328,19 @@ def build_catalog(attributes, totals, trees, values, missing=None, include_root:
 
 def binned(df: DataFrame, attributes: list[Attribute], cuts: dict[str, list[float]], min_support: float = 0.0, o: str = "o") -> Catalog:
     """A flat catalog from cut points of numeric attributes (manual, quantile or uniform)."""
+    digits = digits_of(df, o)
     totals = totals_of(df, o)
     numeric = [(i, a) for i, a in enumerate(attributes) if a.kind == "numeric"]
     trees: dict[int, list] = {}
     if numeric:
-        from ..functions.outcomes import accumulate
 
         def code(a: Attribute) -> Column:
             v = F.expr(a.levels[0]).cast("double")
             return F.when(v.isNotNull() & ~F.isnan(v), sum(((v > c).cast("int") for c in sorted(set(cuts[a.name]))), F.lit(0)))
 
         cells = F.explode(F.array(*(F.struct(F.lit(i).alias("attr_id"), code(a).alias("bin")) for i, a in numeric)))
-        for r in df.select(cells.alias("c"), F.col(o).alias("o")).select("c.*", "o").where("bin IS NOT NULL").groupBy("attr_id", "bin").agg(*accumulate()).orderBy("attr_id", "bin").collect():
+        long = df.select(cells.alias("c"), whole(df, o, digits).alias("o")).select("c.*", "o").where("bin IS NOT NULL")
+        for r in long.groupBy("attr_id", "bin").agg(*accumulate("o", wide(df, o))).orderBy("attr_id", "bin").collect():
             own = sorted(set(cuts[attributes[r["attr_id"]].name]))
             b = r["bin"]
             trees.setdefault(r["attr_id"], []).append(
@@ -306,7 +348,8 @@ def binned(df: DataFrame, attributes: list[Attribute], cuts: dict[str, list[floa
             )
         for a, nodes in trees.items():
             nodes.insert(0, {"node": 0, "parent": None, "level": 0, "lo": None, "hi": None, "split_at": None, "gain": None, **{k: sum(r[k] for r in nodes) for k in ("cnt", "n_def", "o_sum", "o_sq")}})
-    return build_catalog(attributes, totals, trees, category_values(df, attributes, least_count(min_support, totals.cnt), o))
+    attributes, values = category_values(profile(df, [a for a in attributes], o, digits), attributes, least_count(min_support, totals.cnt))
+    return build_catalog(attributes, totals, trees, values)
 
 
 def quantile_cuts(df: DataFrame, attributes: list[Attribute], bins: int, exact: bool = True) -> dict[str, list[float]]:
@@ -346,10 +389,9 @@ def render_tree(catalog: Catalog, attr: str) -> str:
 def joint_tree(df: DataFrame, attributes: list[Attribute], tree_support: float = 0.1, criterion: str = "divergence", o: str = "o", max_depth: int = 32) -> list[dict]:
     """One tree over all attributes: a node is cut on the attribute of largest gain (numeric: value at most a; categorical: one
     value against the rest). Levels are rounds of one scan; nodes are bounded by 2/s_t. Ties: attribute order, then least cut or value."""
-    from ..functions.outcomes import accumulate
-
     totals = totals_of(df, o)
     _check(df, criterion, o, totals)
+    sums = accumulate(whole(df, o, totals.digits), wide(df, o))
     least = least_count(tree_support, totals.cnt)
     nodes = [{"node": 0, "parent": None, "level": 0, "tests": (), "acc": totals, "split": None}]
     open_nodes = [0]
@@ -368,8 +410,8 @@ def joint_tree(df: DataFrame, attributes: list[Attribute], tree_support: float =
     while open_nodes and nodes[open_nodes[0]]["level"] < max_depth:
         structs = [F.struct(F.lit(i).alias("attr_id"), F.expr(e).cast("double").alias("v"), F.lit(None).cast("string").alias("value")) for i, e in numeric]
         structs += [F.struct(F.lit(i).alias("attr_id"), F.lit(None).cast("double").alias("v"), F.expr(e).cast("string").alias("value")) for i, e in categorical]
-        long = df.withColumn("node", place(open_nodes)).where("node IS NOT NULL").select("node", F.explode(F.array(*structs)).alias("c"), F.col(o).alias("o")).select("node", "c.*", "o")
-        hist = cut(long.groupBy("node", "attr_id", "v", "value").agg(*accumulate()))
+        long = df.withColumn("node", place(open_nodes)).where("node IS NOT NULL").select("node", F.explode(F.array(*structs)).alias("c"), whole(df, o, totals.digits).alias("o")).select("node", "c.*", "o")
+        hist = cut(long.groupBy("node", "attr_id", "v", "value").agg(*accumulate("o", wide(df, o))))
         by_value = best_split(hist.where("v IS NOT NULL"), ["node", "attr_id"], totals.cnt, least, criterion).select("node", "attr_id", "v", F.lit(None).cast("string").alias("value"), "gain")
         whole = Window.partitionBy("node", "attr_id")
         ones = hist.where("value IS NOT NULL").select("node", "attr_id", "value", *(F.col(c).alias(f"l_{c}") for c in ("cnt", "n_def", "o_sum")), *(F.sum(c).over(whole).alias(f"t_{c}") for c in ("cnt", "n_def", "o_sum")))
@@ -390,8 +432,8 @@ def joint_tree(df: DataFrame, attributes: list[Attribute], tree_support: float =
                 nodes.append({"node": len(nodes), "parent": r["node"], "level": nodes[r["node"]]["level"] + 1, "tests": (*nodes[r["node"]]["tests"], t), "acc": None, "split": None})
                 fresh.append(len(nodes) - 1)
         if fresh:
-            placed = df.withColumn("node", place(fresh)).where("node IS NOT NULL").groupBy("node").agg(*accumulate(o)).collect()
+            placed = df.withColumn("node", place(fresh)).where("node IS NOT NULL").groupBy("node").agg(*sums).collect()
             for r in placed:
-                nodes[r["node"]]["acc"] = acc_of(r)
+                nodes[r["node"]]["acc"] = acc_of(r, totals.digits)
         open_nodes = fresh
     return nodes

@@ -12,7 +12,7 @@ from ..spec import least_count
 from . import cells as cell_ops
 from .items import Catalog
 from .measures import evaluate
-from .mining import STRATEGIES, choose
+from .mining import STRATEGIES, Problem, choose
 
 
 @dataclass
@@ -25,11 +25,13 @@ class Exploration:
     strategy: str
 
 
-def _mine(cells: DataFrame, catalog: Catalog, kept: set[int], leaves_only: bool, support: float, max_len, strategy: str):
-    paths = {i: [i] for i in kept} if leaves_only else catalog.generalisations(kept)
+def _mine(cells: DataFrame, catalog: Catalog, kept: set[int], leaves_only: bool, support: float, max_len, strategy: str, signs: dict[int, int] | None = None):
+    frequent = catalog.frequent(support) | kept
+    paths = {i: [i] for i in kept} if leaves_only else catalog.generalisations(kept, frequent)
     by_attr = [{i.item_id for i in catalog.of(a) if i.item_id in kept} for a in range(len(catalog.attributes))]
-    strategy = choose(paths, by_attr, max_len) if strategy == "auto" else strategy
-    return STRATEGIES[strategy](cells, paths, by_attr, least_count(support, catalog.totals.cnt), max_len), strategy
+    problem = Problem(paths, by_attr, least_count(support, catalog.totals.cnt), catalog.totals, max_len, signs or {})
+    strategy = choose(problem, cells.count()) if strategy == "auto" else strategy
+    return STRATEGIES[strategy](cells, problem), strategy
 
 
 def mine_cells(cells: DataFrame, catalog: Catalog, support: float, max_len=None, strategy: str = "auto", scale: float = 1.0, kept=None, leaves_only=False) -> Exploration:
@@ -40,17 +42,16 @@ def mine_cells(cells: DataFrame, catalog: Catalog, support: float, max_len=None,
 
 def explore(df: DataFrame, catalog: Catalog, support: float, o: str = "o", max_len=None, strategy: str = "auto", direction: str = "complete", scope: str = "tree", scale: float = 1.0) -> Exploration:
     """Hierarchical exploration. ``direction``: complete, or pruned to ``positive``, ``negative`` or ``both`` polarities."""
-    kept = catalog.frequent(support)
-    cells = cell_ops.build(df, catalog, kept, o)
+    cells = prepared_cells(df, catalog, support, o)
     if direction == "complete":
-        return mine_cells(cells, catalog, support, max_len, strategy, scale, kept)
+        return mine_cells(cells, catalog, support, max_len, strategy, scale)
     return pruned(cells, catalog, support, direction, scope, max_len, strategy, scale)
 
 
 def explore_base(df: DataFrame, catalog: Catalog, support: float, o: str = "o", max_len=None, strategy: str = "auto", scale: float = 1.0) -> Exploration:
     """The explorer without hierarchies: leaf items only, an infrequent leaf isn't rolled up."""
     kept = catalog.frequent(support, leaves_only=True)
-    cells = cell_ops.build(df, catalog, kept, o, roll_up=False)
+    cells = cut(cell_ops.build(df, catalog, kept, o, roll_up=False))
     return mine_cells(cells, catalog, support, max_len, strategy, scale, kept, leaves_only=True)
 
 
@@ -60,17 +61,15 @@ def polarity_kept(catalog: Catalog, support: float, sign: int, scope: str = "tre
 
 
 def pruned(cells: DataFrame, catalog: Catalog, support: float, direction: str = "both", scope: str = "tree", max_len=None, strategy: str = "auto", scale: float = 1.0) -> Exploration:
-    """Searches of one sign each, from the same cells re-coded with their own items; patterns found by both appear once."""
-    signs = {"positive": [1], "negative": [-1], "both": [1, -1]}[direction]
-    parts, all_kept, used = [], set(), strategy
-    for sign in signs:
-        kept = polarity_kept(catalog, support, sign, scope)
-        own = cell_ops.recode(cells, catalog, kept)
-        found, used = _mine(own, catalog, kept, False, support, max_len, strategy)
-        parts.append(found)
-        all_kept |= kept
-    found = parts[0] if len(parts) == 1 else parts[0].union(parts[1]).dropDuplicates(["items"])
-    return Exploration(evaluate(found, catalog, scale), catalog, all_kept, used)
+    """A search of one sign, or of both in one pass: patterns of which no two items have opposite signs, counted from the same cells."""
+    signs: dict[int, int] = {}
+    if direction == "both":
+        kept = catalog.frequent(support)
+        signs = {i: s for i in kept if (scope != "tree" or catalog[i].kind in ("range", "missing")) and (s := catalog.polarity(i))}
+    else:
+        kept = polarity_kept(catalog, support, {"positive": 1, "negative": -1}[direction], scope)
+    found, used = _mine(cells, catalog, kept, False, support, max_len, strategy, signs)
+    return Exploration(evaluate(found, catalog, scale), catalog, kept, used)
 
 
 def prepared_cells(df: DataFrame, catalog: Catalog, support: float, o: str = "o") -> DataFrame:
@@ -80,6 +79,6 @@ def prepared_cells(df: DataFrame, catalog: Catalog, support: float, o: str = "o"
 
 def compare(full: DataFrame, part: DataFrame) -> DataFrame:
     """Patterns of two explorations side by side: which has it and both divergences."""
-    a = full.select(F.col("pattern"), F.col("divergence").alias("d_full"))
-    b = part.select(F.col("pattern"), F.col("divergence").alias("d_part"))
-    return a.join(b, "pattern", "full")
+    a = full.select("items", F.col("divergence").alias("d_full"))
+    b = part.select("items", F.col("divergence").alias("d_part"))
+    return a.join(b, "items", "full")

@@ -5,7 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.outcomes import accumulate
+from ..functions.outcomes import accumulate, digits_of, whole, wide
+from ..spec import Attribute
 
 #: Distinct values of an attribute beyond which its tree isn't grown in one task.
 TASK_BINS = 1 << 20
@@ -38,15 +39,32 @@ def on_grid(value: Column, cuts: list[float]) -> Column:
     return F.coalesce(F.get(part, F.array_size(F.filter(part, lambda c: c < value))), F.lit(1.7976931348623157e308))
 
 
+def _value(expr: str, grid: list[float] | None) -> Column:
+    value = F.expr(expr).cast("double")
+    value = F.when(~F.isnan(value), value + F.lit(0.0))
+    return value if grid is None else F.when(value.isNotNull(), on_grid(value, grid))
+
+
 def histogram(df: DataFrame, numeric: list[tuple[int, str]], o: str = "o", grid: dict[int, list[float]] | None = None) -> DataFrame:
     """(attr_id, v, cnt, n_def, o_sum, o_sq); rows with a missing or NaN value are left out."""
+    structs = [F.struct(F.lit(a).alias("attr_id"), _value(e, (grid or {}).get(a)).alias("v")) for a, e in numeric]
+    long = df.select(F.explode(F.array(*structs)).alias("c"), whole(df, o, digits_of(df, o)).alias("o")).select("c.*", "o")
+    return long.where("v IS NOT NULL").groupBy("attr_id", "v").agg(*accumulate("o", wide(df, o)))
+
+
+def profile(df: DataFrame, attributes: list[Attribute], o: str = "o", digits: int = 0, grid: dict[int, list[float]] | None = None) -> DataFrame:
+    """All that discretization asks of the rows, by one scan and one aggregate: (attr_id, v, lv, cnt, n_def, o_sum, o_sq) with the values
+    of numeric attributes as v (null where missing) and of categorical ones as lv, the values of all levels, the finest first."""
+    some = any(a.kind != "numeric" for a in attributes)
     structs = []
-    for a, e in numeric:
-        value = F.expr(e).cast("double")
-        value = F.when(~F.isnan(value), value + F.lit(0.0))
-        structs.append(F.struct(F.lit(a).alias("attr_id"), (F.when(value.isNotNull(), on_grid(value, grid[a])) if grid and a in grid else value).alias("v")))
-    long = df.select(F.explode(F.array(*structs)).alias("c"), F.col(o).alias("o")).select("c.*", "o")
-    return long.where("v IS NOT NULL").groupBy("attr_id", "v").agg(*accumulate())
+    for i, a in enumerate(attributes):
+        number = a.kind == "numeric"
+        v = _value(a.levels[0], (grid or {}).get(i)) if number else F.lit(None).cast("double")
+        lv = [(F.lit(None) if number else F.array(*(F.expr(e).cast("string") for e in a.levels))).cast("array<string>").alias("lv")] if some else []
+        structs.append(F.struct(F.lit(i).alias("attr_id"), v.alias("v"), *lv))
+    long = df.select(F.explode(F.array(*structs)).alias("c"), whole(df, o, digits).alias("o")).select("c.*", "o")
+    out = long.groupBy("attr_id", "v", *(["lv"] if some else [])).agg(*accumulate("o", wide(df, o)))
+    return out if some else out.withColumn("lv", F.lit(None).cast("array<string>"))
 
 
 def prefix_sums(hist: DataFrame, keys: list[str]) -> DataFrame:

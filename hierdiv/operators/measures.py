@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import math
+from decimal import Decimal
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -11,7 +12,8 @@ from .items import Catalog, Totals
 
 
 def value() -> Column:
-    return F.try_divide(F.col("o_sum"), F.col("n_def"))
+    """The mean in units."""
+    return F.try_divide(F.col("o_sum").cast("double"), F.col("n_def"))
 
 
 def divergence(t: Totals) -> Column:
@@ -29,7 +31,8 @@ def dataset_variance(t: Totals) -> float | None:
 
 
 def _rest(t: Totals) -> tuple[Column, Column, Column]:
-    return F.lit(t.n_def) - F.col("n_def"), F.lit(t.o_sum) - F.col("o_sum"), F.lit(t.o_sq).cast("double") - F.col("o_sq").cast("double")
+    whole = lambda x, c: (F.lit(Decimal(x)).cast("decimal(38,0)") - F.col(c).cast("decimal(38,0)")).cast("double")
+    return F.lit(t.n_def) - F.col("n_def"), whole(t.o_sum, "o_sum"), whole(t.o_sq, "o_sq")
 
 
 def welch_parts(t: Totals, against: str = "dataset", posterior: bool = False) -> tuple[Column, Column, Column, Column, Column]:
@@ -83,20 +86,22 @@ def entropy_of(k_pos: int, k_neg: int) -> float:
 
 
 def evaluate(patterns: DataFrame, catalog: Catalog, scale: float = 1.0) -> DataFrame:
-    """Patterns with label, length, support, value, divergence and t. ``scale``: units of the outcome in one of its whole numbers."""
+    """Patterns with names, length, support, value, divergence and t. ``pattern`` is for readers; ``key`` is what results of two engines are
+    compared by; patterns are told apart by ``items``. ``scale``: units of the outcome in one of its whole numbers."""
     t = catalog.totals
-    names = catalog.labels()
-    label = F.array_join(F.transform("items", lambda i: F.element_at(names, i)), " & ")
+    keys, names = catalog.labels(), catalog.names()
+    joined = lambda of: F.array_join(F.transform("items", lambda i: F.element_at(of, i)), " & ")
+    unit = scale * t.unit
     return patterns.select(
-        "items", label.alias("pattern"), F.size("items").alias("length"), "cnt", "n_def", "o_sum", "o_sq", (F.col("cnt") / F.lit(t.cnt)).alias("support"),
-        (value() / scale).alias("value"), (divergence(t) / scale).alias("divergence"), welch_t(t).alias("t"),
+        "items", joined(names).alias("pattern"), joined(keys).alias("key"), F.size("items").alias("length"), "cnt", "n_def", "o_sum", "o_sq", (F.col("cnt") / F.lit(t.cnt)).alias("support"),
+        (value() / unit).alias("value"), (divergence(t) / unit).alias("divergence"), welch_t(t).alias("t"),
     )
 
 
 def reported(patterns: DataFrame, places: int = 6) -> DataFrame:
     """The columns that results are compared by. Rounding of exact halves differs by engine, so values are shifted off them."""
     near = lambda c: F.round(F.col(c) + F.lit(1e-10), places).alias(c)
-    return patterns.select("pattern", "length", "cnt", "n_def", near("support"), near("value"), near("divergence"), F.round("t", 4).alias("t"))
+    return patterns.select(F.col("key").alias("pattern"), "length", "cnt", "n_def", near("support"), near("value"), near("divergence"), F.round("t", 4).alias("t"))
 
 
 def extremes(patterns: DataFrame) -> DataFrame:
@@ -118,9 +123,9 @@ def pattern_counts(patterns: DataFrame) -> DataFrame:
 
 
 def best(patterns: DataFrame, by: str = "divergence", k: int = 1) -> DataFrame:
-    """Top k: by divergence, negative, or absolute; ties by pattern."""
+    """Top k: by divergence, negative, or absolute; ties by key."""
     order = {"divergence": F.desc(F.round("divergence", 9)), "negative": F.asc(F.round("divergence", 9)), "absolute": F.desc(F.round(F.abs("divergence"), 9))}[by]
-    return patterns.where("divergence IS NOT NULL").orderBy(order, "pattern").limit(k)
+    return patterns.where("divergence IS NOT NULL").orderBy(order, "key").limit(k)
 
 
 def best_ranges(patterns: DataFrame, catalog: Catalog, spark) -> DataFrame:

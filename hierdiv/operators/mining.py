@@ -1,54 +1,108 @@
 """Frequent generalized patterns from cells, by three strategies with equal results.
 
-All take cells, the kept items on each code's path, the least count and the greatest length, and return
-(items array<int> sorted, cnt, n_def, o_sum, o_sq). Items of one attribute never meet in a pattern.
+All take cells, the kept items on each code's path, the kept items of each attribute, the least count, the greatest length and, for
+polarity pruning, the signs of items; and return (items array<int> sorted, cnt, n_def, o_sum, o_sq). Items of one attribute never meet
+in a pattern, nor do items of opposite signs: a search of both signs is one pass, with mixed candidates refused before they are counted.
+
+``cube`` stays in generated code and serves few attributes. With many, cells hardly compress, and an occurrence per cell and pattern
+would pass rows x items^k through a shuffle; ``levelwise`` and ``growth`` count in blocks of cells instead, by products of a 0/1 matrix with
+the sums or by numbers of bits, where generated code would write every candidate of every row. ``levelwise`` leaves cells where they are and sends one row per candidate
+and task; ``growth`` takes cells of a checked size to all tasks and mines the subtrees of first items in parallel.
 """
 
 from __future__ import annotations
 
+import math
+from collections.abc import Iterator
+from dataclasses import dataclass, field
+from itertools import chain
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.outcomes import merge
 from ..session import cut
-from .items import literal_map
+from .arrays import Weights
+from .items import Totals
 
 ACC = ["cnt", "n_def", "o_sum", "o_sq"]
+#: Entries of the 0/1 matrix (cells x items) up to which cells go to all tasks; beyond it they stay where they are.
+GROWTH_ENTRIES = 1 << 25
+#: Cells of a block, bytes of sums that a pass holds in each task, and prefixes that it is told at most.
+BLOCK, HELD_BYTES, PREFIXES = 1 << 15, 128 << 20, 1 << 20
+
+
+@dataclass(frozen=True)
+class Problem:
+    """What to mine: codes -> kept items of their paths, kept items by attribute, and what bounds a pattern."""
+
+    paths: dict[int, list[int]]
+    by_attr: list[set[int]]
+    least: int
+    totals: Totals
+    max_len: int | None = None
+    #: Items of positive and of negative sign; others go with both.
+    signs: dict[int, int] = field(default_factory=dict)
+
+    @property
+    def longest(self) -> int:
+        return min(len(self.by_attr), self.max_len or len(self.by_attr))
+
+    def columns(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Items in order of attribute and id, with their attributes and signs."""
+        own = [(a, i) for a, items in enumerate(self.by_attr) for i in sorted(items)]
+        return np.array([i for _, i in own], np.int32), np.array([a for a, _ in own], np.int32), np.array([self.signs.get(i, 0) for _, i in own], np.int8)
+
+    def encoder(self) -> np.ndarray:
+        """0/1 rows: which columns a code stands for; the last row is no code."""
+        items = self.columns()[0]
+        place = {int(i): k for k, i in enumerate(items)}
+        out = np.zeros((max(self.paths, default=0) + 2, len(items)), np.uint8)
+        for code, path in self.paths.items():
+            out[code, [place[i] for i in path if i in place]] = 1
+        return out
 
 
 def _paths(paths: dict[int, list[int]]) -> Column:
-    from itertools import chain
-
     if not paths:
         return F.expr("map(-1, array(-1))")
-    return F.create_map(*chain.from_iterable((F.lit(k), F.array(*map(F.lit, v))) for k, v in paths.items()))
+    return F.create_map(*chain.from_iterable((F.lit(k), F.array(*map(F.lit, v)).cast("array<int>")) for k, v in paths.items()))
 
 
 def _of(code: str, paths: dict[int, list[int]], own: set[int]) -> Column:
-    return F.try_element_at(_paths({k: v for k, v in paths.items() if k in own}), F.col(code))
+    """The kept items of a code of one attribute."""
+    return F.try_element_at(_paths({k: v for k, v in paths.items() if v and v[0] in own}), F.col(code))
 
 
-def cube(cells: DataFrame, paths: dict[int, list[int]], by_attr: list[set[int]], least: int, max_len: int | None = None) -> DataFrame:
+def cube(cells: DataFrame, p: Problem) -> DataFrame:
     """Attribute at a time: each code becomes null or one of its items, and rows are merged before the next attribute.
     A choice for the attributes so far whose rows, over all codes of the others, are too few has no frequent extension; it goes."""
-    n = len(by_attr)
+    n, max_len = len(p.by_attr), p.max_len
     done: list[str] = []
-    out = cells
+    signed = [F.lit("_sign")] * bool(p.signs)
+    out = cells.withColumn("_sign", F.lit(0)) if signed else cells
+    keys = [f"c{i}" for i in range(n)] + ["_sign"] * bool(signed)
+    signs = F.create_map(*chain.from_iterable((F.lit(k), F.lit(v)) for k, v in p.signs.items())) if signed else None
     for j in range(n):
         c = f"c{j}"
-        options = F.concat(F.array(F.lit(None).cast("int")), F.coalesce(_of(c, paths, by_attr[j]), F.array().cast("array<int>")))
+        options = F.concat(F.array(F.lit(None).cast("int")), F.coalesce(_of(c, p.paths, p.by_attr[j]), F.array().cast("array<int>")))
         out = out.withColumn(c, F.explode(options))
         done.append(c)
+        if signed:
+            own = F.coalesce(F.try_element_at(signs, F.col(c)), F.lit(0))
+            out = out.where(F.col("_sign") * own >= 0).withColumn("_sign", F.when(F.col("_sign") == 0, own).otherwise(F.col("_sign")))
         if max_len is not None and j + 1 > max_len:
             out = out.where(sum((F.col(x).isNotNull().cast("int") for x in done), F.lit(0)) <= max_len)
-        out = out.groupBy(*(f"c{i}" for i in range(n))).agg(*merge())
+        out = out.groupBy(*keys).agg(*merge())
         if 0 < j < n - 1 and n > 4:
             out = cut(out)  # read twice below
-            kept = out.groupBy(*done).agg(F.sum("cnt").alias("_n")).where(F.col("_n") >= least).select(*(F.col(x).alias(f"_{x}") for x in done))
+            kept = out.groupBy(*done).agg(F.sum("cnt").alias("_n")).where(F.col("_n") >= p.least).select(*(F.col(x).alias(f"_{x}") for x in done))
             match = [F.col(x).eqNullSafe(F.col(f"_{x}")) for x in done]
             out = out.join(kept, match, "left_semi")
     items = F.array_compact(F.array(*(F.col(f"c{i}") for i in range(n))))
-    return out.where(F.col("cnt") >= least).select(items.alias("items"), *ACC).where(F.size("items") > 0)
+    return out.where(F.col("cnt") >= p.least).select(items.alias("items"), *ACC).where(F.size("items") > 0)
 
 
 def _tagged(code: str, attr: int, paths: dict[int, list[int]], own: set[int]) -> Column:
@@ -62,98 +116,270 @@ def items_of_cells(numbered: DataFrame, paths: dict[int, list[int]], by_attr: li
     return numbered.select("cell", per.alias("i")).select("cell", "i.attr", "i.item")
 
 
-def levelwise(cells: DataFrame, paths: dict[int, list[int]], by_attr: list[set[int]], least: int, max_len: int | None = None) -> DataFrame:
-    """Length at a time: occurrences of frequent patterns in cells are extended by items of later attributes, counted, and
-    kept where frequent. Each length ends with a checkpoint."""
-    n = len(by_attr)
-    numbered = cut(cells.withColumn("cell", F.monotonically_increasing_id()))
-    cell_items = cut(items_of_cells(numbered, paths, by_attr))
-    sums = numbered.select("cell", *ACC)
-    occurrences = cell_items.select("cell", F.array("item").alias("items"), F.col("attr").alias("last"))
-    found, length = None, 1
-    while True:
-        counted = occurrences.join(sums, "cell").groupBy("items").agg(*merge()).where(F.col("cnt") >= least)
-        counted = cut(counted)
-        if found is not None and counted.isEmpty():
-            return found
-        found = counted if found is None else found.union(counted)
-        if length == min(n, max_len or n):
-            return found
-        alive = occurrences.join(counted.select("items"), "items", "left_semi")
-        more = cell_items.withColumnRenamed("attr", "next")
-        occurrences = cut(alive.join(more, "cell").where("next > last").select("cell", F.concat("items", F.array("item")).alias("items"), F.col("next").alias("last")))
-        length += 1
-
-
-def mine_base(rows, least: int, max_len: int) -> list[tuple]:
-    """All frequent patterns of a conditional base, by recursion on its attributes from the last. ``rows``: per cell a list of
-    (attribute, items) and sums."""
-    out = []
-
-    def step(base, suffix):
-        if len(suffix) >= max_len:
-            return
-        groups: dict[tuple[int, int], list] = {}
-        for at, (attrs, _) in enumerate(base):
-            for k, (a, items) in enumerate(attrs):
-                for i in items:
-                    groups.setdefault((a, i), []).append((at, k))
-        for (_, i), hits in sorted(groups.items()):
-            sums = [sum(base[at][1][x] for at, _ in hits) for x in range(4)]
-            if sums[0] >= least:
-                pattern = (i, *suffix)
-                out.append((pattern, *sums))
-                step([(base[at][0][:k], base[at][1]) for at, k in hits], pattern)
-
-    step(rows, ())
-    return out
-
-
-_GROWN = "items array<int>, cnt long, n_def long, o_sum long, o_sq decimal(38,0)"
+def _wide(cells: DataFrame) -> bool:
+    return cells.schema["o_sum"].dataType.typeName() == "decimal"
 
 
-def growth(cells: DataFrame, paths: dict[int, list[int]], by_attr: list[set[int]], least: int, max_len: int | None = None) -> DataFrame:
-    """Pattern growth: one shuffle deals cells to the items they hold (with the earlier attributes only), and each item's
-    conditional base is mined in a task. A base holds distinct code combinations, merged before the shuffle."""
-    n, longest = len(by_attr), max_len or len(by_attr)
+def _codes(table: pa.Table | pa.RecordBatch, n: int) -> np.ndarray:
+    return np.stack([table.column(f"c{j}").fill_null(-1).to_numpy(zero_copy_only=False) if isinstance(table, pa.RecordBatch) else table.column(f"c{j}").fill_null(-1).to_numpy() for j in range(n)], axis=1).astype(np.int64)
 
-    def share(j: int) -> Column:
-        own = F.coalesce(_of(f"c{j}", paths, by_attr[j]), F.array().cast("array<int>"))
-        earlier = [(F.col(f"c{i}") if i < j else F.lit(None).cast("int")).alias(f"b{i}") for i in range(n)]
-        return F.transform(own, lambda i: F.struct(i.alias("suffix"), *earlier))
 
-    base = cells.select(F.explode(F.concat(*map(share, range(n)))).alias("s"), *ACC).select("s.*", *ACC)
-    base = base.groupBy("suffix", *(f"b{i}" for i in range(n))).agg(*merge())
-
-    def mine(key, frame):
-        from decimal import Decimal
-
-        import pandas as pd
+def _matrix(codes: np.ndarray, encoder: np.ndarray) -> np.ndarray:
+    """Cells by items."""
+    out = np.zeros((len(codes), encoder.shape[1]), np.uint8)
+    codes = np.where((codes < 0) | (codes >= len(encoder) - 1), len(encoder) - 1, codes)  # the last row: no kept item
+    for j in range(codes.shape[1]):
+        out |= encoder[codes[:, j]]
+    return out
 
-        columns = [frame[f"b{i}"].tolist() for i in range(n)]
-        sums = [[int(x) for x in frame[c]] for c in ACC]
-        rows = [
-            ([(i, paths[int(columns[i][r])]) for i in range(n) if not pd.isna(columns[i][r])], tuple(s[r] for s in sums))
-            for r in range(len(frame))
-        ]
-        total = [sum(s) for s in sums]
-        if total[0] < least:
-            return pd.DataFrame(columns=["items", *ACC])
-        found = [((), *total), *mine_base(rows, least, longest - 1)]
-        return pd.DataFrame([([*p, int(key[0])], c, d, s, Decimal(q)) for p, c, d, s, q in found], columns=["items", *ACC])
 
-    return base.groupBy("suffix").applyInPandas(mine, _GROWN)
+def _pattern_rows(items: list[list[int]], arrays: list[pa.Array]) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array(items, pa.list_(pa.int32())), *arrays], ["items", *ACC])
+
+
+# --- growth ---------------------------------------------------------------------------------------
+
+
+def _bits(columns: np.ndarray) -> np.ndarray:
+    """Rows of 0/1 columns (rows x columns) as words of 64 bits, a row of words for each column."""
+    packed = np.packbits(columns.T.astype(np.uint8), axis=1)
+    return np.ascontiguousarray(np.pad(packed, ((0, 0), (0, -packed.shape[1] % 8)))).view(np.uint64)
+
+
+def _ones(words: np.ndarray) -> np.ndarray:
+    return np.bitwise_count(words).sum(axis=-1, dtype=np.int64)
+
+
+class Held:
+    """Cells as bit sets. Counts of cells that stand for one row each, and sums of 0/1 outcomes, are numbers of bits; other sums are taken over
+    the cells of a frequent pattern."""
+
+    def __init__(self, matrix: np.ndarray, sums: np.ndarray, weights: Weights, item, attr, sign):
+        self.item, self.attr, self.sign = item, attr, sign
+        rows = sums[:, 0].sum()
+        boolean = weights.q == 0 and weights.s == 1
+        if boolean and rows <= max(4 * len(sums), BLOCK):  # a row of each cell for each of its rows, by outcome
+            counts = sums.astype(np.int64)
+            defined = counts[:, 1] if weights.counted else counts[:, 0]
+            o = counts[:, -1]
+            kinds = [(o, 1, 1), (defined - o, 1, 0), (counts[:, 0] - defined, 0, 0)]
+            matrix = np.concatenate([np.repeat(matrix, n, axis=0) for n, _, _ in kinds])
+            flags = np.concatenate([np.tile([[d, x]], (int(n.sum()), 1)) for n, d, x in kinds])
+            self.cells, self.sums = None, None
+            self.flags = _bits(flags[:, 0 if weights.counted else 1 :])
+            self.planes = None
+        else:
+            self.sums = sums
+            counts = sums[:, 0].astype(np.int64)
+            self.planes = _bits(np.stack([(counts >> k) & 1 for k in range(max(1, int(counts.max(initial=1)).bit_length()))], axis=1))
+        self.items = _bits(matrix)
+
+    def counts(self, sets: np.ndarray) -> np.ndarray:
+        if self.planes is None:
+            return _ones(sets)
+        return sum(_ones(sets & plane) << k for k, plane in enumerate(self.planes))
+
+    def rest(self, sets: np.ndarray, counts: np.ndarray) -> np.ndarray:
+        """All sums of the sets' cells."""
+        if self.planes is None:
+            return np.stack([counts, *(_ones(sets & flag) for flag in self.flags)], axis=1)
+        inside = np.unpackbits(sets.view(np.uint8), axis=1, count=len(self.sums))
+        return np.rint(np.stack([self.sums[np.flatnonzero(x)].sum(axis=0) for x in inside])).astype(np.int64)
+
+
+def _grow(held: Held, least: int, longest: int, unit: tuple[int, int], items: list, sums: list) -> None:
+    """All frequent patterns that begin with an item and go on in one later attribute (or, of length one, don't go on)."""
+    first, second = unit
+    if second < 0:
+        own = held.items[first : first + 1]
+        items.append([int(held.item[first])])
+        sums.append(held.rest(own, held.counts(own)))
+        return
+
+    def step(prefix: list, polarity: int, sets: np.ndarray, ext: np.ndarray, heads: int) -> None:
+        """``ext``: columns that may follow, with their cells within the prefix's; only the first ``heads`` of them do here."""
+        counts = held.counts(sets)
+        frequent = counts >= least
+        here = np.flatnonzero(frequent[:heads])
+        if not len(here):
+            return
+        sums.append(held.rest(sets[here], counts[here]))
+        items.extend([*prefix, x] for x in held.item[ext[here]].tolist())
+        if len(prefix) + 1 >= longest:
+            return
+        attrs, signs = held.attr[ext], held.sign[ext]
+        for k in here.tolist():
+            own = polarity or int(signs[k])
+            after = frequent & (attrs > attrs[k])
+            if own:
+                after &= signs * own >= 0
+            after = np.flatnonzero(after)
+            if len(after):
+                step([*prefix, int(held.item[ext[k]])], own, sets[after] & sets[k], ext[after], len(after))
+
+    fits = held.sign * held.sign[first] >= 0
+    ext = np.flatnonzero(((held.attr == second) | (held.attr > second) & (longest > 2)) & fits)
+    heads = int((held.attr[ext] == second).sum())
+    if heads:
+        step([int(held.item[first])], int(held.sign[first]), held.items[ext] & held.items[first], ext, heads)
+
+
+def growth(cells: DataFrame, p: Problem) -> DataFrame:
+    """Pattern growth from cells that all tasks hold; more cells than they may hold are left to ``levelwise``. A unit of work is a first item with the
+    attribute of the second; units are dealt out by falling share of work."""
+    item, attr, sign = p.columns()
+    n, spark = len(p.by_attr), cells.sparkSession
+    most = GROWTH_ENTRIES // max(1, len(item))
+    weights = Weights.of(p.totals, _wide(cells))
+    schema = f"items array<int>, {weights.schema}"
+    if not len(item):
+        return spark.createDataFrame([], schema)
+    table = cells.select(*(f"c{j}" for j in range(n)), *ACC).limit(most + 1).toArrow()
+    if table.num_rows > most:
+        return levelwise(cells, p)
+    matrix, sums = _matrix(_codes(table, n), p.encoder()), weights.matrix(table)
+    counts = matrix.T.astype(np.float64) @ sums[:, 0]
+    alive = counts >= p.least
+    item, attr, sign, counts = item[alive], attr[alive], sign[alive], counts[alive]
+    work = [(k, a) for k in range(len(item)) for a in (-1, *range(int(attr[k]) + 1, n)) if a < 0 or p.longest > 1]
+    work.sort(key=lambda u: (-float(counts[u[0]]) * (2.0 ** (n - u[1]) if u[1] >= 0 else 0.0), u))
+    held = Held(np.ascontiguousarray(matrix[:, alive]), sums, weights, item, attr, sign)
+    shared = spark.sparkContext.broadcast(held)  # at most GROWTH_ENTRIES bits, for at most four rows a cell, and the sums
+    parts = max(1, min(len(work), 8 * spark.sparkContext.defaultParallelism))
+    least, longest = p.least, p.longest
+
+    def mine(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for part in batch.column(0).to_pylist():
+                for unit in work[part::parts]:
+                    items: list = []
+                    found: list = []
+                    _grow(shared.value, least, longest, unit, items, found)
+                    rows = np.concatenate(found) if found else np.zeros((0, weights.width), np.int64)
+                    for at in range(0, len(items), 1 << 16):
+                        yield _pattern_rows(items[at : at + (1 << 16)], weights.arrays(rows[at : at + (1 << 16)]))
+
+    return spark.range(0, parts, 1, parts).mapInArrow(mine, schema)
+
+
+# --- levelwise ------------------------------------------------------------------------------------
+
+
+def _count_pairs(batches: Iterator[pa.RecordBatch], parents, encoder, n: int, item, attr, sign, weights: Weights) -> Iterator[pa.RecordBatch]:
+    """For each prefix (columns, its children's columns, their pairs that may be) the sums of prefix + pair over the task's cells."""
+    order = sorted(range(len(parents)), key=lambda q: parents[q][0])
+    sums = [np.zeros((weights.width, len(pairs)), np.int64) for _, _, pairs in parents]
+
+    def block(ones: np.ndarray, w: np.ndarray) -> None:
+        stack: list[tuple[int, np.ndarray]] = []  # the path to the present prefix, with the rows that hold it
+        whole = np.arange(len(ones))
+        for q in order:
+            prefix, children, pairs = parents[q]
+            common = 0
+            while common < min(len(stack), len(prefix)) and stack[common][0] == prefix[common]:
+                common += 1
+            del stack[common:]
+            for c in prefix[common:]:
+                above = stack[-1][1] if stack else whole
+                stack.append((c, above[ones[above, c] > 0]))
+            rows = stack[-1][1] if stack else whole
+            if not len(rows):
+                continue
+            own, mine = ones[np.ix_(rows, children)].astype(np.float64), w[rows]
+            a, b = pairs.T
+            for k in range(weights.width):
+                sums[q][k] += np.rint(((own * mine[:, k : k + 1]).T @ own)[a, b]).astype(np.int64)
+
+    held, rows = [], 0
+    for batch in batches:
+        held.append(batch)
+        rows += batch.num_rows
+        if rows >= BLOCK:
+            table = pa.Table.from_batches(held)
+            for at in range(0, rows, BLOCK):
+                part = table.slice(at, BLOCK)
+                block(_matrix(_codes(part, n), encoder), weights.matrix(part))
+            held, rows = [], 0
+    if rows:
+        table = pa.Table.from_batches(held)
+        block(_matrix(_codes(table, n), encoder), weights.matrix(table))
+    for (prefix, children, pairs), total in zip(parents, sums, strict=True):
+        some = np.flatnonzero(total[0])
+        if len(some):
+            head = [int(item[c]) for c in prefix]
+            names = [head + ([int(item[children[a]])] if a == b else [int(item[children[a]]), int(item[children[b]])]) for a, b in pairs[some].tolist()]
+            yield pa.RecordBatch.from_arrays([pa.array(names, pa.list_(pa.int32())), *(pa.array(total[k][some]) for k in range(weights.width))], ["items", *(f"w{k}" for k in range(weights.width))])
+
+
+def levelwise(cells: DataFrame, p: Problem) -> DataFrame:
+    """Length at a time, cells staying where they are: a task counts all candidates of a length over its blocks of cells and sends one row per
+    candidate, so a length is one scan of cells and one shuffle of sums. Candidates are pairs of frequent extensions of a frequent prefix that are
+    frequent as a pair; prefixes are told to tasks in shares of bounded size, as many passes as that takes. Each length ends with a checkpoint."""
+    item, attr, sign = p.columns()
+    n, weights, encoder = len(p.by_attr), Weights.of(p.totals, _wide(cells)), p.encoder()
+    spark = cells.sparkSession
+    if not len(item):
+        return spark.createDataFrame([], f"items array<int>, {weights.schema}")
+    own = cells.select(*(f"c{j}" for j in range(n)), *ACC)
+    place = {int(i): k for k, i in enumerate(item)}
+    fields = "items array<int>, " + ", ".join(f"w{k} long" for k in range(weights.width))
+
+    def counted(parents) -> DataFrame:
+        shared = spark.sparkContext.broadcast(parents)
+        found = own.mapInArrow(lambda batches: _count_pairs(batches, shared.value, encoder, n, item, attr, sign, weights), fields)
+        return found.groupBy("items").agg(*weights.columns()).where(F.col("cnt") >= p.least)
+
+    everything = np.arange(len(item))
+    a, b = np.meshgrid(everything, everything, indexing="ij")
+    may = (a == b) | ((attr[a] < attr[b]) & (sign[a] * sign[b] >= 0) & (p.longest > 1))
+    level = cut(counted([((), everything, np.argwhere(may))]))
+    found = [level]
+    # The frequent pairs, at most items squared, tell which candidates of later lengths are worth counting.
+    linked = np.zeros((len(item), len(item)), bool)
+    for r in level.where(F.size("items") == 2).select("items").collect():
+        linked[place[r["items"][0]], place[r["items"][1]]] = True
+    for length in range(3, p.longest + 1):
+        last = F.element_at("items", -1)
+        prefix = F.slice("items", 1, length - 2)
+        parents = found[-1].where(F.size("items") == length - 1).groupBy(prefix.alias("prefix")).agg(F.array_sort(F.collect_list(last)).alias("children")).where(F.size("children") > 1)
+        parents = cut(parents)
+        pairs = F.sum(F.size("children") * F.size("children"))
+        row = parents.agg(F.count("*").alias("n"), F.coalesce(pairs, F.lit(0)).alias("pairs")).first()
+        if not row["n"]:
+            break
+        shares = max(math.ceil(row["n"] / PREFIXES), math.ceil(row["pairs"] * 8 * weights.width / HELD_BYTES))
+        parts = []
+        for share in range(shares):
+            mine = parents if shares == 1 else parents.where(F.pmod(F.xxhash64("prefix"), F.lit(shares)) == share)
+            told = []
+            for r in mine.collect():  # a bounded share of the prefixes
+                columns, children = tuple(place[i] for i in r["prefix"]), np.array(sorted(place[i] for i in r["children"]))
+                fits = linked[np.ix_(children, children)]
+                if fits.any():
+                    told.append((columns, children, np.argwhere(fits)))
+            if told:
+                parts.append(cut(counted(told)))
+        if not parts:
+            break
+        level = parts[0]
+        for part in parts[1:]:
+            level = level.union(part)
+        found.append(level)
+    out = found[0]
+    for level in found[1:]:
+        out = out.union(level)
+    return out
 
 
-def choose(paths: dict[int, list[int]], by_attr: list[set[int]], max_len: int | None) -> str:
-    """``levelwise`` for bounded lengths over many attributes, else ``cube`` while a cell's generalisations are few, else ``growth``."""
-    n = len(by_attr)
-    if max_len is not None and max_len < n and n > 4:
-        return "levelwise"
+def choose(p: Problem, cells: int) -> str:
+    """``growth`` while all tasks can hold the cells; else ``cube`` while a cell's generalisations are few, else ``levelwise``."""
+    n = len(p.by_attr)
+    if cells * sum(map(len, p.by_attr)) <= GROWTH_ENTRIES:
+        return "growth"
     spread = 1
-    for own in by_attr:
-        spread *= 1 + max((len(paths[i]) for i in own if i in paths), default=0)
-    return "cube" if spread <= 4096 and n <= 6 else "growth"
+    for own in p.by_attr:
+        spread *= 1 + max((len(p.paths[i]) for i in own if i in p.paths), default=0)
+    return "cube" if spread <= 4096 and n <= 6 and p.longest == n else "levelwise"
 
 
 STRATEGIES = {"cube": cube, "levelwise": levelwise, "growth": growth}

@@ -14,7 +14,8 @@ from ..operators import hierarchy as hier
 from ..operators import histogram as hist_ops
 from ..operators import lattice, measures, mining
 from ..operators.items import Catalog, range_predicate
-from ..session import cut, memo, table
+from ..session import cut, table
+from .held import memo
 from ..spec import Attribute, least_count
 from . import oracles as sql
 from .workloads import ALL, BANK, CONTAMINATION, CONVERSATIONS, DOCUMENTS, EMBEDDINGS, EVENTS, ORDERS, PAGES, PEAK, REVENUE, SCREENING, Workload, generated, rows
@@ -535,12 +536,12 @@ def exp_check_one_per_attr(spark, d):
 def exp_check_superset(spark, d):
     base, full = base_patterns(spark, d, PEAK, 0.025), patterns(spark, d, PEAK, 0.025)
     lower = full.agg(F.max("divergence").alias("a")).crossJoin(base.agg(F.max("divergence").alias("b"))).where("a < b").select(F.lit("max").alias("pattern"))
-    return verdict("exp_check_superset", base.join(full, "pattern", "left_anti").select("pattern").union(lower))
+    return verdict("exp_check_superset", base.join(full, "items", "left_anti").select(F.col("key").alias("pattern")).union(lower))
 
 
 @query("exp_root_excluded", sql.zero("exp_root_excluded"))
 def exp_root_excluded(spark, d):
-    return verdict("exp_root_excluded", patterns(spark, d, PEAK, 0.05).where(F.contains("pattern", F.lit("(-inf,inf]"))))
+    return verdict("exp_root_excluded", patterns(spark, d, PEAK, 0.05).where(F.contains("key", F.lit("(-inf,inf]"))))
 
 
 @query("exp_check_strategies", sql.zero("exp_check_strategies"))
@@ -584,8 +585,7 @@ query("pol_scope_all", sql.explored(SCR, 0.1, 0.05, 2, polarity=1, scope_all=Tru
 @query("pol_check_subset", sql.zero("pol_check_subset"))
 def pol_check_subset(spark, d):
     full, part = patterns(spark, d, PEAK, 0.025), pruned_patterns(spark, d, PEAK, 0.025)
-    both = part.select("pattern", F.col("divergence").alias("dp")).join(full.select("pattern", F.col("divergence").alias("df")), "pattern", "left")
-    return verdict("pol_check_subset", both.where("df IS NULL OR df <> dp"))
+    return verdict("pol_check_subset", ex.compare(full, part).where("d_part IS NOT NULL AND NOT d_full <=> d_part"))
 
 
 def _signed(w: Workload, s: float, max_len: int) -> str:
@@ -618,7 +618,7 @@ for _key, _cols in (("m_support", ["support"]), ("m_value", ["value"]), ("m_dive
 @query("m_welch_p")
 def m_welch_p(spark, d):
     p, t = patterns(spark, d, PEAK, 0.05), catalog(spark, d, PEAK).totals
-    return p.select("pattern", F.round("t", 4).alias("t"), F.round(welch_p("t", measures.welch_dof(t)), 9).alias("p"))
+    return p.select(F.col("key").alias("pattern"), F.round("t", 4).alias("t"), F.round(welch_p("t", measures.welch_dof(t)), 9).alias("p"))
 
 
 _K = "CAST(sum(o) AS DOUBLE)", "CAST(count(o) AS DOUBLE)"
@@ -641,20 +641,20 @@ _MOM = lambda k, n: (f"(({k} + 1) / ({n} + 2))", f"(({k} + 1) * ({n} - {k} + 1)
 @query("m_welch_beta", _per_pattern(f"round(abs({_M1} - {_M2}) / sqrt({_V1} + {_V2}), 4) AS t"))
 def m_welch_beta(spark, d):
     t = catalog(spark, d, PEAK).totals
-    return patterns(spark, d, PEAK, 0.05, max_len=2).select("pattern", F.round(measures.welch_t(t, posterior=True), 4).alias("t"))
+    return patterns(spark, d, PEAK, 0.05, max_len=2).select(F.col("key").alias("pattern"), F.round(measures.welch_t(t, posterior=True), 4).alias("t"))
 
 
 _ER, _ERC = f"({_S} / {_N})", f"(({_SD} - {_S}) / ({_ND} - {_N}))"
 @query("m_effect_size", _per_pattern(f"round(sqrt(2) * ({_ER} - {_ERC}) / sqrt({_ER} * (1 - {_ER}) + {_ERC} * (1 - {_ERC})), 6) AS effect"))
 def m_effect_size(spark, d):
     t = catalog(spark, d, PEAK).totals
-    return patterns(spark, d, PEAK, 0.05, max_len=2).select("pattern", F.round(measures.effect_size(t), 6).alias("effect"))
+    return patterns(spark, d, PEAK, 0.05, max_len=2).select(F.col("key").alias("pattern"), F.round(measures.effect_size(t), 6).alias("effect"))
 
 
 @query("m_slice_score", _per_pattern(f"round(0.95 * ({_ER} / ({_SD} / {_ND}) - 1) - 0.05 * ((SELECT CAST(n AS DOUBLE) FROM t) / count(*) - 1), 6) AS score"))
 def m_slice_score(spark, d):
     t = catalog(spark, d, PEAK).totals
-    return patterns(spark, d, PEAK, 0.05, max_len=2).select("pattern", F.round(F.lit(0.95) * (measures.value() / F.lit(t.value) - 1) - F.lit(0.05) * (F.lit(t.cnt) / F.col("cnt") - 1), 6).alias("score"))
+    return patterns(spark, d, PEAK, 0.05, max_len=2).select(F.col("key").alias("pattern"), F.round(F.lit(0.95) * (measures.value() / F.lit(t.value) - 1) - F.lit(0.05) * (F.lit(t.cnt) / F.col("cnt") - 1), 6).alias("score"))
 
 
 @query("m_entropy", f"SELECT flag, round({sql._entropy('sum(o)', 'count(o)')}, 6) AS entropy FROM ({sql.duck(SCREENING)}) GROUP BY flag")
@@ -717,14 +717,16 @@ def m_bh(spark, d):
 
 @query("lat_parents", sql.explored(PEAK, 0.1, 0.05) + "SELECT c.pattern AS child, q.pattern AS parent FROM p AS c JOIN p AS q ON q.length = c.length - 1 AND list_has_all(string_split(c.pattern, ' & '), string_split(q.pattern, ' & '))")
 def lat_parents(spark, d):
-    return lattice.edges(patterns(spark, d, PEAK, 0.05), catalog(spark, d, PEAK)).where("step = 'drop'").select("child", "parent")
+    c = catalog(spark, d, PEAK)
+    return lattice.named(lattice.edges(patterns(spark, d, PEAK, 0.05), c).where("step = 'drop'"), c).select("child", "parent")
 
 
 _GENERAL = ", ".join(f"u{k} AS (SELECT c.label AS low, q.label AS up FROM i{k} AS c JOIN i{k} AS q ON q.lvl = c.lvl - 1 AND q.lvl > 0 AND (q.lo IS NULL OR q.lo <= c.lo) AND (q.hi IS NULL OR q.hi >= c.hi))" for k in range(3))
 @query("lat_children", sql.explored(PEAK, 0.1, 0.05).rstrip() + ", " + _GENERAL + ", u AS (" + " UNION ALL ".join(f"SELECT * FROM u{k}" for k in range(3)) + ") SELECT q.pattern AS parent, c.pattern AS child FROM p AS c, u JOIN p AS q ON TRUE "
        "WHERE list_contains(string_split(c.pattern, ' & '), u.low) AND q.length = c.length AND array_to_string(list_transform(string_split(c.pattern, ' & '), lambda x: CASE WHEN x = u.low THEN u.up ELSE x END), ' & ') = q.pattern")
 def lat_children(spark, d):
-    return lattice.edges(patterns(spark, d, PEAK, 0.05), catalog(spark, d, PEAK)).where("step = 'generalise'").select("parent", "child")
+    c = catalog(spark, d, PEAK)
+    return lattice.named(lattice.edges(patterns(spark, d, PEAK, 0.05), c).where("step = 'generalise'"), c).select("parent", "child")
 
 
 @query("lat_path")

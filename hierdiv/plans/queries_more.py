@@ -7,7 +7,8 @@ from pyspark.sql import functions as F
 
 from ..operators import baselines, discretize, measures
 from ..operators import explore as ex
-from ..session import cut, memo
+from ..session import cut
+from .held import memo
 
 from . import oracles as sql
 from .queries_core import (

@@ -11,7 +11,8 @@ from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, SparkSession
 
-from ..session import memo, table
+from ..session import table
+from .held import memo
 from ..spec import Attribute
 
 BITS = 1 << 28

@@ -1,7 +1,9 @@
-"""What the engine asks of a session: tables, cut lineage, stored results."""
+"""What the engine asks of a session: tables and cut lineage."""
 
 from __future__ import annotations
 
+import tempfile
+
 from pyspark.sql import DataFrame, SparkSession
 
 
@@ -9,21 +11,22 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def cut(df: DataFrame) -> DataFrame:
-    """df with its lineage cut by a reliable checkpoint in ``spark.checkpoint.dir``; a folder is set only where the session names none."""
-    spark = df.sparkSession
-    if spark.conf.get("spark.checkpoint.dir", None) is None and not spark.sparkContext._jsc.sc().getCheckpointDir().isDefined():
-        spark.sparkContext.setCheckpointDir("/tmp/checkpoints/hierdiv")
-    return df.checkpoint()
-
+def shared_dir(spark: SparkSession) -> str:
+    """The folder that driver and executors share, ``spark.checkpoint.dir``. Where the session names none, one is set for a session
+    of one machine (tests); on a cluster that is an error."""
+    where = spark.conf.get("spark.checkpoint.dir", None)
+    if where is None:
+        kept = spark.sparkContext._jsc.sc().getCheckpointDir()
+        if kept.isDefined():
+            return kept.get()
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
+        where = f"file://{tempfile.mkdtemp(prefix='hierdiv-')}"
+        spark.sparkContext.setCheckpointDir(where)
+    return where
 
-#: Rows whose wide form is used again and again within one session, by session, folder and name. Entries are small:
-#: catalogs of items and DataFrames that are checkpointed, never data on the driver.
-_MEMO: dict[tuple, object] = {}
 
-
-def memo(spark: SparkSession, key: tuple, make):
-    key = (spark.sparkContext.applicationId, *key)
-    if key not in _MEMO:
-        _MEMO[key] = make()
-    return _MEMO[key]
+def cut(df: DataFrame) -> DataFrame:
+    """df with its lineage cut by a reliable checkpoint in ``spark.checkpoint.dir``."""
+    shared_dir(df.sparkSession)
+    return df.checkpoint()

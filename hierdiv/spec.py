@@ -27,6 +27,12 @@ class Attribute:
     def categorical(name: str, *levels: str) -> Attribute:
         return Attribute(name, "categorical", levels or (name,))
 
+    def nested(self) -> Attribute:
+        """The attribute with each value named within its coarser ones, so that every value has one parent whatever the data."""
+        part = lambda e: f"coalesce(CAST({e} AS STRING), 'missing')"
+        levels = [f"concat_ws('/', {', '.join(part(e) for e in reversed(self.levels[d:]))})" for d in range(len(self.levels) - 1)]
+        return Attribute(self.name, self.kind, (*levels, self.levels[-1]))
+
 
 def least_count(support: float, rows: int) -> int:
     """The least number of rows with at least that support; exact, as 0.1 * 60000 must be 6000."""

@@ -75,7 +75,7 @@ def test_missing_values(spark):
     c = discretize.discretize(df, [X], 0.2)
     assert next(i for i in c.items if i.kind == "missing").acc.cnt == 20
     p = {r["pattern"]: r["cnt"] for r in explore.explore(df, c, 0.2).patterns.collect()}
-    assert p["x:missing"] == 20
+    assert p["x missing"] == 20
     assert not [i for i in discretize.discretize(df, [X], 0.2, null_policy="unmatched").items if i.kind == "missing"]
     nulls = discretize.discretize(table(spark, [(None, 1), ("a", 0), ("a", 0)], "g string, o int"), [G], 0.1)
     assert sorted(i.label for i in nulls.items) == ["g=a", "g=missing"]
@@ -127,7 +127,7 @@ def test_metamorphic(spark):
     assert d(run(df.orderBy(F.rand(5)).repartition(7))) == plain
 
 
-def test_cells_merge_and_recode(spark):
+def test_cells_merge(spark):
     df = random_rows(spark, seed=4)
     c = discretize.discretize(df, [X, Y, G], 0.2)
     kept = c.frequent(0.1)
@@ -135,8 +135,6 @@ def test_cells_merge_and_recode(spark):
     both = cells.merge_cells(cells.build(df.where("x < 20"), c, kept), cells.build(df.where("x >= 20"), c, kept))
     as_set = lambda f: {tuple(r) for r in f.select(*whole.columns).collect()}
     assert as_set(whole) == as_set(both)
-    fewer = explore.polarity_kept(c, 0.1, 1)
-    assert as_set(cells.recode(whole, c, fewer)) == as_set(cells.build(df, c, fewer))
 
 
 def test_outcomes(spark):
@@ -216,3 +214,127 @@ def test_more_than_a_million_values_are_not_cut_to_a_grid(spark):
     df = spark.range(1_300_000).selectExpr("CAST(id AS DOUBLE) AS x", "CAST(id >= 777777 AS INT) AS o")
     c = discretize.discretize(df, [Attribute.numeric("x")], 0.1, max_depth=1)
     assert c.items[0].split_at == 777776.0
+
+
+def plain_patterns(rows, catalog, least, max_len, signs=None):
+    """Frequent combinations of items by walking over rows: items -> (rows, sum, number defined, sum of squares)."""
+    from itertools import combinations
+
+    def holds(item, row):
+        if item.kind == "range":
+            v = row[item.attr]
+            return v is not None and (item.lo is None or v > item.lo) and (item.hi is None or v <= item.hi)
+        return row[catalog.attributes[item.attr_id].levels[item.depth]] == item.value
+
+    single = [i for i in catalog.items if i.kind in ("range", "value", "group")]
+    hit = {i.item_id: frozenset(k for k, r in enumerate(rows) if holds(i, r)) for i in single}
+    out, level = {}, [(i,) for i in sorted(hit) if len(hit[i]) >= least]
+    sets = {p: hit[p[0]] for p in level}
+    while level:
+        for p in level:
+            values = [rows[k]["o"] for k in sets[p] if rows[k]["o"] is not None]
+            out[p] = (len(sets[p]), len(values), sum(values), sum(v * v for v in values))
+        if len(level[0]) >= max_len:
+            break
+        fresh = {}
+        for p in level:
+            for (i,) in (q for q in out if len(q) == 1):
+                if catalog[i].attr_id > catalog[p[-1]].attr_id and not (signs and any(signs.get(x, 0) * signs.get(i, 0) < 0 for x in p)):
+                    both = sets[p] & hit[i]
+                    if len(both) >= least:
+                        fresh[*p, i] = both
+        level, sets = sorted(fresh), fresh
+    return out
+
+
+def mixed_rows(spark, kind, n=400, seed=5):
+    rng = random.Random(seed)
+    data = []
+    for _ in range(n):
+        a, b, c = rng.randrange(12), rng.randrange(9), rng.choice("pqr")
+        o = None if kind != "full" and rng.random() < 0.1 else {"boolean": int(a > 6 and b < 4), "full": int(a > 6), "real": round(rng.gauss(a - 3, 2), 3) + 0.25, "large": rng.randrange(-10**9, 10**9) * (a + 1), "small": rng.randrange(-5, 6) + (b > 5)}[kind]
+        data.append((float(a), float(b), c, c + str(rng.randrange(2)), rng.choice(["u", "v", None]), o))
+    types = {"real": "double", "large": "long"}
+    return spark.createDataFrame(data, f"a double, b double, g string, f string, h string, o {types.get(kind, 'int')}").repartition(3)
+
+
+@pytest.mark.parametrize("kind", ["boolean", "full", "real", "large", "small"])
+def test_strategies_against_rows(spark, kind, monkeypatch):
+    """All strategies, complete and of both signs, against plain counting; blocks, shares of prefixes and tasks made small."""
+    from hierdiv.operators import mining
+
+    monkeypatch.setattr(mining, "BLOCK", 64)
+    monkeypatch.setattr(mining, "PREFIXES", 30)
+    df = mixed_rows(spark, kind)
+    attributes = [Attribute.numeric("a"), Attribute.numeric("b"), Attribute.categorical("f", "f", "g"), Attribute.categorical("h")]
+    c = discretize.discretize(df, attributes, 0.15, min_support=0.05)
+    rows, least = [r.asDict() for r in df.collect()], least_count(0.05, 400)
+    prepared = explore.prepared_cells(df, c, 0.05)
+    signs = {i.item_id: c.polarity(i.item_id) for i in c.items if i.kind == "range"}
+    for direction in ("complete", "both"):
+        want = plain_patterns(rows, c, least, 4, signs if direction == "both" else None)
+        want = {k: v for k, v in want.items() if not any(c[i].value is None and c[i].kind == "value" for i in k)}
+        for how in ("cube", "levelwise", "growth"):
+            found = explore.mine_cells(prepared, c, 0.05, strategy=how) if direction == "complete" else explore.pruned(prepared, c, 0.05, strategy=how)
+            got = {tuple(r["items"]): r for r in found.patterns.collect() if not any(c[i].value is None and c[i].kind == "value" for i in r["items"])}
+            assert got.keys() == want.keys(), (direction, how)
+            overall = [r["o"] for r in rows if r["o"] is not None]
+            for k, (n, d, s, q) in want.items():
+                r = got[k]
+                assert (r["cnt"], r["n_def"]) == (n, d)
+                assert r["value"] == pytest.approx(s / d, rel=1e-9, abs=1e-9) and r["divergence"] == pytest.approx(s / d - sum(overall) / len(overall), rel=1e-9, abs=1e-9)
+                if kind != "real":
+                    assert (int(r["o_sum"]), int(r["o_sq"])) == (s, q)
+
+
+def test_real_outcomes(spark):
+    """Fractions, decimals, negatives, nulls and NaN: means are those of the rows; infinite ones are refused."""
+    data = [(1.0 + i % 20, 0.25 if i % 20 < 10 else 0.75) for i in range(200)]
+    df = table(spark, data, "x double, o double")
+    c = discretize.discretize(df, [X], 0.25)
+    got = {r["pattern"]: r["value"] for r in explore.explore(df, c, 0.1).patterns.collect()}
+    assert got["x<=10.0"] == 0.25 and got["10.0<x"] == 0.75 and c.items[0].split_at == 10.0
+    decimals = df.withColumn("o", F.expr("CAST(CASE WHEN x <= 10 THEN -1.05 WHEN x > 19 THEN NULL ELSE 0.10 END AS DECIMAL(12,2))"))
+    got = {r["pattern"]: r["value"] for r in explore.explore(decimals, discretize.discretize(decimals, [X], 0.25), 0.1).patterns.collect()}
+    assert got["x<=10.0"] == pytest.approx(-1.05)
+    tiny = df.withColumn("o", F.expr("CASE WHEN x = 3 THEN double('NaN') ELSE o * 1e-7 END"))
+    c = discretize.discretize(tiny, [X], 0.25)
+    assert c.totals.n_def == 190 and c.totals.value / c.totals.unit == pytest.approx((90 * 0.25 + 100 * 0.75) * 1e-7 / 190, rel=1e-9)
+    money = df.withColumn("o", F.lit(5 * 10**16))  # sums beyond 64 bits
+    assert discretize.discretize(money, [X], 0.25).totals.o_sum == 200 * 5 * 10**16
+    with pytest.raises(ValueError, match="infinite"):
+        discretize.discretize(df.withColumn("o", F.lit(float("inf"))), [X], 0.25)
+    flags = df.withColumn("o", F.col("o") > 0.5)
+    assert discretize.discretize(flags, [X], 0.25, "entropy").items[0].split_at == 10.0
+
+
+def test_levels_that_are_no_hierarchy(spark):
+    """A value with several parents is refused, or named within each of them."""
+    df = spark.createDataFrame([("a", "X", 1)] * 10 + [("a", "Y", 0)] * 10 + [("b", "Y", 1)] * 5, "city string, country string, o int")
+    a = Attribute.categorical("city", "city", "country")
+    with pytest.raises(ValueError, match="several parents"):
+        discretize.discretize(df, [a], 0.1, min_support=0.1)
+    rng = random.Random(3)
+    rows = [(rng.choice("abcd"), rng.choice(["X", "Y", None]), rng.choice("MN"), rng.randrange(2)) for _ in range(300)]
+    many = spark.createDataFrame(rows, "city string, country string, planet string, o int")
+    for frame, attribute in ((df, a), (many, Attribute.categorical("city", "city", "country", "planet"))):
+        c = discretize.discretize(frame, [attribute], 0.1, min_support=0.02, on_conflict="split")
+        got = {r["pattern"]: r["cnt"] for r in explore.explore(frame, c, 0.02).patterns.collect()}
+        want = {}
+        for r in frame.collect():
+            names = [str(v) if v is not None else "missing" for v in reversed([r[x] for x in attribute.levels])]
+            for n in range(1, len(names) + 1):
+                key = "city=" + "/".join(names[:n])
+                want[key] = want.get(key, 0) + 1
+        assert got == {k: v for k, v in want.items() if v >= least_count(0.02, c.totals.cnt)}
+    values = spark.range(70_000).selectExpr("CAST(id AS STRING) AS g", "1 AS o")
+    with pytest.raises(ValueError, match="min_support"):
+        discretize.discretize(values, [G], 0.1)
+
+
+def test_discretization_reads_rows_once(spark):
+    """One scan for trees and values of all attributes; Python sees histograms only."""
+    df = spark.read.parquet("/root/testdata/sf0.001/lineitem.parquet").withColumn("o", (F.col("l_tax") > 0.04).cast("int"))
+    attributes = [Attribute.numeric("l_quantity"), Attribute.numeric("l_discount"), Attribute.categorical("l_returnflag"), Attribute.categorical("l_linestatus")]
+    plan = histogram.profile(df, attributes)._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("Scan parquet") == 1 and plan.count("Exchange hashpartitioning") == 1 and "Python" not in plan
