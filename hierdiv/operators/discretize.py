@@ -413,8 +413,8 @@ def joint_tree(df: DataFrame, attributes: list[Attribute], tree_support: float =
         long = df.withColumn("node", place(open_nodes)).where("node IS NOT NULL").select("node", F.explode(F.array(*structs)).alias("c"), whole(df, o, totals.digits).alias("o")).select("node", "c.*", "o")
         hist = cut(long.groupBy("node", "attr_id", "v", "value").agg(*accumulate("o", wide(df, o))))
         by_value = best_split(hist.where("v IS NOT NULL"), ["node", "attr_id"], totals.cnt, least, criterion).select("node", "attr_id", "v", F.lit(None).cast("string").alias("value"), "gain")
-        whole = Window.partitionBy("node", "attr_id")
-        ones = hist.where("value IS NOT NULL").select("node", "attr_id", "value", *(F.col(c).alias(f"l_{c}") for c in ("cnt", "n_def", "o_sum")), *(F.sum(c).over(whole).alias(f"t_{c}") for c in ("cnt", "n_def", "o_sum")))
+        of_node = Window.partitionBy("node", "attr_id")
+        ones = hist.where("value IS NOT NULL").select("node", "attr_id", "value", *(F.col(c).alias(f"l_{c}") for c in ("cnt", "n_def", "o_sum")), *(F.sum(c).over(of_node).alias(f"t_{c}") for c in ("cnt", "n_def", "o_sum")))
         fits = (F.col("l_cnt") >= least) & (F.col("t_cnt") - F.col("l_cnt") >= least) & (F.col("l_n_def") > 0) & (F.col("t_n_def") > F.col("l_n_def"))
         ones = ones.where(fits).select("node", "attr_id", F.lit(None).cast("double").alias("v"), "value", F.round(gain(criterion, totals.cnt), 12).alias("gain"))
         order = Window.partitionBy("node").orderBy(F.desc("gain"), "attr_id", "v", "value")

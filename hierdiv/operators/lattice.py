@@ -44,7 +44,7 @@ def marginals(patterns: DataFrame, catalog: Catalog) -> DataFrame:
 def nonredundant(patterns: DataFrame, catalog: Catalog, epsilon: float) -> DataFrame:
     """Patterns none of whose parents has nearly the same absolute divergence."""
     e = _both(edges(patterns, catalog).select("child", "parent").distinct(), patterns)
-    close = e.where(F.round(F.abs(F.abs("d_child") - F.abs("d_parent")), 9) <= epsilon).select(F.col("child").alias("items")).distinct()
+    close = e.where(F.round(F.abs(F.abs("d_child") - F.abs("d_parent")), 6) <= epsilon).select(F.col("child").alias("items")).distinct()
     return patterns.join(close, "items", "left_anti")
 
 

@@ -142,3 +142,32 @@ def explored(w: Workload, support: float, s: float, max_len: int = 3, criterion:
 
 def zero(name: str) -> str:
     return f"SELECT '{name}' AS check_name, CAST(0 AS BIGINT) AS violations"
+
+
+def joint_tree(w: Workload, support: float, depth: int) -> str:
+    """WITH clause that ends in ``nodes``: one tree over all attributes, unrolled; the children of node n are 2n + 1 and 2n + 2."""
+    m, out = least(support), base(w) + ["u0 AS (SELECT rid, CAST(0 AS INT) AS place FROM b)"]
+    numbers = [(k, a.levels[0]) for k, a in enumerate(w.attributes) if a.kind == "numeric"]
+    words = [(k, a.levels[0]) for k, a in enumerate(w.attributes) if a.kind != "numeric"]
+    names = "CASE k " + " ".join(f"WHEN {k} THEN '{a.name}'" for k, a in enumerate(w.attributes)) + " END"
+    fits = f"lc >= {m} AND tc - lc >= {m} AND ld > 0 AND td > ld"
+    parts = []
+    for level in range(depth + 1):
+        own = f"(SELECT place, count(*) AS cnt, count(o) AS n_def, CAST(sum(o) AS BIGINT) AS o_sum FROM u{level} JOIN b USING (rid) GROUP BY place)"
+        if level == depth:
+            parts.append(f"SELECT place, {level} AS level, cnt, n_def, o_sum, NULL AS split_on, NULL AS split_micro, NULL AS split_value FROM {own}")
+            break
+        some = [f"SELECT place, {k} AS k, CAST({e} AS DOUBLE) AS v, CAST(NULL AS VARCHAR) AS val, o FROM u{level} JOIN b USING (rid)" for k, e in numbers]
+        some += [f"SELECT place, {k}, NULL, CAST({e} AS VARCHAR), o FROM u{level} JOIN b USING (rid)" for k, e in words]
+        out.append(f"h{level} AS MATERIALIZED (SELECT place, k, v, val, count(*) AS c, count(o) AS d, coalesce(sum(o), 0) AS s FROM ({' UNION ALL '.join(some)}) GROUP BY ALL)")
+        out.append(
+            f"c{level} AS MATERIALIZED (SELECT place, k, v, val, sum(c) OVER w AS lc, sum(d) OVER w AS ld, sum(s) OVER w AS ls, sum(c) OVER q AS tc, sum(d) OVER q AS td, sum(s) OVER q AS ts FROM h{level} WHERE v IS NOT NULL "
+            f"WINDOW w AS (PARTITION BY place, k ORDER BY v ROWS UNBOUNDED PRECEDING), q AS (PARTITION BY place, k) "
+            f"UNION ALL SELECT place, k, v, val, c, d, s, sum(c) OVER q, sum(d) OVER q, sum(s) OVER q FROM h{level} WHERE val IS NOT NULL WINDOW q AS (PARTITION BY place, k))"
+        )
+        out.append(f"s{level} AS MATERIALIZED (SELECT place, k, v, val FROM (SELECT *, row_number() OVER (PARTITION BY place ORDER BY g DESC, k, v NULLS FIRST, val) AS r FROM (SELECT *, round({gain('divergence')}, 12) AS g FROM c{level} WHERE {fits})) WHERE r = 1)")
+        left = "CASE k " + " ".join([f"WHEN {k} THEN {e} <= v" for k, e in numbers] + [f"WHEN {k} THEN CAST({e} AS VARCHAR) = val" for k, e in words]) + " END"
+        out.append(f"u{level + 1} AS MATERIALIZED (SELECT rid, CAST(CASE WHEN {left} THEN 2 * place + 1 ELSE 2 * place + 2 END AS INT) AS place FROM u{level} JOIN s{level} USING (place) JOIN b USING (rid))")
+        parts.append(f"SELECT place, {level} AS level, cnt, n_def, o_sum, {names} AS split_on, CAST(round(v * 1000000) AS BIGINT) AS split_micro, val AS split_value FROM {own} LEFT JOIN s{level} USING (place)")
+    out.append("nodes AS MATERIALIZED (" + " UNION ALL ".join(parts) + ")")
+    return "WITH " + ",\n".join(out) + " "

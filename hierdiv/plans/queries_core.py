@@ -116,6 +116,20 @@ def out_rank_topk(spark, d):
     return _summary(out.rank_topk(table(spark, d, "customer"), "c_acctbal", 0.1, exact=True), "c_mktsegment")
 
 
+_REAL = "SELECT *, c_acctbal / 7 + 0.25 AS r FROM customer"
+_REAL_ITEMS = (("c_mktsegment", "'c_mktsegment=' || c_mktsegment"), ("c_nationkey", "'c_nationkey=' || c_nationkey"))
+_REAL_ONE = "SELECT {} AS pattern, count(*) AS cnt, round(avg(r), 6) AS value, round(avg(r) - (SELECT avg(r) FROM w), 6) AS divergence, round(abs(avg(r) - (SELECT avg(r) FROM w)) / sqrt(var_samp(r) / count(*) + (SELECT var_samp(r) / count(*) FROM w)), 3) AS t FROM w GROUP BY ALL HAVING count(*) >= (SELECT ceil(0.02 * count(*)) FROM w)"
+
+
+@query("out_real", f"WITH w AS ({_REAL}) " + " UNION ALL ".join(_REAL_ONE.format(e) for e in (*(e for _, e in _REAL_ITEMS), " || ' & ' || ".join(e for _, e in _REAL_ITEMS))))
+def out_real(spark, d):
+    """A real-valued outcome, with fractions and negative values: means as of the rows."""
+    df = table(spark, d, "customer").withColumn("o", F.col("c_acctbal") / 7 + F.lit(0.25))
+    c = disc.discretize(df, [Attribute.categorical(n) for n, _ in _REAL_ITEMS], min_support=0.02)
+    near = lambda n, k: F.round(n, k).alias(n)
+    return ex.explore(df, c, 0.02).patterns.select("pattern", "cnt", near("value", 6), near("divergence", 6), near("t", 3))
+
+
 _PREDICATES = {"all": "TRUE", "qty>17": "qty > 17", "qty>34": "qty > 34", "disc>=.07": "disc >= CAST(0.07 AS DOUBLE)", "both": "qty > 34 AND disc >= CAST(0.07 AS DOUBLE)"}
 _F_ALL = "(SELECT avg(o) FROM w)"
 _PREDICATE_SQL = f"WITH w AS MATERIALIZED ({sql.duck(SCREENING)}) " + " UNION ALL ".join(
@@ -446,25 +460,37 @@ def disc_uniform(spark, d):
 
 
 def _joint(spark, d, depth=2):
-    return memo(spark, ("joint", d, depth), lambda: disc.joint_tree(rows(spark, d, SCR), list(SCR.attributes), 0.1, max_depth=depth))
+    """The joint tree's nodes by their place: the children of node n are 2n + 1 and 2n + 2."""
+
+    def make():
+        nodes, place = disc.joint_tree(rows(spark, d, SCR), list(SCR.attributes), 0.1, max_depth=depth), {0: 0}
+        for n in nodes:
+            for k, child in enumerate(x for x in nodes if x["parent"] == n["node"]):
+                place[child["node"]] = 2 * place[n["node"]] + 1 + k
+        return [n | {"place": place[n["node"]]} for n in nodes]
 
+    return memo(spark, ("joint", d, depth), make)
 
-@query("disc_joint_tree")
+
+@query("disc_joint_tree", sql.joint_tree(SCR, 0.1, 2) + "SELECT place, level, cnt, n_def, o_sum, split_on, split_micro, split_value FROM nodes")
 def disc_joint_tree(spark, d):
-    nodes = _joint(spark, d)
-    return spark.createDataFrame([(n["node"], n["parent"], n["level"], " AND ".join(n["tests"]), n["acc"].cnt, n["split"][0] if n["split"] else None) for n in nodes], "node int, parent int, level int, tests string, cnt long, split_on string")
+    out = []
+    for n in _joint(spark, d):
+        on, at, _ = n["split"] or (None, None, None)
+        out.append((n["place"], n["level"], n["acc"].cnt, n["acc"].n_def, n["acc"].o_sum, on, round(at * 1_000_000) if isinstance(at, float) else None, at if isinstance(at, str) else None))
+    return spark.createDataFrame(out, "place int, level int, cnt long, n_def long, o_sum long, split_on string, split_micro long, split_value string")
 
 
-@query("base_joint_tree")
+@query("base_joint_tree", sql.joint_tree(SCR, 0.1, 8) + "SELECT place, cnt, round(CAST(o_sum AS DOUBLE) / n_def - (SELECT CAST(s AS DOUBLE) / d FROM t), 6) AS divergence FROM nodes WHERE split_on IS NULL AND n_def > 0")
 def base_joint_tree(spark, d):
     """The joint tree's leaves as subgroups, ranked by divergence."""
     nodes = _joint(spark, d, 8)
     f = nodes[0]["acc"].value
     leaves = [n for n in nodes if n["split"] is None]
-    return spark.createDataFrame([(" AND ".join(n["tests"]), n["acc"].cnt, round(n["acc"].value - f, 6)) for n in leaves if n["acc"].n_def], "pattern string, cnt long, divergence double").orderBy(F.desc("divergence"))
+    return spark.createDataFrame([(n["place"], n["acc"].cnt, round(n["acc"].value - f, 6)) for n in leaves if n["acc"].n_def], "place int, cnt long, divergence double").orderBy(F.desc("divergence"))
 
 
-@query("disc_joint_report")
+@query("disc_joint_report", sql.joint_tree(SCR, 0.1, 8) + ", names AS (SELECT unnest([" + ", ".join(f"'{n}'" for n in SCR.names) + "]) AS attr) SELECT attr, CAST(count(split_on) AS INT) AS splits, count(split_on) > 0 AS used FROM names LEFT JOIN nodes ON split_on = attr GROUP BY attr")
 def disc_joint_report(spark, d):
     nodes = _joint(spark, d, 8)
     used = [n["split"][0] for n in nodes if n["split"]]
@@ -473,9 +499,12 @@ def disc_joint_report(spark, d):
 
 @query("disc_tree_sketched", sql.zero("disc_tree_sketched"))
 def disc_tree_sketched(spark, d):
-    """Trees on a grid of quantiles: sides of every cut keep the support, up to the sketch's error."""
+    """Trees on a grid of quantiles against the exact ones: the root's gain is at most the exact one's and near it, as its cut is near in rows."""
     c = memo(spark, ("sketched", d), lambda: disc.discretize(rows(spark, d, PEAK), list(PEAK.attributes), 0.1, max_bins=100))
-    return verdict("disc_tree_sketched", c.frame(spark).where(F.col("cnt") < int(0.099 * c.totals.cnt)))
+    exact = catalog(spark, d, PEAK)
+    root = lambda x: x.frame(spark).where("kind = 'root'")
+    pair = root(c).select("attr", F.col("gain").alias("a")).join(root(exact).select("attr", F.col("gain").alias("b")), "attr")
+    return verdict("disc_tree_sketched", pair.where("a IS NULL OR a > b + 1e-9 OR a < 0.98 * b").select("attr").union(c.frame(spark).where(F.col("cnt") < int(0.099 * c.totals.cnt)).select("attr")))
 
 
 @query("disc_encode", f"{_PEAK_TREES} SELECT i0.label AS qty, i2.label AS ship, count(*) AS cnt FROM b JOIN i0 ON i0.leaf AND (i0.lo IS NULL OR qty > i0.lo) AND (i0.hi IS NULL OR qty <= i0.hi) JOIN i2 ON i2.leaf AND (i2.lo IS NULL OR ship > i2.lo) AND (i2.hi IS NULL OR ship <= i2.hi) GROUP BY ALL")
@@ -509,8 +538,8 @@ query("exp_auto", sql.explored(SCREENING, 0.1, 0.05, 2) + REP)(lambda spark, d:
 query("exp_maxlen", sql.explored(PEAK, 0.1, 0.05, 2) + REP)(lambda spark, d: measures.reported(patterns(spark, d, PEAK, 0.05, max_len=2)))
 query("exp_taxonomy_mix", sql.explored(REV3, 0.1, 0.05, 3) + REP)(lambda spark, d: measures.reported(patterns(spark, d, REV3, 0.05, max_len=3)))
 for _k, _o, _by in (("exp_top_pos", "divergence DESC", "divergence"), ("exp_top_neg", "divergence", "negative"), ("exp_top_abs", "abs(divergence) DESC", "absolute")):
-    query(_k, sql.explored(SCR, 0.1, 0.05, 2) + f"SELECT divergence FROM p ORDER BY {_o}, pattern LIMIT 10")(
-        lambda spark, d, by=_by: measures.best(patterns(spark, d, SCR, 0.05, max_len=2), by, 10).select(F.round("divergence", 6).alias("divergence"))
+    query(_k, sql.explored(SCR, 0.1, 0.05, 2) + REP + f" ORDER BY {_o}, pattern LIMIT 10")(
+        lambda spark, d, by=_by: measures.reported(measures.best(patterns(spark, d, SCR, 0.05, max_len=2), by, 10))
     )
 
 
@@ -687,7 +716,15 @@ def m_best_ranges(spark, d):
     return measures.best_ranges(patterns(spark, d, PEAK, 0.025), catalog(spark, d, PEAK), spark).select("label")
 
 
-@query("m_planted_overlap")
+_BEST = "best AS (SELECT string_split(pattern, ' & ') AS parts, divergence FROM p ORDER BY divergence DESC, pattern LIMIT 1)"
+_WITHIN = " AND ".join(
+    f"coalesce((SELECT (lo IS NULL OR {n} > lo) AND (hi IS NULL OR {n} <= hi) FROM i{k}, best WHERE lvl > 0 AND list_contains(parts, label)), TRUE)" for k, n in enumerate(PEAK.names)
+)
+
+
+@query("m_planted_overlap", sql.explored(PEAK, 0.1, 0.025).rstrip() + f", {_BEST}, f AS (SELECT {_WITHIN} AS found, (qty - 1) * (qty - 1) + (price - 0.5) * (price - 0.5) + (ship - 2) * (ship - 2) <= 2 AS planted FROM b), "
+       "c AS (SELECT count(*) FILTER (found AND planted) AS x, count(*) FILTER (found) AS y, count(*) FILTER (planted) AS z FROM f) "
+       "SELECT x AS both, y AS found, z AS planted, round(x / y, 6) AS precision, round(x / z, 6) AS recall, round(x / (y + z - x), 6) AS jaccard FROM c")
 def m_planted_overlap(spark, d):
     """Rows of the best pattern against rows within a unit of the planted centre."""
     c = catalog(spark, d, PEAK)
@@ -729,23 +766,30 @@ def lat_children(spark, d):
     return lattice.named(lattice.edges(patterns(spark, d, PEAK, 0.05), c).where("step = 'generalise'"), c).select("parent", "child")
 
 
-@query("lat_path")
+@query("lat_path", sql.explored(PEAK, 0.1, 0.025).rstrip() + f", {_BEST}, s AS (SELECT CAST(unnest(range(1, len(parts) + 1)) AS INT) AS step, parts FROM best) SELECT step, p.pattern, p.divergence FROM s JOIN p ON p.pattern = array_to_string(parts[1:step], ' & ')")
 def lat_path(spark, d):
     p = patterns(spark, d, PEAK, 0.025)
-    return lattice.path(p, catalog(spark, d, PEAK), measures.best(p).first()["pattern"])
+    return lattice.path(measures.reported(p).select(F.col("pattern").alias("key"), "divergence").join(p.select("items", "key"), "key"), catalog(spark, d, PEAK), measures.best(p).first()["items"]).select("step", F.col("key").alias("pattern"), "divergence")
 
 
 @query("lat_marginals", sql.explored(PEAK, 0.1, 0.05) + "SELECT c.pattern, x.item, CAST(round(c.divergence * 1000000) AS BIGINT) - CAST(round(q.divergence * 1000000) AS BIGINT) AS contribution_micro FROM p AS c, (SELECT pattern AS pp, unnest(string_split(pattern, ' & ')) AS item FROM p) AS x JOIN p AS q ON TRUE "
        "WHERE x.pp = c.pattern AND q.length = c.length - 1 AND array_to_string(list_filter(string_split(c.pattern, ' & '), lambda y: y <> x.item), ' & ') = q.pattern")
 def lat_marginals(spark, d):
-    p = measures.reported(patterns(spark, d, PEAK, 0.05)).select("pattern", "divergence").join(patterns(spark, d, PEAK, 0.05).select("pattern", "items"), "pattern")
-    return lattice.marginals(p, catalog(spark, d, PEAK)).select("pattern", "item", F.round(F.col("contribution") * 1000000).cast("long").alias("contribution_micro"))
+    p = patterns(spark, d, PEAK, 0.05)
+    shown = measures.reported(p).select(F.col("pattern").alias("key"), "divergence").join(p.select("items", "key", "pattern"), "key")
+    return lattice.marginals(shown, catalog(spark, d, PEAK)).select(F.col("key").alias("pattern"), "item", F.round(F.col("contribution") * 1000000).cast("long").alias("contribution_micro"))
+
+
+_UP = ", ".join(f"u{k} AS (SELECT c.label AS low, q.label AS up FROM i{k} AS c JOIN i{k} AS q ON q.lvl = c.lvl - 1 AND q.lvl > 0 AND (q.lo IS NULL OR q.lo <= c.lo) AND (q.hi IS NULL OR q.hi >= c.hi))" for k in range(3))
 
 
-@query("lat_nonredundant", sql.zero("lat_nonredundant"))
+@query("lat_nonredundant", sql.explored(PEAK, 0.1, 0.05).rstrip() + f", {_UP}, u AS (SELECT * FROM u0 UNION ALL SELECT * FROM u1 UNION ALL SELECT * FROM u2), "
+       "x AS (SELECT pattern, divergence, string_split(pattern, ' & ') AS parts, unnest(string_split(pattern, ' & ')) AS item FROM p), "
+       "k AS (SELECT pattern, divergence, array_to_string(list_filter(parts, lambda y: y <> item), ' & ') AS parent FROM x "
+       "UNION ALL SELECT pattern, divergence, array_to_string(list_transform(parts, lambda y: CASE WHEN y = item THEN up ELSE y END), ' & ') FROM x JOIN u ON u.low = x.item) "
+       "SELECT pattern, divergence FROM p WHERE pattern NOT IN (SELECT k.pattern FROM k JOIN p AS q ON q.pattern = k.parent WHERE round(abs(abs(k.divergence) - abs(q.divergence)), 6) <= 0.01)")
 def lat_nonredundant(spark, d):
-    """No kept pattern has a found parent within epsilon."""
+    """Patterns none of whose parents is within a hundredth, by divergences of six places."""
     p, c = patterns(spark, d, PEAK, 0.05), catalog(spark, d, PEAK)
-    kept = lattice.nonredundant(p, c, 0.01)
-    e = lattice.edges(p, c).join(kept.select(F.col("pattern").alias("child"), F.abs("divergence").alias("a")), "child").join(p.select(F.col("pattern").alias("parent"), F.abs("divergence").alias("b")), "parent")
-    return verdict("lat_nonredundant", e.where(F.round(F.abs(F.col("a") - F.col("b")), 9) <= 0.01))
+    shown = measures.reported(p).select(F.col("pattern").alias("key"), "divergence").join(p.select("items", "key"), "key")
+    return lattice.nonredundant(shown, c, 0.01).select(F.col("key").alias("pattern"), "divergence")

@@ -51,7 +51,11 @@ def quantile_best(spark, d, s=0.05, bins=range(2, 11)) -> DataFrame:
     return out
 
 
-@query("base_quantile_best", sql.explored(PEAK, 0.1, 0.05, 3, leaves=True, bins=quantile_sql(PEAK, 4)) + "SELECT CAST(4 AS INT) AS bins, max(divergence) AS max_divergence FROM p")
+def _quantile_sql(s: float, bins=range(2, 11)) -> str:
+    return " UNION ALL ".join(f"SELECT CAST({k} AS INT) AS bins, (SELECT max(divergence) FROM ({sql.explored(PEAK, 0.1, s, 3, leaves=True, bins=quantile_sql(PEAK, k))} SELECT * FROM p)) AS max_divergence" for k in bins)
+
+
+@query("base_quantile_best", f"SELECT * FROM ({_quantile_sql(0.05)}) ORDER BY max_divergence DESC, bins LIMIT 1")
 def base_quantile_best(spark, d):
     return quantile_best(spark, d).orderBy(F.desc("max_divergence"), "bins").limit(1)
 
@@ -89,16 +93,19 @@ for _key, _t in (("base_effect_size", 0.4), ("base_effect_size_low", 0.25), ("ba
     @query(_key, _effect_sql(_t))
     def _effect(spark, d, t=_t):
         c, cells = _leaf_cells(spark, d)
-        return baselines.effect_size_search(cells, c, t, k=1).select("pattern", "found_at", "cnt", F.round("effect", 6).alias("effect"))
+        return baselines.effect_size_search(cells, c, t, k=1).select(F.col("key").alias("pattern"), "found_at", "cnt", F.round("effect", 6).alias("effect"))
 
 
-query("w_fig6", _effect_sql(0.4))(Q["base_effect_size"])
+@query("w_fig6", " UNION ALL ".join(f"SELECT {t}::DOUBLE AS threshold, * FROM ({_effect_sql(t)})" for t in (0.4, 1.0)))
+def w_fig6(spark, d):
+    """What the effect-size search stops at, by default and with a strict threshold."""
+    return _all(Q[key](spark, d).select(F.lit(t).alias("threshold"), "*") for key, t in (("base_effect_size", 0.4), ("base_effect_size_strict", 1.0)))
 
 
 @query("base_effect_size_invest")
 def base_effect_size_invest(spark, d):
     c, cells = _leaf_cells(spark, d)
-    return baselines.effect_size_search(cells, c, 0.25, k=3, invest=0.05).select("pattern", "found_at", "cnt", F.round("effect", 6).alias("effect"))
+    return baselines.effect_size_search(cells, c, 0.25, k=3, invest=0.05).select(F.col("key").alias("pattern"), "found_at", "cnt", F.round("effect", 6).alias("effect"))
 
 
 _ALPHAS = (0.5, 0.8, 0.9, 0.95, 0.99, 1.0)
@@ -166,26 +173,31 @@ _SHAPES = {
     "wl_orders_rule": (ORDERS, 0.05, 2), "wl_bank_shape": (BANK, 0.1, 2), "wl_documents": (DOCUMENTS, 0.1, 2), "wl_events": (EVENTS, 0.1, 2), "wl_embeddings": (EMBEDDINGS, 0.05, 2),
     "wl_pages": (PAGES, 0.05, 2), "wl_conversations": (CONVERSATIONS, 0.05, 3), "wl_contamination": (CONTAMINATION, 0.05, 3),
 }
-_ST = {"wl_bank_shape": 0.2, "wl_documents": 0.2, "wl_events": 0.2}
+_ST = {"wl_bank_shape": 0.2, "wl_documents": 0.2, "wl_events": 0.2}  # of the bounded forms
 for _key, (_w, _s, _len) in _SHAPES.items():
     _st = _ST.get(_key, 0.1)
     query(_key + "_bounded" * (_key in _WL), sql.explored(_w, _st, _s, _len) + REP)(lambda spark, d, w=_w, s=_s, n=_len, st=_st: measures.reported(patterns(spark, d, w, s, st, max_len=n)))
 for _key, (_w, _s) in _WL.items():
-    query(_key)(lambda spark, d, w=_w, s=_s, st=_ST.get(_key, 0.1): measures.reported(patterns(spark, d, w, s, st)))
+    query(_key)(lambda spark, d, w=_w, s=_s: measures.reported(patterns(spark, d, w, s)))
 
 
 @query("wl_orders_rf")
 def wl_orders_rf(spark, d):
-    """Error rate of a forest that predicts the order's status."""
+    """Error rate, on held-out rows, of a forest of default parameters that predicts the order's status from all attributes."""
+    from pyspark.ml import Pipeline
     from pyspark.ml.classification import RandomForestClassifier
-    from pyspark.ml.feature import VectorAssembler
+    from pyspark.ml.feature import StringIndexer, VectorAssembler
 
-    df = rows(spark, d, ORDERS).withColumn("label", (F.col("ostatus") == "F").cast("double"))
-    ready = VectorAssembler(inputCols=["total", "balance", "order_day", "n_lines"], outputCol="features").transform(df)
-    model = RandomForestClassifier(numTrees=5, maxDepth=4, seed=7).fit(ready)
-    scored = cut(model.transform(ready).withColumn("o", (F.col("prediction") != F.col("label")).cast("int")).select(*(a.levels[0] for a in ORDERS.attributes), "region", "o"))
     a = [x for x in ORDERS.attributes if x.name != "ostatus"]
-    return measures.reported(ex.explore(scored, discretize.discretize(scored, a, 0.1, min_support=0.05), 0.05, max_len=2).patterns)
+    words = [x.levels[0] for x in a if x.kind != "numeric"]
+    df = rows(spark, d, ORDERS).withColumn("label", (F.col("ostatus") == "F").cast("double"))
+    held = F.pmod(F.xxhash64(*(x.levels[0] for x in a)), F.lit(2)) == 0
+    steps = [StringIndexer(inputCols=words, outputCols=[f"{c}_index" for c in words], handleInvalid="keep")]
+    steps += [VectorAssembler(inputCols=[x.levels[0] for x in a if x.kind == "numeric"] + [f"{c}_index" for c in words], outputCol="features"), RandomForestClassifier(seed=7)]
+    model = Pipeline(stages=steps).fit(df.where(~held))
+    scored = model.transform(df.where(held)).withColumn("o", (F.col("prediction") != F.col("label")).cast("int"))
+    scored = cut(scored.select(*dict.fromkeys(e for x in a for e in x.levels), "o"))
+    return measures.reported(ex.explore(scored, discretize.discretize(scored, a, 0.1, min_support=0.05), 0.05).patterns)
 
 
 # --- experiments ----------------------------------------------------------------------------------
@@ -200,8 +212,15 @@ def _mode(spark, d, w, s, mode, max_len, s_t=0.1, criterion="divergence") -> Dat
 
 
 def _top(p: DataFrame, **lits) -> DataFrame:
+    """The pattern of largest divergence, the first by name on ties, with its support and t, and how many patterns there are."""
     p = measures.reported(p)
-    return p.agg(F.max("divergence").alias("max_divergence"), F.count("*").alias("patterns")).select(*(F.lit(v).alias(k) for k, v in lits.items()), "max_divergence", "patterns")
+    first = F.struct((-F.col("divergence")).alias("minus"), "pattern", "length", "support", "t")
+    one = p.agg(F.min(F.when(F.col("divergence").isNotNull(), first)).alias("b"), F.count("*").alias("patterns"))
+    return one.select(*(F.lit(v).alias(k) for k, v in lits.items()), "b.pattern", "b.length", "b.support", (F.lit(0.0) - F.col("b.minus")).alias("max_divergence"), "b.t", "patterns")
+
+
+def _top_sql(own: str) -> str:
+    return f"b.pattern, CAST(b.length AS INT) AS length, b.support, b.divergence AS max_divergence, b.t, (SELECT count(*) FROM ({own})) AS patterns FROM (SELECT * FROM ({own}) ORDER BY divergence DESC NULLS LAST, pattern LIMIT 1) AS b"
 
 
 def _all(parts) -> DataFrame:
@@ -221,7 +240,7 @@ def _modes_sql(w: Workload, supports, modes, max_len: int, s_t: float = 0.1, cri
                 parts += [x.replace("l AS MATERIALIZED", f"l{tag}{j} AS MATERIALIZED", 1) for x in sql.long_table(w, s, mode == "base", sign)]
                 parts += sql.patterns(s, max_len, w.scale, f"p{tag}{j}", f"l{tag}{j}")
             own = " UNION ".join(f"SELECT * FROM p{tag}{j}" for j in range(len(signs)))
-            picks.append(f"SELECT '{name or w.name}' AS dataset, '{mode}' AS mode, {s}::DOUBLE AS min_support, max(divergence) AS max_divergence, count(*) AS patterns FROM ({own})")
+            picks.append(f"SELECT '{name or w.name}' AS dataset, '{mode}' AS mode, {s}::DOUBLE AS min_support, {_top_sql(own)}")
     return "WITH " + ",\n".join(parts) + " " + " UNION ALL ".join(picks)
 
 
@@ -252,39 +271,55 @@ def _whole(key, w, supports, modes, s_t=0.1, criterion="divergence"):
 
 
 #: The datasets S1 to S8 with the support of their trees.
-_DATASETS = ((SCREENING, 0.1), (REVENUE, 0.1), (PEAK, 0.1), (ORDERS, 0.1), (BANK, 0.2), (DOCUMENTS, 0.2), (EVENTS, 0.2), (EMBEDDINGS, 0.1))
+_DATASETS = ((SCREENING, _S3), (REVENUE, _S3), (PEAK, _S3), (ORDERS, _S3), (BANK, _S3), (DOCUMENTS, _S3), (EVENTS, _S3), (EMBEDDINGS, _S3))
 _BOOLEAN = tuple(x for x in _DATASETS if x[0] is not REVENUE)
 _whole("w_table4", REVENUE, _S3, ("base", "hierarchical"))
-for _w, _st in _DATASETS:
-    _whole(f"w_fig2_{_w.name}", _w, (0.1, *_S3), ("base", "hierarchical"), _st)
-    _whole(f"w_fig4_{_w.name}", _w, _S3, ("hierarchical", "pruned"))
-for _w, _st in _BOOLEAN:
+_whole("w_fig3a", REVENUE, _S3, ("base", "hierarchical"))
+for _w, _supports in _DATASETS:
+    _whole(f"w_fig2_{_w.name}", _w, _supports, ("base", "hierarchical"))
+    _whole(f"w_fig4_{_w.name}", _w, _supports, ("hierarchical", "pruned"))
+for _w, _supports in _BOOLEAN:
     for _c in ("entropy", "divergence"):
-        _whole(f"w_fig3b_{_w.name}_{_c}", _w, (0.05,), ("hierarchical",), 0.1, _c)
+        _whole(f"w_fig3b_{_w.name}_{_c}", _w, _supports[:1], ("hierarchical",), 0.1, _c)
 
 
 @query("w_fig3b")
 def w_fig3b(spark, d):
-    return _all(_top(patterns(spark, d, w, 0.05, 0.1, c), dataset=w.name, criterion=c, min_support=0.05) for w, _ in _BOOLEAN for c in ("divergence", "entropy"))
+    return _all(_top(patterns(spark, d, w, s[0], 0.1, c), dataset=w.name, criterion=c, min_support=s[0]) for w, s in _BOOLEAN for c in ("divergence", "entropy"))
 
 
 _LENGTH = 3
-@query("w_table3", _modes_sql(NUM_SCR, _S3, ("base", "hierarchical"), _LENGTH).replace("SELECT 'screening' AS dataset,", "SELECT") + " UNION ALL " + " UNION ALL ".join(
-    f"SELECT 'manual', {s}::DOUBLE, (SELECT max(divergence) FROM ({sql.explored(NUM_SCR, 0.1, s, _LENGTH, leaves=True, bins=_CUT_SQL)} SELECT * FROM p)), (SELECT count(*) FROM ({sql.explored(NUM_SCR, 0.1, s, _LENGTH, leaves=True, bins=_CUT_SQL)} SELECT * FROM p))" for s in _S3))
-def w_table3(spark, d):
+
+
+def _manual_sql(s: float) -> str:
+    own = f"{sql.explored(NUM_SCR, 0.1, s, _LENGTH, leaves=True, bins=_CUT_SQL)} SELECT * FROM p"
+    return f"SELECT 'manual' AS mode, {s}::DOUBLE AS min_support, {_top_sql(own)}"
+
+
+def _three(spark, d, w: Workload, max_len) -> DataFrame:
     """Manual bins, tree leaves and hierarchical items at three supports."""
-    trees = [_top(_mode(spark, d, NUM_SCR, s, m, _LENGTH), mode=m, min_support=s) for s in _S3 for m in ("base", "hierarchical")]
-    return _all([*trees, *(_top(binned_patterns(spark, d, NUM_SCR, lambda df, a: _CUTS, s), mode="manual", min_support=s) for s in _S3)])
+    trees = [_top(_mode(spark, d, w, s, m, max_len), mode=m, min_support=s) for s in _S3 for m in ("base", "hierarchical")]
+    return _all([*trees, *(_top(binned_patterns(spark, d, w, lambda df, a: _CUTS, s, max_len), mode="manual", min_support=s) for s in _S3)])
+
 
+query("w_table3")(lambda spark, d: _three(spark, d, SCREENING, None))
+query("w_table3_bounded", _modes_sql(NUM_SCR, _S3, ("base", "hierarchical"), _LENGTH).replace("SELECT 'screening' AS dataset,", "SELECT") + " UNION ALL " + " UNION ALL ".join(map(_manual_sql, _S3)))(
+    lambda spark, d: _three(spark, d, NUM_SCR, _LENGTH)
+)
 
-@query("w_fig7", " UNION ALL ".join(f"SELECT CAST({k} AS INT) AS bins, (SELECT max(divergence) FROM ({sql.explored(PEAK, 0.1, 0.05, 3, leaves=True, bins=quantile_sql(PEAK, k))} SELECT * FROM p)) AS max_divergence" for k in range(2, 11)))
+
+@query("w_fig7", " UNION ALL ".join(f"SELECT {s}::DOUBLE AS min_support, 'quantile' AS mode, * FROM ({_quantile_sql(s)})" for s in _S3)
+       + " UNION ALL " + " UNION ALL ".join(f"SELECT min_support, mode, CAST(NULL AS INT) AS bins, max_divergence FROM ({_modes_sql(PEAK, (s,), ('hierarchical',), 3)})" for s in _S3))
 def w_fig7(spark, d):
-    return quantile_best(spark, d)
+    """The base explorer on 2 to 10 equal-frequency bins against the hierarchical one."""
+    bins = [quantile_best(spark, d, s).select(F.lit(s).alias("min_support"), F.lit("quantile").alias("mode"), "bins", "max_divergence") for s in _S3]
+    trees = [_top(patterns(spark, d, PEAK, s)).select(F.lit(s).alias("min_support"), F.lit("hierarchical").alias("mode"), F.lit(None).cast("int").alias("bins"), "max_divergence") for s in _S3]
+    return _all(bins + trees)
 
 
 _GRID = (0.05, 0.1, 0.15, 0.2, 0.25, 0.3)
 @query("w_fig8_bounded", " UNION ALL ".join(
-    f"SELECT {st}::DOUBLE AS tree_support, mode, max_divergence, patterns FROM ({_modes_sql(PEAK, (0.025,), ('base', 'hierarchical'), 3, st)})" for st in _GRID))
+    f"SELECT {st}::DOUBLE AS tree_support, * EXCLUDE (dataset, min_support) FROM ({_modes_sql(PEAK, (0.025,), ('base', 'hierarchical'), 3, st)})" for st in _GRID))
 def w_fig8_bounded(spark, d):
     return _all(_top(_mode(spark, d, PEAK, 0.025, m, 3, st), tree_support=st, mode=m) for st in _GRID for m in ("base", "hierarchical"))
 
@@ -297,15 +332,10 @@ def w_fig8(spark, d):
 
 
 _DIMS = (2, 3, 4, 5)
-@query("w_dims_bounded", " UNION ALL ".join(f"SELECT CAST({n} AS INT) AS dims, mode, max_divergence FROM ({_modes_sql(generated(4000, n), (0.05,), ('base', 'hierarchical'), 3, 0.2)})" for n in _DIMS))
-def w_dims_bounded(spark, d):
-    return _all(_top(_mode(spark, d, generated(4000, n), 0.05, m, 3, 0.2), dims=n, mode=m).drop("patterns") for n in _DIMS for m in ("base", "hierarchical"))
-
-
-@query("w_dims")
+@query("w_dims", " UNION ALL ".join(f"SELECT CAST({n} AS INT) AS dims, mode, length, max_divergence, patterns FROM ({_modes_sql(generated(10_000, n), (0.05,), ('base', 'hierarchical'), n)})" for n in _DIMS))
 def w_dims(spark, d):
     """Growth with dimension: 10,000 points, patterns of all lengths."""
-    return _all(_top(_mode(spark, d, generated(10_000, n), 0.05, m, None), dims=n, mode=m).drop("patterns") for n in _DIMS for m in ("base", "hierarchical"))
+    return _all(_top(_mode(spark, d, generated(10_000, n), 0.05, m, None), dims=n, mode=m).select("dims", "mode", "length", "max_divergence", "patterns") for n in _DIMS for m in ("base", "hierarchical"))
 
 
 @query("w_table2", " UNION ALL ".join(f"SELECT '{n}' AS dataset, count(*) AS rows, CAST({sum(a.kind == 'numeric' for a in w.attributes)} AS INT) AS n_numeric, CAST({sum(a.kind != 'numeric' for a in w.attributes)} AS INT) AS n_categorical FROM ({sql.duck(w)})" for n, w in ALL.items()))
