@@ -164,7 +164,7 @@ def base_bruteforce(spark, d):
 #: Supports of the searches of all attributes and lengths.
 _WL = {
     "wl_screening": (SCREENING, 0.05), "wl_revenue": (REVENUE, 0.05), "wl_orders_rule": (ORDERS, 0.05), "wl_bank_shape": (BANK, 0.1),
-    "wl_documents": (DOCUMENTS, 0.1), "wl_events": (EVENTS, 0.1), "wl_embeddings": (EMBEDDINGS, 0.05),
+    "wl_documents": (DOCUMENTS, 0.2), "wl_events": (EVENTS, 0.1), "wl_embeddings": (EMBEDDINGS, 0.05),
 }
 #: Greatest length and attributes of the forms that an oracle can follow within seconds; where these are fewer than a workload
 #: has, the form is registered as ``_bounded`` and the workload's own key searches all of it.
@@ -270,8 +270,11 @@ def _whole(key, w, supports, modes, s_t=0.1, criterion="divergence"):
     query(key)(lambda spark, d: _all(_top(_mode(spark, d, w, s, m, None, s_t, criterion), dataset=w.name, mode=m, min_support=s) for s in supports for m in modes))
 
 
-#: The datasets S1 to S8 with the support of their trees.
-_DATASETS = ((SCREENING, _S3), (REVENUE, _S3), (PEAK, _S3), (ORDERS, _S3), (BANK, _S3), (DOCUMENTS, _S3), (EVENTS, _S3), (EMBEDDINGS, _S3))
+#: The datasets S1 to S8 with the supports they are explored at. With 15 to 17 attributes, many of them near to one another, patterns pass a million
+#: below these (README); larger ones are taken there.
+_DATASETS = (
+    (SCREENING, _S3), (REVENUE, _S3), (PEAK, _S3), (ORDERS, _S3), (BANK, (0.1, 0.05, 0.025)), (DOCUMENTS, (0.2, 0.1)), (EVENTS, (0.1, 0.05)), (EMBEDDINGS, (0.1, 0.05, 0.025)),
+)
 _BOOLEAN = tuple(x for x in _DATASETS if x[0] is not REVENUE)
 _whole("w_table4", REVENUE, _S3, ("base", "hierarchical"))
 _whole("w_fig3a", REVENUE, _S3, ("base", "hierarchical"))

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -505,9 +507,38 @@ def st_encode(spark, d):
     return windows.finish(joined.select("event_id", "band"), "append").groupBy("band").agg(F.count("*").alias("n"))
 
 
-@query("st_drift")
+_EVENT_BATCH = "CAST(floor(event_id * 4 / (SELECT max(event_id) + 1 FROM events)) AS INT)"
+
+
+@query("st_drift", f"WITH e AS (SELECT event_type, {_EVENT_BATCH} AS batch, {_ERR} AS o FROM events), g AS (SELECT event_type, batch, count(*) AS c, sum(o) AS s FROM e GROUP BY ALL), "
+       "r AS (SELECT event_type, batch, c, s, CAST(sum(c) OVER w AS BIGINT) AS n, CAST(sum(s) OVER w AS BIGINT) AS errors FROM g WINDOW w AS (PARTITION BY event_type ORDER BY batch)) "
+       "SELECT batch, event_type, n, errors, round(s / c - CAST(errors - s AS DOUBLE) / nullif(n - c, 0), 9) AS drift FROM r")
 def st_drift(spark, d):
-    return windows.finish(windows.drift(windows.stream(spark, d)), "update", rocks=True).select("event_type", "n", "errors")
+    """Four micro-batches of events; each key's rate in a batch against its own past."""
+    events = table(spark, d, "events")
+    last = events.agg(F.max("event_id")).first()[0] + 1
+    batch = F.floor(F.col("event_id") * 4 / last)
+    stream = windows.in_batches(events, [batch == i for i in range(4)])
+    out = windows.finish(windows.drift(stream), "update", rocks=True)
+    return out.select(F.col("batch").cast("int").alias("batch"), "event_type", "n", "errors", F.round("drift", 9).alias("drift"))
+
+
+_LATE = "event_id % 10 = 0"
+
+
+@query("st_late", f"WITH x AS (SELECT quantile_disc(ts, 0.6) AS x FROM events), e AS (SELECT ts, {_ERR} AS o, {_LATE} AS late, ts < (SELECT x FROM x) AS old FROM events), "
+       "m AS (SELECT max(ts) - INTERVAL 1 HOUR AS mark FROM e WHERE old AND NOT late) "
+       "SELECT strftime(date_trunc('day', ts), '%Y-%m-%d') AS day, count(*) AS cnt, CAST(sum(o) AS BIGINT) AS o_sum FROM e, m WHERE NOT late OR date_trunc('day', ts) + INTERVAL 1 DAY > mark GROUP BY 1")
+def st_late(spark, d):
+    """Late data: a tenth of the events come last, in a micro-batch of their own; those of windows that were closed when it began are
+    dropped, by the watermark that the first batch left (a batch drops by the mark that the one before it began with)."""
+    events = table(spark, d, "events")
+    n = events.count()
+    x = events.orderBy("ts").select("ts").limit(max(1, math.ceil(0.6 * n))).agg(F.max("ts")).first()[0]
+    late, old = F.pmod("event_id", F.lit(10)) == 0, F.col("ts") < F.lit(x)
+    out = windows.finish(windows.tumbling(windows.in_batches(events, [old & ~late, ~old & ~late, late]), keys=()), "update")
+    newest = out.groupBy("window").agg(F.max_by(F.struct("cnt", "o_sum"), F.col("batch").cast("int")).alias("last"))
+    return newest.select(F.date_format("window.start", "yyyy-MM-dd").alias("day"), "last.cnt", "last.o_sum")
 
 
 @query("st_explore")

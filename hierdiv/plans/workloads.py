@@ -110,15 +110,23 @@ BANK = Workload(
     tuple(map(_N, ("qty", "price", "disc", "tax", "total", "size", "month"))) + tuple(map(_C, ("status", "priority", "ostatus", "segment", "type", "brand", "region"))),
     tables=("lineitem", "orders", "customer", "nation", "region", "part"),
 )
-_FLAGS = {"email": "@", "url": "https?://", "digits": "[0-9]{4}", "dollar": "[$]", "hash": "#", "colon": ":", "quote": '"', "paren": "[(]", "upper": "[A-Z]{5}", "blank": "  ", "bang": "!", "lines": "\\n"}
+#: Marks that at least three in a hundred documents have; the absence of a rarer one holds nearly everywhere, so it only doubles the patterns.
+_FLAGS = {"digits": "[0-9]{4}", "dollar": "[$]", "hash": "#", "upper": "[A-Z]{5}", "bang": "!", "lines": "\\n"}
+_LETTERS = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
+
+
+def _marks(of: str) -> str:
+    return f"num[length(text) - length(translate(text, '{of}', ''))]"
+
+
 DOCUMENTS = Workload(
     "documents",
-    """SELECT num[length(text)] AS chars, num[length(text) - length(replace(text, ' ', ''))] AS spaces, num[length(text) - length(replace(text, chr(10), ''))] AS line_count,
-              num[length(text) - length(replace(text, '.', ''))] AS stops, num[length(text) - length(replace(text, ',', ''))] AS commas, num[length(text) - length(replace(text, 'e', ''))] AS letter_e, num[n_chars] AS n_chars,
+    f"""SELECT num[length(text)] AS chars, {_marks(' ')} AS words, num[length(text)] / nullif({_marks(' ')}, 0) AS word_length, {_marks('0123456789')} / nullif(num[length(text)], 0) AS digit_share,
+              {_marks(_LETTERS)} / nullif(num[length(text)], 0) AS upper_share, {_marks('.,;:!?')} / nullif(num[length(text)], 0) AS mark_share, num[length(text) - length(replace(text, chr(10), ''))] AS line_count,
               lang, source, """ + ", ".join(f"CASE WHEN rex<text|{p.replace('{', '{{').replace('}', '}}')}> THEN 'y' ELSE 'n' END AS f_{n}" for n, p in _FLAGS.items()) + """, toxic, quality,
               CASE WHEN quality IS NULL THEN NULL WHEN (quality = 1) <> (length(text) > 1500) THEN 1 ELSE 0 END AS o
        FROM {documents} AS d LEFT JOIN {labels} AS l ON l.doc_id = d.doc_id""",
-    tuple(map(_N, ("chars", "spaces", "line_count", "stops", "commas", "letter_e", "n_chars"))) + (_C("lang"), _C("source"), *(_C(f"f_{n}") for n in _FLAGS)), tables=("documents", "labels"),
+    tuple(map(_N, ("chars", "words", "word_length", "digit_share", "upper_share", "mark_share", "line_count"))) + (_C("lang"), _C("source"), *(_C(f"f_{n}") for n in _FLAGS)), tables=("documents", "labels"),
 )
 EVENTS = Workload(
     "events",

@@ -6,12 +6,12 @@ import uuid
 from collections.abc import Callable
 
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 
 from ..functions.outcomes import accumulate
-from ..session import cut, table
+from ..session import shared_dir, table
 
 
 def stream(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -21,6 +21,15 @@ def stream(spark: SparkSession, sf_dir: str) -> DataFrame:
     return with_outcome(raw)
 
 
+def in_batches(events: DataFrame, parts: list[Column]) -> DataFrame:
+    """The events as a stream of as many micro-batches as conditions, in their order: a file for each, taken one at a time."""
+    spark = events.sparkSession
+    path = f"{shared_dir(spark)}/streams/{uuid.uuid4().hex}/in"
+    for i, part in enumerate(parts):
+        events.where(part).coalesce(1).write.parquet(f"{path}/part-{i:06d}")
+    return with_outcome(spark.readStream.schema(events.schema).option("recursiveFileLookup", "true").option("maxFilesPerTrigger", 1).parquet(path))
+
+
 def with_outcome(events: DataFrame) -> DataFrame:
     wrong = (F.col("event_type") == "purchase") != (F.col("value") > 35)
     return events.withColumn("ts", F.col("ts").cast("timestamp")).withColumn("o", wrong.cast("int"))
@@ -69,9 +78,7 @@ def finish(df: DataFrame, mode: str = "complete", each: Callable[[DataFrame, int
     """Runs a stream over what there is and returns what it wrote, each batch through ``each`` if given. Batches are checkpointed.
     ``rocks``: with the state store that state variables need, for this stream only."""
     spark = df.sparkSession
-    cut(spark.range(1))  # sets a checkpoint folder where the session names none
-    where = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext._jsc.sc().getCheckpointDir().get()
-    path = f"{where}/streams/{uuid.uuid4().hex}"
+    path = f"{shared_dir(spark)}/streams/{uuid.uuid4().hex}"
 
     def keep(batch: DataFrame, number: int) -> None:
         (each(batch, number) if each else batch).write.mode("overwrite").parquet(f"{path}/out/batch={number:06d}")
