@@ -11,7 +11,7 @@ def stamp(spark: SparkSession, sf_dir: str) -> tuple:
     """Names, sizes and times of the folder's files: what was held for a folder isn't used once one of them has changed."""
     place = spark._jvm.org.apache.hadoop.fs.Path(sf_dir)
     found = place.getFileSystem(spark._jsc.hadoopConfiguration()).listStatus(place)
-    return tuple(sorted((f.getPath().getName(), f.getLen(), f.getModificationTime()) for f in found))
+    return tuple(sorted((f.getPath().getName(), f.getLen(), f.getModificationTime()) for f in found))  # a table that is a folder is touched as it is written
 
 
 def memo(spark: SparkSession, key: tuple, make):

@@ -338,3 +338,18 @@ def test_discretization_reads_rows_once(spark):
     attributes = [Attribute.numeric("l_quantity"), Attribute.numeric("l_discount"), Attribute.categorical("l_returnflag"), Attribute.categorical("l_linestatus")]
     plan = histogram.profile(df, attributes)._jdf.queryExecution().executedPlan().toString()
     assert plan.count("Scan parquet") == 1 and plan.count("Exchange hashpartitioning") == 1 and "Python" not in plan
+
+
+def test_rendered_tree(eight):
+    c = discretize.discretize(eight, [X], 0.25)
+    lines = discretize.render_tree(c, "x").split("\n")
+    assert lines[0].startswith("x  n=8") and lines[1].startswith("  x<=4.0  n=4  divergence=-0.3750") and len(lines) == 7
+
+
+def test_stored_results_follow_the_folder(spark, tmp_path):
+    """A folder whose files change isn't answered from what was held for it."""
+    from hierdiv.plans.held import memo
+
+    for n in (3, 5):
+        spark.range(n).write.mode("overwrite").parquet(f"{tmp_path}/t.parquet")
+        assert memo(spark, ("rows", str(tmp_path)), lambda: spark.read.parquet(f"{tmp_path}/t.parquet").count()) == n

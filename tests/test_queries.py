@@ -6,7 +6,7 @@ import pytest
 import __spark_entry__ as entry
 
 D = "/root/testdata/sf0.001"
-NAMES = ["out_fpr", "disc_tree_divergence", "disc_tree_entropy", "exp_generalized", "exp_base", "exp_taxonomy_mix", "pol_both", "w_fig5", "lat_parents", "st_tumbling", "j_interval_events", "base_effect_size"]
+NAMES = ["out_fpr", "disc_tree_divergence", "disc_tree_entropy", "exp_generalized", "exp_base", "exp_taxonomy_mix", "pol_both", "w_fig5", "lat_parents", "st_tumbling", "j_interval_events", "base_effect_size", "out_real", "disc_joint_tree", "base_joint_tree", "m_planted_overlap", "lat_path", "lat_nonredundant", "st_drift", "st_late"]
 
 
 @pytest.fixture(scope="module")
@@ -79,22 +79,24 @@ def swept(monkeypatch, key):
     return calls
 
 
-def test_experiments_explore_whole_datasets(monkeypatch):
-    assert {c[1:5] for c in swept(monkeypatch, "w_table4")} == {(10, s, m, None) for s in (0.05, 0.025, 0.01) for m in ("base", "hierarchical")}
-    for name, n in (("documents", 21), ("bank", 14), ("orders", 8), ("events", 17), ("embeddings", 11)):
-        assert {c[1:5] for c in swept(monkeypatch, f"w_fig2_{name}")} == {(n, s, m, None) for s in (0.1, 0.05, 0.025, 0.01) for m in ("base", "hierarchical")}
-    assert {c[4] for c in swept(monkeypatch, "w_dims")} == {None}
+LOW = (0.05, 0.025, 0.01)
+SUPPORTS = {"screening": LOW, "revenue": LOW, "peak": LOW, "orders": LOW, "bank": (0.1, 0.05, 0.025), "documents": (0.2, 0.1), "events": (0.1, 0.05), "embeddings": (0.1, 0.05, 0.025)}
 
 
-EIGHT = {"screening", "revenue", "peak", "orders", "bank", "documents", "events", "embeddings"}
+def test_experiments_explore_whole_datasets(monkeypatch):
+    for key in ("w_table4", "w_fig3a"):
+        assert {c[1:6] for c in swept(monkeypatch, key)} == {(10, s, m, None, 0.1) for s in LOW for m in ("base", "hierarchical")}
+    for name, n in (("documents", 15), ("bank", 14), ("orders", 8), ("events", 17), ("embeddings", 11)):
+        assert {c[1:6] for c in swept(monkeypatch, f"w_fig2_{name}")} == {(n, s, m, None, 0.1) for s in SUPPORTS[name] for m in ("base", "hierarchical")}
+    assert {c[4] for c in swept(monkeypatch, "w_dims")} == {None}
 
 
 def test_experiments_cover_datasets_and_supports(monkeypatch):
     grid = {(c[0], c[5]) for c in swept(monkeypatch, "w_fig8")}
     assert grid == {(w, s) for w in ("screening", "peak") for s in (0.01, 0.025, 0.05, 0.1, 0.15, 0.2, 0.25, 0.3)}
-    assert {(c[0], c[6]) for c in swept(monkeypatch, "w_fig3b")} == {(w, c) for w in EIGHT - {"revenue"} for c in ("entropy", "divergence")}
-    for name in EIGHT:
-        assert {(c[0], c[2], c[3]) for c in swept(monkeypatch, f"w_fig4_{name}")} == {(name, s, m) for s in (0.05, 0.025, 0.01) for m in ("hierarchical", "pruned")}
+    assert {(c[0], c[6]) for c in swept(monkeypatch, "w_fig3b")} == {(w, c) for w in set(SUPPORTS) - {"revenue"} for c in ("entropy", "divergence")}
+    for name, supports in SUPPORTS.items():
+        assert {(c[0], c[2], c[3]) for c in swept(monkeypatch, f"w_fig4_{name}")} == {(name, s, m) for s in supports for m in ("hierarchical", "pruned")}
 
 
 def test_contamination_of_many_passages(spark, tmp_path):
