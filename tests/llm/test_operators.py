@@ -672,3 +672,26 @@ def test_layers_of_random_graphs(spark):
     got = chat.topological_layers(spark.createDataFrame(nodes, "conv_id long, call_id string"), spark.createDataFrame(edges, "conv_id long, call_id string, needs string"))
     rows = got.collect()
     assert {(r["conv_id"], r["call_id"]): r["layer"] for r in rows} == {k: want.get(k) for k in nodes} and len(rows) == len(nodes)
+
+
+def test_extra_columns_with_working_names(spark):
+    """Columns that are called as the operators' own change nothing: chat, mixing, languages and archives."""
+    clash = lambda df, names: df.withColumns({n: F.lit("x") for n in names.split()})
+    same = lambda a, b: sorted(map(str, a.collect())) == sorted(map(str, b.collect()))
+    calls = spark.createDataFrame([(1, "a", 0, "reply", '{"turn":1,"query":"q"}', ["b"]), (1, "b", 1, None, None, None), (None, None, None, None, None, None)], "conv_id long, call_id string, position long, tool string, arguments string, needs array<string>")
+    results = spark.createDataFrame([(1, "b", 2, "r"), (None, "b", 3, "n"), (1, None, 4, "m"), (None, None, None, None)], "conv_id long, call_id string, position long, content string")
+    plain = chat.link(calls, results, chat.SCHEMAS)
+    assert same(plain, chat.link(clash(calls, "layer results status is_call _times _errors content result_position"), clash(results, "_first results tool needs"), chat.SCHEMAS))
+    # Calls without tool and arguments are calls, each unidentified result is an orphan of its own, and unknown needs are counted.
+    assert collections.Counter(r["status"] for r in plain.collect()) == {"unanswered": 2, "linked": 1, "orphan": 3}
+    lost = chat.link(calls.where("call_id = 'a'"), results.limit(0), chat.SCHEMAS).first()
+    assert (lost["unknown_needs"], lost["layer"]) == (1, 0)
+    docs = frame(spark, texts(3)[:20])
+    assert same(mixing.fair_queue(docs), mixing.fair_queue(clash(docs, "size source_size target copies taken _key _slice _queued weight")))
+    trees = langid.train(docs)
+    assert same(langid.identify(docs, trees), langid.identify(clash(docs, "held_out lang_pred score _hash _row"), langid.train(clash(docs, "_hash _row _rank _other _share"))))
+    pages = spark.createDataFrame([(1, "u", "x" * 200), (2, "u", "x" * 200), (3, None, None)], "page_id long, url string, html string")
+    archived = lambda p: warc.read_archives(warc.write_archives(warc.with_revisits(p)))
+    assert same(archived(pages), archived(clash(pages, "digest first_id copies refers_to data seq archive")))
+    items = spark.createDataFrame([(1, "some benchmark passage of words")], "item_id long, text string")
+    assert same(decontam.contaminated(docs, items), decontam.contaminated(clash(docs, "item_id edits"), clash(items, "doc_id")))
