@@ -416,20 +416,25 @@ def one_of_each(docs: DataFrame) -> DataFrame:
     }
     doc, key = fresh_name("_doc", docs.columns), fresh_name("_key", docs.columns)
     for name, part in parts.items():
-        if surrogates is not None:
-            named = part.withColumnRenamed("doc_id", "_id").join(surrogates, F.col("_id") == F.col("_node"), "left")
-            part = named.select(F.coalesce("doc_id", "_id").alias("doc_id"), "h")
-        parts[name] = stored(part.select(F.col("doc_id").alias(doc), F.col("h").alias(key)), name)
+        if surrogates is None:  # every id has one text, so ids are enough
+            parts[name] = stored(part.select(F.col("doc_id").alias(doc)), name)
+            continue
+        named = part.withColumnRenamed("doc_id", "_id").join(surrogates, F.col("_id") == F.col("_node"), "left")
+        parts[name] = stored(named.select(F.coalesce("doc_id", "_id").alias(doc), F.col("h").alias(key)), name)
     join.discard()
     discard(several)
     gone, twice = parts["gone"], parts["twice"]
-    match = lambda other: (docs["doc_id"].cast("long") == other[doc]) & (text_key() == other[key])
+
+    def match(other: DataFrame) -> Column:
+        same = docs["doc_id"].cast("long") == other[doc]
+        return same if surrogates is None else same & (text_key() == other[key])
+
     kept = docs.join(gone, match(gone), "left_anti")
     if twice.isEmpty():
         return kept
     whole = F.struct(*(F.col(f"`{c}`") for c in docs.columns))
     pick = F.min if all(_orderable(f.dataType) for f in docs.schema) else F.first
-    repeated = kept.join(twice, match(twice)).groupBy(doc, key).agg(pick(whole).alias("_row")).select("_row.*")
+    repeated = kept.join(twice, match(twice)).groupBy(*twice.columns).agg(pick(whole).alias("_row")).select("_row.*")
     return kept.join(twice, match(twice), "left_anti").union(repeated)
 
 
