@@ -79,6 +79,6 @@ def prepared_cells(df: DataFrame, catalog: Catalog, support: float, o: str = "o"
 
 def compare(full: DataFrame, part: DataFrame) -> DataFrame:
     """Patterns of two explorations side by side: which has it and both divergences."""
-    a = full.select("items", F.col("divergence").alias("d_full"))
-    b = part.select("items", F.col("divergence").alias("d_part"))
-    return a.join(b, "items", "full")
+    side = lambda p, name: p.select("items", F.col("key").alias(f"_{name}"), F.col("divergence").alias(f"d_{name}"))
+    both = side(full, "full").join(side(part, "part"), "items", "full")
+    return both.select("items", F.coalesce("_full", "_part").alias("key"), "d_full", "d_part")

@@ -127,7 +127,8 @@ def j_left_labels(spark, d):
 def j_full_compare(spark, d):
     from .queries_core import base_patterns
 
-    return ex.compare(_rep(spark, d), measures.reported(base_patterns(spark, d, PEAK, 0.05)))
+    near = lambda c: F.round(F.col(c) + F.lit(1e-10), 6).alias(c)
+    return ex.compare(patterns(spark, d, PEAK, 0.05), base_patterns(spark, d, PEAK, 0.05)).select(F.col("key").alias("pattern"), near("d_full"), near("d_part"))
 
 
 @query("j_semi", "SELECT c_custkey FROM customer WHERE EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_totalprice > 400000)")
