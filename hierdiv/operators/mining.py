@@ -29,7 +29,7 @@ from .items import Totals
 
 ACC = ["cnt", "n_def", "o_sum", "o_sq"]
 #: Entries of the 0/1 matrix (cells x items) up to which cells go to all tasks; beyond it they stay where they are.
-GROWTH_ENTRIES = 1 << 25
+GROWTH_ENTRIES = 1 << 27
 #: Cells of a block, bytes of sums that a pass holds in each task, and prefixes that it is told at most.
 BLOCK, HELD_BYTES, PREFIXES = 1 << 15, 128 << 20, 1 << 20
 
