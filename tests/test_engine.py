@@ -3,6 +3,7 @@
 import math
 import random
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -353,3 +354,63 @@ def test_stored_results_follow_the_folder(spark, tmp_path):
     for n in (3, 5):
         spark.range(n).write.mode("overwrite").parquet(f"{tmp_path}/t.parquet")
         assert memo(spark, ("rows", str(tmp_path)), lambda: spark.read.parquet(f"{tmp_path}/t.parquet").count()) == n
+
+
+def test_grid_serves_all_catalogs_supports_and_modes(spark):
+    """Cells from one scan, under each of several catalogs, against those built from the rows."""
+    from hierdiv.operators import cells
+    from hierdiv.operators.discretize import binned, discretize, quantile_cuts
+    from hierdiv.operators.histogram import profile
+    from hierdiv.session import cut
+    from hierdiv.spec import Attribute
+
+    data = [(None if i % 17 == 0 else float("nan") if i % 19 == 0 else (i * 37 % 101) / 7, float(i % 5), None if i % 23 == 0 else f"v{i % 6}", f"g{i % 6 % 2}" if i % 23 else "g0", None if i % 7 == 0 else int(i * 37 % 101 > 60) ^ (i % 11 == 0)) for i in range(600)]
+    df = spark.createDataFrame(data, "x double, y double, z string, g string, o int")
+    attributes = [Attribute.numeric("x"), Attribute.numeric("y"), Attribute.categorical("z", "z", "g")]
+    hist = cut(profile(df, attributes))
+    catalogs = [discretize(df, attributes, s, c, 0.1, hist=hist) for s in (0.02, 0.1, 0.3) for c in ("divergence", "entropy")]
+    assert [[(i.label, i.acc) for i in c.items] for c in catalogs] == [[(i.label, i.acc) for i in discretize(df, attributes, s, x, 0.1).items] for s in (0.02, 0.1, 0.3) for x in ("divergence", "entropy")]
+    cuts = {k: quantile_cuts(df, attributes, k, hist=hist) for k in (2, 5)}
+    assert cuts == {k: quantile_cuts(df, attributes, k) for k in (2, 5)}
+    bins = [binned(df, attributes, cuts[k], 0.1, hist=hist) for k in (2, 5)]
+    assert [[(i.label, i.acc) for i in c.items] for c in bins] == [[(i.label, i.acc) for i in binned(df, attributes, cuts[k], 0.1).items] for k in (2, 5)]
+    for found in (catalogs, bins):
+        grid = cells.Grid.of(df, found)
+        for k, c in enumerate(found):
+            for s in (0.05, 0.15):
+                for leaves in (False, True):
+                    kept = c.frequent(s, leaves)
+                    rows = lambda d: sorted(map(repr, (tuple(r) for r in d.collect())))
+                    assert rows(grid.under(k, kept, not leaves)) == rows(cells.build(df, c, kept, roll_up=not leaves))
+
+
+def test_place_counts_the_cuts_below(spark):
+    from pyspark.sql import functions as F
+
+    from hierdiv.operators.cells import place
+
+    for n in (0, 1, 2, 7, 64, 65, 80, 81, 200):
+        cuts = [k / 3 for k in range(n)]
+        got = spark.range(0, 450).select((F.col("id") / 6).alias("v")).select("v", place(F.col("v"), cuts).alias("p")).collect()
+        assert all(r["p"] == sum(c < r["v"] for c in cuts) for r in got)
+
+
+def test_growth_sums_by_digits_where_cells_stand_for_many_rows(spark):
+    from hierdiv.operators.arrays import Weights
+    from hierdiv.operators.items import Totals
+    from hierdiv.operators.mining import Held
+
+    rng = np.random.default_rng(3)
+    ones = rng.integers(0, 2, (300, 9)).astype(np.uint8)
+    n = rng.integers(1, 400, 300)
+    d = rng.integers(0, n + 1)
+    o = rng.integers(0, d + 1)
+    for counted in (False, True):
+        d1 = d if counted else n
+        t = Totals(int(n.sum()), int(d1.sum()), int(o.sum()), int(o.sum()))
+        w = Weights.of(t, False)
+        held = Held(ones, np.stack([n, *([d1] if w.counted else []), o], axis=1).astype(np.float64), w, np.arange(9), np.arange(9), np.zeros(9))
+        assert held.planes is not None and len(held.digits) == w.width == 2 + counted
+        sets = held.items[:5] & held.items[4:9]
+        inside = (ones[:, :5] & ones[:, 4:9]).astype(np.int64)
+        assert held.rest(sets, held.counts(sets)).tolist() == np.stack([n @ inside, *([d1 @ inside] if counted else []), o @ inside], axis=1).tolist()
