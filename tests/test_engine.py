@@ -359,7 +359,7 @@ def test_stored_results_follow_the_folder(spark, tmp_path):
 def test_grid_serves_all_catalogs_supports_and_modes(spark):
     """Cells from one scan, under each of several catalogs, against those built from the rows."""
     from hierdiv.operators import cells
-    from hierdiv.operators.discretize import binned, discretize, quantile_cuts
+    from hierdiv.operators.discretize import binned, discretize, folded, quantile_cuts, quantile_cuts_of
     from hierdiv.operators.histogram import profile
     from hierdiv.session import cut
     from hierdiv.spec import Attribute
@@ -371,8 +371,8 @@ def test_grid_serves_all_catalogs_supports_and_modes(spark):
     catalogs = [discretize(df, attributes, s, c, 0.1, hist=hist) for s in (0.02, 0.1, 0.3) for c in ("divergence", "entropy")]
     assert [[(i.label, i.acc) for i in c.items] for c in catalogs] == [[(i.label, i.acc) for i in discretize(df, attributes, s, x, 0.1).items] for s in (0.02, 0.1, 0.3) for x in ("divergence", "entropy")]
     cuts = {k: quantile_cuts(df, attributes, k, hist=hist) for k in (2, 5)}
-    assert cuts == {k: quantile_cuts(df, attributes, k) for k in (2, 5)}
-    bins = [binned(df, attributes, cuts[k], 0.1, hist=hist) for k in (2, 5)]
+    assert cuts == {k: quantile_cuts(df, attributes, k) for k in (2, 5)} == quantile_cuts_of(hist, attributes, [2, 5])
+    bins = [binned(df, attributes, cuts[k], 0.1, hist=folded(hist, attributes, list(cuts.values()))) for k in (2, 5)]
     assert [[(i.label, i.acc) for i in c.items] for c in bins] == [[(i.label, i.acc) for i in binned(df, attributes, cuts[k], 0.1).items] for k in (2, 5)]
     for found in (catalogs, bins):
         grid = cells.Grid.of(df, found)

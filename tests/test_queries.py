@@ -127,3 +127,19 @@ def test_experiments_read_the_rows_twice(spark, monkeypatch):
         entry.queries()[key](spark, D)
         assert scans.count("grid") == 1 + (key == "w_fig7") and scans.count("profile") == 1 and "build" not in scans and "histogram" not in scans
         monkeypatch.undo()
+
+
+def test_queries_read_their_table_whatever_is_held(spark, monkeypatch):
+    from hierdiv.operators import cells
+    from hierdiv.plans.workloads import generated, rows
+
+    for key in ("base_effect_size_low", "exp_check_strategies"):
+        entry.queries()[key](spark, D)
+        built, build = [], cells.build
+        monkeypatch.setattr(cells, "build", lambda *a, **k: built.append(a[0].inputFiles()) or build(*a, **k))
+        assert entry.queries()[key](spark, D).count() == 1
+        monkeypatch.undo()
+        assert len(built) == 1 and "lineitem" in built[0][0]
+    for n in (2, 5):
+        points = rows(spark, D, generated(n))
+        assert "customer" in points.inputFiles()[0] and points.count() == spark.read.parquet(f"{D}/customer.parquet").count()
