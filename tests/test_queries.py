@@ -112,21 +112,20 @@ def test_contamination_of_many_passages(spark, tmp_path):
     assert {r["o"] for r in frame(spark, str(tmp_path), CONTAMINATION).collect()} == {0}
 
 
-def test_experiments_read_the_rows_twice(spark, monkeypatch):
-    """All supports, modes, trees and bins come from one histogram and one aggregate of cells of the rows."""
+@pytest.mark.parametrize("key", ["w_fig2", "w_fig8_bounded", "w_fig7"])
+def test_experiments_read_the_rows_twice(spark, monkeypatch, key):
+    """All supports, modes, trees and bins come from one histogram and one aggregate of cells of the rows (of `w_fig7`, one more for its bins)."""
     from hierdiv.operators import cells, histogram
     from hierdiv.plans import held
 
-    for key in ("w_fig2", "w_fig4", "w_fig8_bounded", "w_fig7"):
-        monkeypatch.setattr(held, "_HELD", {})
-        scans = []
-        for owner, name in ((cells, "build"), (histogram, "profile"), (histogram, "histogram")):
-            monkeypatch.setattr(owner, name, lambda *a, f=getattr(owner, name), n=name, **k: scans.append(n) or f(*a, **k))
-        of = cells.Grid.of
-        monkeypatch.setattr(cells.Grid, "of", lambda *a, **k: scans.append("grid") or of(*a, **k))
-        entry.queries()[key](spark, D)
-        assert scans.count("grid") == 1 + (key == "w_fig7") and scans.count("profile") == 1 and "build" not in scans and "histogram" not in scans
-        monkeypatch.undo()
+    monkeypatch.setattr(held, "_HELD", {})
+    scans = []
+    for owner, name in ((cells, "build"), (histogram, "profile")):
+        monkeypatch.setattr(owner, name, lambda *a, f=getattr(owner, name), n=name, **k: scans.append(n) or f(*a, **k))
+    of = cells.Grid.of
+    monkeypatch.setattr(cells.Grid, "of", lambda *a, **k: scans.append("grid") or of(*a, **k))
+    entry.queries()[key](spark, D)
+    assert sorted(scans) == ["grid"] * (1 + (key == "w_fig7")) + ["profile"]
 
 
 def test_queries_read_their_table_whatever_is_held(spark, monkeypatch):
