@@ -414,3 +414,34 @@ def test_growth_sums_by_digits_where_cells_stand_for_many_rows(spark):
         sets = held.items[:5] & held.items[4:9]
         inside = (ones[:, :5] & ones[:, 4:9]).astype(np.int64)
         assert held.rest(sets, held.counts(sets)).tolist() == np.stack([n @ inside, *([d1 @ inside] if counted else []), o @ inside], axis=1).tolist()
+
+
+def test_cells_of_few_sums_are_counted_by_group():
+    from hierdiv.operators.arrays import Weights
+    from hierdiv.operators.items import Totals
+    from hierdiv.operators.mining import Held
+
+    rng = np.random.default_rng(5)
+    for size in (1, 64, 1000):
+        ones = rng.integers(0, 2, (size, 9)).astype(np.uint8)
+        n = rng.choice([60, 120], size)
+        for defined in (n, n - 60 * rng.integers(0, 2, size)):
+            o = rng.integers(0, 2, size) * (defined // 60) * 60
+            w = Weights.of(Totals(int(n.sum()), int(defined.sum()), int(o.sum()), int(o.sum())), False)
+            sums = [n, *([defined] if w.counted else []), o]
+            held = Held(ones, np.stack(sums, axis=1).astype(np.float64), w, np.arange(9), np.arange(9), np.zeros(9))
+            assert held.groups is not None and (size < 1000 or len(held.groups) == len({*zip(*(x.tolist() for x in sums), strict=True)}))
+            sets = held.items[:5] & held.items[4:9]
+            inside = (ones[:, :5] & ones[:, 4:9]).astype(np.int64)
+            assert held.counts(sets).tolist() == (n @ inside).tolist()
+            assert held.rest(sets, held.counts(sets)).tolist() == np.stack([x @ inside for x in sums], axis=1).tolist()
+
+
+def test_bits_of_columns_are_read_off_codes():
+    from hierdiv.operators.mining import _item_bits
+
+    attr, encoder = np.array([0, 0, 1]), np.array([[1, 1, 0], [0, 1, 0], [0, 0, 1], [0, 0, 0]], np.uint8)
+    codes, order = np.array([[0, 2], [1, 3], [3, 2]]), np.array([2, 0, -1, 1])
+    bits = np.unpackbits(_item_bits(codes, encoder, attr, order).view(np.uint8), axis=1)
+    assert bits.shape == (3, 64) and not bits[:, 4:].any()
+    assert bits[:, :4].tolist() == [[0, 1, 0, 0], [0, 1, 0, 1], [1, 1, 0, 0]]
