@@ -445,3 +445,26 @@ def test_bits_of_columns_are_read_off_codes():
     bits = np.unpackbits(_item_bits(codes, encoder, attr, order).view(np.uint8), axis=1)
     assert bits.shape == (3, 64) and not bits[:, 4:].any()
     assert bits[:, :4].tolist() == [[0, 1, 0, 0], [0, 1, 0, 1], [1, 1, 0, 0]]
+
+
+def test_trees_of_several_settings_come_from_one_pass(spark, monkeypatch):
+    rows = [(float(i % 37), float(i % 11) if i % 13 else None, "abc"[i % 3], int(i % 7 < 3)) for i in range(500)]
+    df, attributes = table(spark, rows, "x double, y double, g string, o int"), [X, Y, G]
+    settings = [(s, c) for s in (0.02, 0.1, 0.3) for c in ("divergence", "entropy")]
+    grown, own = [], discretize.grow_trees
+    monkeypatch.setattr(discretize, "grow_trees", lambda *a, **k: grown.append(1) or own(*a, **k))
+    got = discretize.discretize_each(df, attributes, settings, 0.1)
+    assert len(grown) == 1 and len({len(c.items) for c in got}) > 1
+    assert [c.items for c in got] == [discretize.discretize(df, attributes, s, c, 0.1).items for s, c in settings]
+    few = discretize.discretize_each(df, attributes, settings, 0.1, task_bins=20)
+    assert [c.items for c in few] == [c.items for c in got]
+
+
+def test_literals_in_text(spark):
+    from hierdiv.operators.items import literal_array, literal_map
+
+    words = ["plain", "it's", 'a"b', "back\\slash", "\\u0041", "line\nbreak", "é中\U0001f600", "", "{x} %s :p ?", "-- /* no comment"]
+    one = spark.range(1).select(literal_map(dict(enumerate(words))).alias("m"), literal_map({w: i for i, w in enumerate(words)}).alias("n"), literal_array([3, None, -1]).alias("a"), literal_array([]).alias("e"))
+    assert [f.dataType.simpleString() for f in one.schema] == ["map<int,string>", "map<string,int>", "array<int>", "array<int>"]
+    r = one.first()
+    assert r["m"] == dict(enumerate(words)) and r["n"] == {w: i for i, w in enumerate(words)} and r["a"] == [3, None, -1] and r["e"] == []
