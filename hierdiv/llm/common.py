@@ -6,6 +6,7 @@ import atexit
 import tempfile
 import uuid
 from collections.abc import Iterator
+from contextlib import contextmanager
 
 import numpy as np
 import pyarrow as pa
@@ -49,16 +50,31 @@ def _sweep(spark: SparkSession, path: str) -> None:
         _delete(spark, path)
 
 
+@contextmanager
+def shuffles_dropped(spark: SparkSession):
+    """What is run inside leaves no shuffle files behind. Else they stay until the driver happens to collect garbage, and a chain of
+    writes holds those of all its steps on disk at once."""
+    key = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+    before = spark.conf.get(key, None)
+    spark.conf.set(key, "true")
+    try:
+        yield
+    finally:
+        spark.conf.unset(key) if before is None else spark.conf.set(key, before)
+
+
 def stored(df: DataFrame, name: str) -> DataFrame:
     """Writes df as Parquet in the shared folder and reads it again: lineage ends here, and a lost
-    executor costs the tasks it ran, not what stands above them. Tables not discarded before go when the application ends."""
+    executor costs the tasks it ran, not what stands above them. Its shuffles end with the write.
+    Tables not discarded before go when the application ends."""
     spark = df.sparkSession
     own = f"{shared_dir(spark)}/tables/{spark.sparkContext.applicationId}"
     if own not in _SWEPT:
         _SWEPT.add(own)
         atexit.register(_sweep, spark, own)
     path = f"{own}/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    with shuffles_dropped(spark):
+        df.write.parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
     out._stored_at = path
     return out
