@@ -142,3 +142,21 @@ def test_queries_read_their_table_whatever_is_held(spark, monkeypatch):
     for n in (2, 5):
         points = rows(spark, D, generated(n))
         assert "customer" in points.inputFiles()[0] and points.count() == spark.read.parquet(f"{D}/customer.parquet").count()
+
+
+@pytest.mark.parametrize(("key", "searches"), [("w_fig2", ["mine_cells"]), ("w_fig4", ["mine_cells", "pruned"])])
+def test_experiments_search_once_for_all_supports(spark, monkeypatch, key, searches):
+    """Searches of larger supports, and of leaves, are read off that of the least support, with the rows that they bring by themselves."""
+    from hierdiv.operators import explore
+    from hierdiv.plans import held, queries_more as q
+    from hierdiv.plans.workloads import PEAK
+
+    monkeypatch.setattr(held, "_HELD", {})
+    done = []
+    for name in ("mine_cells", "pruned"):
+        monkeypatch.setattr(explore, name, lambda *a, f=getattr(explore, name), n=name, **k: done.append(n) or f(*a, **k))
+    got = entry.queries()[key](spark, D).collect()
+    assert sorted(done) == searches
+    modes = ("base", "hierarchical") if key == "w_fig2" else ("hierarchical", "pruned")
+    want = q._all(q._top(q._mode(spark, D, PEAK, s, m, 3), dataset=PEAK.name, mode=m, min_support=s) for s in LOW for m in modes).collect()
+    assert sorted(map(str, got)) == sorted(map(str, want)) and len(got) == 6
