@@ -3,10 +3,12 @@
 from __future__ import annotations
 
 import atexit
+import ctypes
 import tempfile
 import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from contextlib import contextmanager
+from functools import wraps
 
 import numpy as np
 import pyarrow as pa
@@ -14,6 +16,8 @@ from pyspark.sql import DataFrame, SparkSession
 
 #: Bytes of text that a kernel works on at once; a longer document is a piece of its own.
 PIECE_BYTES = 2 << 20
+#: Bytes of an Arrow batch where a table is stored; JVM and Python each hold several batches a task.
+BATCH_BYTES = 4 << 20
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -51,16 +55,43 @@ def _sweep(spark: SparkSession, path: str) -> None:
 
 
 @contextmanager
-def shuffles_dropped(spark: SparkSession):
-    """What is run inside leaves no shuffle files behind. Else they stay until the driver happens to collect garbage, and a chain of
-    writes holds those of all its steps on disk at once."""
-    key = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
-    before = spark.conf.get(key, None)
-    spark.conf.set(key, "true")
+def settings(spark: SparkSession, **values: str):
+    """Settings of the session for what is run inside, named with underscores for dots."""
+    values = {k.replace("_", "."): v for k, v in values.items()}
+    before = {k: spark.conf.get(k, None) for k in values}
+    for k, v in values.items():
+        spark.conf.set(k, v)
     try:
         yield
     finally:
-        spark.conf.unset(key) if before is None else spark.conf.set(key, before)
+        for k, v in before.items():
+            spark.conf.unset(k) if v is None else spark.conf.set(k, v)
+
+
+def shuffles_dropped(spark: SparkSession):
+    """What is run inside leaves no shuffle files behind. Else they stay until the driver happens to collect garbage, and a chain of
+    writes holds those of all its steps on disk at once."""
+    return settings(spark, spark_sql_classic_shuffleDependency_fileCleanup_enabled="true")
+
+
+def returned() -> None:
+    """Gives freed memory back to the system; allocators keep it otherwise, in each of an executor's idle Python workers."""
+    pa.default_memory_pool().release_unused()
+    if hasattr(libc := ctypes.CDLL(None), "malloc_trim"):
+        libc.malloc_trim(0)
+
+
+def returning(kernel: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]):
+    """The kernel, with the memory that it freed returned when a task ends."""
+
+    @wraps(kernel)
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        try:
+            yield from kernel(batches)
+        finally:
+            returned()
+
+    return run
 
 
 def stored(df: DataFrame, name: str) -> DataFrame:
@@ -73,7 +104,7 @@ def stored(df: DataFrame, name: str) -> DataFrame:
         _SWEPT.add(own)
         atexit.register(_sweep, spark, own)
     path = f"{own}/{name}-{uuid.uuid4().hex}"
-    with shuffles_dropped(spark):
+    with shuffles_dropped(spark), settings(spark, spark_sql_execution_arrow_maxBytesPerBatch=str(BATCH_BYTES)):
         df.write.parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
     out._stored_at = path

@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import pieces, table, text_bytes
+from .common import pieces, returning, table, text_bytes
 from .kernels import runs_hash
 
 Q = 12
@@ -222,6 +222,7 @@ def contaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     for rows in blocks(benchmark):
         shared = docs.sparkSession.sparkContext.broadcast(ItemIndex.of(rows))
 
+        @returning
         def scan(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
             for part in pieces(batches, "text"):
                 hits = shared.value.hits(*normal_chars(*text_bytes(part.column("text"))))
@@ -239,6 +240,7 @@ def clean(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     for rows in blocks(benchmark):
         shared = docs.sparkSession.sparkContext.broadcast(ItemIndex.of(rows))
 
+        @returning
         def keep(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
             for part in pieces(batches, "text"):
                 column = part.column(part.schema.get_field_index("text"))

@@ -25,7 +25,7 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, DataType, MapType, StructType, VariantType
 
-from .common import discard, fresh_name, partitions_for, pieces, stored, table, text_bytes
+from .common import discard, fresh_name, partitions_for, pieces, returning, stored, table, text_bytes
 from .components import components
 from .kernels import lower_ascii, mix, runs_hash, windows_of_rows, word_bounds, word_hashes
 
@@ -36,6 +36,8 @@ BAND = 16
 #: Buckets in which shingle frequencies are counted, how many of the largest are told to all tasks, and from
 #: which share of a task's documents a bucket is reported at all. They only order lanes; results don't depend on them.
 FREQUENCY_BITS, FREQUENT, FREQUENT_SHARE = 22, 1 << 16, 0.0005
+#: Bytes of text whose shingles are made at once.
+PIECE = 1 << 19
 #: Members compared with one pivot in one go, and documents of a block in the residual comparison.
 MEMBERS, BLOCK = 256, 512
 
@@ -116,9 +118,10 @@ def lane_keys(own: np.ndarray, frequent: np.ndarray) -> np.ndarray:
 _SIGNED = "doc_id long, h long, n int, f1 long, f2 long, bits binary, frequent array<long>"
 
 
+@returning
 def _sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     counts, docs, total = np.zeros(1 << FREQUENCY_BITS, np.int32), 0, 0
-    for part in pieces(batches, "text"):
+    for part in pieces(batches, "text", PIECE):
         sets = shingle_sets(part.column("text"))
         whole = np.concatenate(sets)
         np.add.at(counts, (whole >> np.uint64(64 - FREQUENCY_BITS)).astype(np.int64), 1)
@@ -143,9 +146,10 @@ def _sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def _emitter(frequent):
+    @returning
     def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: set[tuple] = set()
-        for part in pieces(batches, "text"):
+        for part in pieces(batches, "text", PIECE):
             keys, ids = [], []
             for own, key in zip(shingle_sets(part.column("text")), part.column("doc_id"), strict=True):
                 key = key.as_py()
@@ -163,6 +167,7 @@ def _emitter(frequent):
     return emit
 
 
+@returning
 def _passing(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         rows = batch.to_pydict()
@@ -173,9 +178,10 @@ def _passing(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield batch.select(["p", "x"]).filter(pa.array(keep, pa.bool_()))
 
 
+@returning
 def _verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     group, pivots = None, []
-    for part in pieces(batches, "text"):
+    for part in pieces(batches, "text", PIECE):
         p_out, x_out = [], []
         sets = shingle_sets(part.column("text"))
         for own, p, salt, role, x in zip(sets, *(part.column(c).to_pylist() for c in ("p", "salt", "role", "x")), strict=True):
@@ -217,6 +223,7 @@ def near_pairs(x, n, component, words, left, right, same) -> list[tuple[np.ndarr
     return out
 
 
+@returning
 def _across(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Compares the members of each (lane, i, j); rows come sorted by these, groups have two blocks at most."""
 

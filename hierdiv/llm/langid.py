@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import pieces, table, text_bytes
+from .common import pieces, returning, table, text_bytes
 from .kernels import mix
 
 ORDER = 4
@@ -238,6 +238,7 @@ def identify(docs: DataFrame, trees: FrozenTrees) -> DataFrame:
     """One row per document: doc_id, held_out, lang_pred, score. A narrow map; the trees go out once per executor."""
     shared = docs.sparkSession.sparkContext.broadcast(trees)
 
+    @returning
     def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in pieces(batches, "text", 1 << 19):
             names, scores = predict(shared.value, part.column("text"))
@@ -254,6 +255,7 @@ def accepted(docs: DataFrame, trees: FrozenTrees, least: float = 0.3) -> DataFra
     """The documents with a letter and a prediction of at least ``least``, all columns as they are."""
     shared = docs.sparkSession.sparkContext.broadcast(trees)
 
+    @returning
     def keep(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in pieces(batches, "text", 1 << 19):
             names, scores = predict(shared.value, part.column(part.schema.get_field_index("text")))

@@ -203,3 +203,23 @@ def test_clashing_columns_nulls_and_repeats(spark):
     assert {"_size", "_copies", "_source_size", "_target", "_taken"} <= set(docs.columns) and docs.where("`_copies` < 1").isEmpty()
     got = collections.Counter((r["doc_id"], r["text"]) for r in docs.collect())
     assert set(got.values()) == {1}
+
+
+def test_executors_hold_little_memory_of_python_tasks(spark, monkeypatch):
+    """Stored tables go through Python in small batches, and a kernel returns what it freed when its task ends."""
+    import pyarrow as pa
+
+    from hierdiv.llm import common, jaccard
+
+    def sizes(batches):
+        yield from (pa.RecordBatch.from_arrays([pa.array([b.num_rows]), pa.array([b.nbytes])], ["n", "bytes"]) for b in batches)
+
+    texts = spark.range(4000, numPartitions=1).selectExpr("repeat(CAST(id % 10 AS STRING), 4000) AS text")
+    got = common.stored(texts.mapInArrow(sizes, "n long, bytes long"), "sizes").collect()
+    assert sum(r["n"] for r in got) == 4000 and max(r["bytes"] for r in got) < 2 * common.BATCH_BYTES
+    assert spark.conf.get("spark.sql.execution.arrow.maxBytesPerBatch", None) is None
+    ends = []
+    monkeypatch.setattr(common, "returned", lambda: ends.append(1))
+    assert list(common.returning(iter)([1, 2])) == [1, 2] and ends == [1]
+    kernels = (jaccard._sign, jaccard._passing, jaccard._verify, jaccard._across, secrets._redact)
+    assert all(list(kernel(iter([]))) == [] for kernel in kernels) and len(ends) == 6
