@@ -468,3 +468,35 @@ def test_literals_in_text(spark):
     assert [f.dataType.simpleString() for f in one.schema] == ["map<int,string>", "map<string,int>", "array<int>", "array<int>"]
     r = one.first()
     assert r["m"] == dict(enumerate(words)) and r["n"] == {w: i for i, w in enumerate(words)} and r["a"] == [3, None, -1] and r["e"] == []
+
+
+@pytest.mark.parametrize("outcomes", ["bits", "numbers"])
+def test_growth_leaves_out_words_without_cells(monkeypatch, outcomes):
+    """Sets within a pattern are as short as its cells, and the patterns' sums are those of plain counting."""
+    from itertools import combinations
+
+    from hierdiv.operators import mining
+    from hierdiv.operators.arrays import Weights
+    from hierdiv.operators.items import Totals
+
+    monkeypatch.setattr(mining, "NARROW", 2)
+    rng = np.random.default_rng(5)
+    codes = rng.integers(0, 4, (3000, 3))
+    codes = codes[mining._sorted(codes)]
+    assert (np.diff(codes[:, 0]) >= 0).all()
+    matrix = np.concatenate([codes[:, [a]] == np.arange(4) for a in range(3)], axis=1).astype(np.uint8)
+    cnt, o = rng.integers(1, 9, 3000), rng.integers(0, 2, 3000) if outcomes == "bits" else rng.integers(-(10**6), 10**6, 3000)
+    s, q = (np.minimum(cnt, o * 9), None) if outcomes == "bits" else (o * cnt, o * o * cnt)
+    sums = np.stack([cnt, s] + ([q] if q is not None else []), axis=1).astype(float)
+    weights = Weights(False, 1, 0 if q is None else 1, False)
+    widths, rest = [], mining.Held.rest
+    monkeypatch.setattr(mining.Held, "rest", lambda self, sets, counts: widths.append(sets.shape[1]) or rest(self, sets, counts))
+    held = mining.Held(matrix, sums, weights, np.arange(12, dtype=np.int32), np.repeat(np.arange(3), 4), np.zeros(12, np.int8))
+    items, found = [], []
+    for first in range(12):
+        for second in (-1, *range(first // 4 + 1, 3)):
+            mining._grow(held, 1, 3, (first, second), items, found)
+    got = {tuple(i): tuple(x) for i, x in zip(items, np.concatenate(found).tolist(), strict=True)}
+    sets = [x for n in (1, 2, 3) for x in combinations(range(12), n) if len({i // 4 for i in x}) == n]
+    want = {x: tuple(int(v) for v in sums[matrix[:, x].all(axis=1)].sum(axis=0)) for x in sets if matrix[:, x].all(axis=1).any()}
+    assert got == want and min(widths) < max(widths) / 3
